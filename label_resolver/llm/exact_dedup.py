@@ -44,14 +44,13 @@ def refine(docs: DataFrame, id_col: str = "doc_id", text: str = "text", digest_a
     otherwise a second scan hashes the rows that survived the first two steps and no others.
     """
     sig = materialise(_signature(docs, id_col, text, digest_all), "exact-signature")
-    lengths = sig.groupBy("_length").agg(F.count("*").alias("_n")).filter("_n > 1").select("_length")
+    lengths = materialise(sig.groupBy("_length").agg(F.count("*").alias("_n")).filter("_n > 1").select("_length"), "exact-lengths")
     alike = sig.join(lengths, "_length", "left_semi")
-    prefixes = alike.groupBy("_length", "_prefix").agg(F.count("*").alias("_n")).filter("_n > 1").select("_length", "_prefix")
+    prefixes = materialise(alike.groupBy("_length", "_prefix").agg(F.count("*").alias("_n")).filter("_n > 1").select("_length", "_prefix"), "exact-prefixes")
     if digest_all:
         keyed = sig
         rest = alike.join(prefixes, ["_length", "_prefix"], "left_semi")
     else:
-        prefixes = materialise(prefixes, "exact-prefixes")
         again = docs.withColumn("_norm", normalised(text)).withColumn("_length", F.octet_length("_norm")).withColumn("_prefix", F.xxhash64(F.substring("_norm", 1, PREFIX_CHARS)))
         rest = again.join(small(prefixes, prefixes.count()), ["_length", "_prefix"], "left_semi").select(ROW, F.sha2("_norm", 256).alias("_sha"))
         rest = materialise(rest.join(sig, ROW), "exact-survivors")
@@ -63,7 +62,8 @@ def refine(docs: DataFrame, id_col: str = "doc_id", text: str = "text", digest_a
         .filter("_size > 1")
         .select("_length", "_prefix", "_sha", "_size", F.col("_best.id").alias("_keep_id"), F.col("_best.row").alias("_keep_row"))
     )
-    # One row per group against its members: a hot group only enlarges the streamed side, which skew handling splits.
+    # One row per group, written first: the join then meets two plain shuffles, so skew handling can split a hot group's members.
+    groups = materialise(groups, "exact-groups")
     found = keyed.join(groups, ["_length", "_prefix", "_sha"], "left")
     if not digest_all:
         found = sig.join(found.filter("_size is not null").select(ROW, "_size", "_keep_id", "_keep_row"), ROW, "left")

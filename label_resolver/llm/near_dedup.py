@@ -155,8 +155,10 @@ def components(edges: DataFrame) -> DataFrame:
     state = None
     while True:
         both = now.unionByName(now.select(F.col("root").alias("node"), F.col("node").alias("root")))
-        least = both.groupBy("node").agg(F.min("root").alias("_m")).select("node", F.least("_m", "node").alias("_m"))
+        # Minima are written before the join, which then meets two plain shuffles: skew handling can split a hot node's edges.
+        least = materialise(both.groupBy("node").agg(F.min("root").alias("_m")).select("node", F.least("_m", "node").alias("_m")), "cc-least")
         large = materialise(both.join(least, "node").filter("root > node").select(F.col("root").alias("node"), F.col("_m").alias("root")).distinct(), "cc-large")
+        discard(least)
         least = large.groupBy("node").agg(F.min("root").alias("_m"))
         small_star = large.join(least, "node").filter("root > _m").select(F.col("root").alias("node"), F.col("_m").alias("root"))
         new = materialise(small_star.unionByName(least.withColumnRenamed("_m", "root")).distinct(), "cc-small")
@@ -315,12 +317,12 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text: str = "text", task_sh
     texts = materialise(texts, "near-texts")
     keyed = sig.select(F.col(ROW).alias("rep"), "n", "bands").join(texts.select("rep", "copies"), "rep")
     bucketed = materialise(keyed.select("rep", F.explode("bands").alias("bucket")), "near-buckets")
-    shared = bucketed.groupBy("bucket").agg(F.min("rep").alias("least"), F.count("*").alias("_n")).filter("_n > 1").select("bucket", "least")
+    shared = materialise(bucketed.groupBy("bucket").agg(F.min("rep").alias("least"), F.count("*").alias("_n")).filter("_n > 1").select("bucket", "least"), "near-shared")
     candidate = components(bucketed.join(shared, "bucket").filter("rep > least").select(F.col("rep").alias("a"), F.col("least").alias("b")))
     discard(bucketed)
     members = candidate.select(F.col("node").alias("rep"), "root").unionByName(candidate.select(F.col("root").alias("rep"), "root").distinct())
     members = members.join(keyed.select("rep", "n", "copies"), "rep")
-    total = members.groupBy("root").agg(F.sum("n").alias("total"))
+    total = materialise(members.groupBy("root").agg(F.sum("n").alias("total")), "near-totals")
     members = materialise(members.join(total, "root").select("rep", "root", "copies", "total"), "near-members")
     n_members = members.count()
     whole = _shingle_rows(rows, members.filter(F.col("total") <= task_shingles), n_members)
@@ -331,6 +333,7 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text: str = "text", task_sh
         labels = labels.unionByName(components(blocks).select(F.col("node").alias("rep"), F.col("root").alias("class")))
     labels = materialise(labels, "near-labels")
     labelled = texts.select("key", "rep").join(labels, "rep", "left").select("key", F.coalesce("class", "rep").alias("class"))
+    labelled = materialise(labelled, "near-labelled")
     own = sig.select(ROW, "_id", F.when(F.col("n") > 0, F.col("key")).alias("key")).join(labelled, "key", "left")
     return own.select(ROW, "_id", F.coalesce("class", F.col(ROW)).alias("class"))
 
@@ -341,6 +344,7 @@ def _with_keeper(found: DataFrame) -> DataFrame:
     best = F.min(F.struct(F.col("_id").isNull().alias("none"), F.col("_id").alias("id"), F.col(ROW).alias("row")))
     groups = found.groupBy("class").agg(best.alias("_b"), F.count("*").alias("class_size"))
     groups = groups.select("class", F.col("_b.id").alias("class_id"), F.col("_b.row").alias("keep_row"), "class_size").filter("class_size > 1")
+    groups = materialise(groups, "near-groups")
     joined = found.join(groups, "class", "left")
     one = F.col("class_size").isNull()
     return joined.select(ROW, "_id", F.when(one, F.col("_id")).otherwise(F.col("class_id")).alias("class_id"), F.when(one, F.col(ROW)).otherwise(F.col("keep_row")).alias("keep_row"), F.coalesce("class_size", F.lit(1).cast("long")).alias("class_size"))
