@@ -12,6 +12,7 @@ import hashlib
 import heapq
 import json
 import re
+import struct
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,9 +22,11 @@ from pyspark.sql import DataFrame
 from .support import batch_of, slices
 
 #: Distinct words kept per worker before the tables start anew; bounds memory only.
-CACHED_WORDS = 500_000
+CACHED_WORDS = 300_000
 CACHED_CHUNKS = 200_000
 
+#: Longer words are merged one by one with a heap instead of together with others.
+LONG_WORD = 40
 _NEVER = 1 << 40
 
 # Characters below U+0250 split alike under every Unicode version in use.
@@ -60,15 +63,20 @@ class WordBpe:
         self.names.update({i: t for t, i in self.specials.items()})
         self.split_special = re.compile("(" + "|".join(re.escape(s) for s in sorted(self.specials, key=len, reverse=True)) + ")") if self.specials else None
         self.alphabet = byte_alphabet()
-        self.longest = max(len(t.removesuffix(self.suffix)) for t in self.vocab)
+        lengths: dict[str, set[int]] = {}
+        for t in self.vocab:
+            body = t.removesuffix(self.suffix)
+            lengths.setdefault(body[:2], set()).add(len(body))
+        #: By the first two characters, the lengths of the tokens that begin so, longest first.
+        self.lengths = {k: sorted(v, reverse=True) for k, v in lengths.items()}
         library = Tokenizer.from_file(path)
         self.normalizer, self.pre_tokenizer = library.normalizer, library.pre_tokenizer
         size = max(self.names) + 1
         self.left, self.right, self.birth = np.zeros(size, np.int64), np.zeros(size, np.int64), np.full(size, -1, np.int64)
-        keys = np.empty(len(pairs), np.int64)
+        keys, self.made = np.empty(len(pairs), np.int64), np.empty(len(pairs), np.int64)
         for rank, (x, y) in enumerate(pairs):
             l, r, made = self.vocab[x], self.vocab[y], self.vocab[x + y]
-            keys[rank] = l << 20 | r
+            keys[rank], self.made[rank] = l << 20 | r, made
             if self.birth[made] < 0:
                 self.left[made], self.right[made], self.birth[made] = l, r, rank
         self.pair_rank = np.argsort(keys)
@@ -96,6 +104,8 @@ class WordBpe:
         """A chunk's words, spelled in the byte alphabet."""
         if isinstance(chunk, tuple):
             return [] if chunk[0] == "special" else [chunk[1]]
+        if chunk.isascii() and chunk.isalpha():
+            return [chunk.lower()]
         if not _LATIN_ONLY.search(chunk):  # below U+0250 composition changes nothing and case maps character by character
             lowered = chunk.lower()
             if lowered.isascii() and lowered.isprintable():
@@ -155,18 +165,49 @@ class WordBpe:
     # --- speculation and verification ---------------------------------------------
     def propose(self, spelled: str) -> list[int]:
         """Greedy longest match from the left; the last character carries the word ending."""
-        out, i, n, vocab = [], 0, len(spelled), self.vocab
+        out, i, n, vocab, lengths = [], 0, len(spelled), self.vocab, self.lengths
         while i < n:
-            for j in range(min(n, i + self.longest), i, -1):
-                found = vocab.get(spelled[i:j] + self.suffix if j == n else spelled[i:j])
-                if found is not None:
-                    out.append(found)
-                    i = j
-                    break
+            for k in lengths.get(spelled[i : i + 2], ()):
+                j = i + k
+                if j <= n:
+                    found = vocab.get(spelled[i:j] + self.suffix if j == n else spelled[i:j])
+                    if found is not None:
+                        out.append(found)
+                        i = j
+                        break
             else:
-                return []
+                found = vocab.get(spelled[i] + self.suffix if i + 1 == n else spelled[i])
+                if found is None:
+                    return []
+                out.append(found)
+                i += 1
         return out
 
+    def merge_all(self, spelled: list[str]) -> list[tuple[int, ...]]:
+        """Exact merging of many words at once: each round makes every word's leftmost pair of least rank."""
+        flat = np.fromiter((self.vocab[c] for s in spelled for c in self.symbols(s + self.suffix)), np.int64)
+        word = np.repeat(np.arange(len(spelled)), [len(s) for s in spelled])
+        done: dict[int, np.ndarray] = {}
+        while len(flat):
+            rank = np.full(len(flat), _NEVER)
+            inside = word[1:] == word[:-1]
+            rank[:-1][inside] = self.rank_of(flat[:-1][inside], flat[1:][inside])
+            begin = np.flatnonzero(np.concatenate([[True], ~inside]))
+            least = np.minimum.reduceat(rank, begin)
+            over = least == _NEVER
+            sizes = np.diff(np.append(begin, len(flat)))
+            for w, lo, n in zip(word[begin[over]].tolist(), begin[over].tolist(), sizes[over].tolist(), strict=True):
+                done[w] = flat[lo : lo + n]
+            if over.all():
+                break
+            hits = np.flatnonzero(rank == np.repeat(np.where(over, -1, least), sizes))
+            first = hits[np.concatenate([[True], word[hits[1:]] != word[hits[:-1]]])]
+            flat[first] = self.made[rank[first]]
+            keep = np.repeat(~over, sizes)
+            keep[first + 1] = False
+            flat, word = flat[keep], word[keep]
+        return [tuple(done[i].tolist()) for i in range(len(spelled))]
+
     def rank_of(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         key = left << 20 | right
         at = np.minimum(np.searchsorted(self.pair_key, key), len(self.pair_key) - 1)
@@ -207,9 +248,16 @@ class WordBpe:
             inner = np.flatnonzero(owner[1:] == owner[:-1])
             good[owner[inner[~self.fits(flat[inner], flat[inner + 1])]]] = False
         self.speculated += len(spelled)
-        self.failed += int((~good).sum())
-        vocab, merge, end = self.vocab, self.merge, self.suffix
-        return [tuple(p) if ok else tuple([vocab[t] for t in merge([*s[:-1], s[-1] + end])]) for p, ok, s in zip(proposed, good.tolist(), spelled, strict=True)]
+        wrong = np.flatnonzero(~good).tolist()
+        self.failed += len(wrong)
+        out = [tuple(p) for p in proposed]
+        short = [i for i in wrong if len(spelled[i]) <= LONG_WORD]
+        for i, ids in zip(short, self.merge_all([spelled[i] for i in short]), strict=True):
+            out[i] = ids
+        for i in wrong:
+            if len(spelled[i]) > LONG_WORD:
+                out[i] = tuple([self.vocab[t] for t in self.merge(self.symbols(spelled[i] + self.suffix))])
+        return out
 
     def encode_chunks(self, chunks: list) -> list[tuple[int, ...]]:
         """Token ids of each chunk; words seen before come from the word table."""
@@ -243,27 +291,38 @@ def loaded(path: str) -> WordBpe:
     return _LOADED[path]
 
 
-class ChunkTable(dict):
-    """What a caller wants of each distinct chunk, made in batches and begun anew when full."""
+class ChunkTable:
+    """What a caller wants of each distinct chunk, made in batches.
+
+    Two generations bound the memory: when the young one is full it becomes the old one,
+    and a chunk that turns up again moves back, so frequent chunks are never made anew.
+    """
 
     def __init__(self, bpe: WordBpe, make):
-        super().__init__()
         self.bpe, self.make = bpe, make
-
-    def learn(self, documents: list[list]) -> None:
-        if len(self) > CACHED_CHUNKS:
-            self.clear()
-        new = list(set().union(*documents) - self.keys())
+        self.young: dict = {}
+        self.old: dict = {}
+
+    def learn(self, documents: list[list]):
+        """The lookup function for all chunks of these documents."""
+        need = set().union(*documents)
+        if len(self.young) > CACHED_CHUNKS:
+            self.young, self.old = {}, self.young
+        missing = need - self.young.keys()
+        again = missing & self.old.keys()
+        self.young.update({c: self.old[c] for c in again})
+        new = list(missing - again)
         if new:
-            self.update(zip(new, map(self.make, self.bpe.encode_chunks(new)), strict=True))
+            self.young.update(zip(new, map(self.make, self.bpe.encode_chunks(new)), strict=True))
+        return self.young.__getitem__
 
 
 def table_of(path: str, kind: str) -> ChunkTable:
-    """One table per worker process, file and use: ids as words, token names, bytes or a tuple."""
+    """One table per worker process, file and use: ids and names as text, bytes, or a tuple of ids."""
     if (path, kind) not in _TABLES:
         bpe = loaded(path)
         name = bpe.names.__getitem__
-        make = {"ids": lambda ids: " ".join(map(str, ids)), "names": lambda ids: " ".join(map(name, ids)), "bytes": lambda ids: np.array(ids, "<u4").tobytes(), "tuple": tuple}
+        make = {"text": lambda ids: (" ".join(map(str, ids)), " ".join(map(name, ids))), "bytes": lambda ids: struct.pack(f"<{len(ids)}I", *ids), "tuple": tuple}
         _TABLES[path, kind] = ChunkTable(bpe, make[kind])
     return _TABLES[path, kind]
 
@@ -275,19 +334,18 @@ def report(docs: DataFrame, path: str) -> DataFrame:
     """Count and digests of the ids and of the decoded text of every whole text; null and empty give no tokens."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bpe = loaded(path)
-        as_ids, as_names = table_of(path, "ids"), table_of(path, "names")
+        bpe, table = loaded(path), table_of(path, "text")
         for batch in batches:
             for part in slices(batch, "text"):
                 documents = [bpe.chunks(t or "") for t in part.column("text").to_pylist()]
-                as_ids.learn(documents)
-                as_names.learn(documents)
+                made = table.learn(documents)
                 n, ids_sha, dec_sha = [], [], []
                 for chunks in documents:
-                    ids = " ".join(map(as_ids.__getitem__, chunks))
+                    both = list(map(made, chunks))
+                    ids = " ".join([x[0] for x in both])
                     n.append(ids.count(" ") + 1 if ids else 0)
                     ids_sha.append(hashlib.sha256(ids.encode()).hexdigest())
-                    dec_sha.append(hashlib.sha256(" ".join(map(as_names.__getitem__, chunks)).encode()).hexdigest())
+                    dec_sha.append(hashlib.sha256(" ".join([x[1] for x in both]).encode()).hexdigest())
                 yield batch_of({"doc_id": part.column("doc_id"), "n_tokens": n, "ids_sha256": ids_sha, "decoded_sha256": dec_sha}, _REPORT)
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
@@ -302,8 +360,8 @@ def encode(docs: DataFrame, path: str, id_col: str = "doc_id", text: str = "text
         for batch in batches:
             for part in slices(batch, "text"):
                 documents = [bpe.chunks(t or "") for t in part.column("text").to_pylist()]
-                table.learn(documents)
-                ids = [[t for c in chunks for t in table[c]] for chunks in documents]
+                made = table.learn(documents)
+                ids = [[t for c in chunks for t in made(c)] for chunks in documents]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(ids, pa.list_(pa.int32()))], names=["doc_id", "ids"])
 
     return docs.selectExpr(f"`{id_col}` AS doc_id", f"`{text}` AS text").mapInArrow(run, "doc_id long, ids array<int>")

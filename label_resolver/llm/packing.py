@@ -127,10 +127,10 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, with_ids: bool =
         for batch in batches:
             for part in slices(batch, "text"):
                 documents = [bpe.chunks(t or "") for t in part.column("text").to_pylist()]
-                table.learn(documents)
+                made = table.learn(documents)
                 for doc_id, chunks in zip(part.column("doc_id").to_pylist(), documents, strict=True):
                     ids.append(doc_id)
-                    held.append(b"".join(map(table.__getitem__, chunks)) + end)
+                    held.append(b"".join(map(made, chunks)) + end)
                     state["tokens"] += len(held[-1]) // 4
                     if state["tokens"] >= BLOCK_TOKENS:
                         yield from flush()
