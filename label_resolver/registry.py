@@ -2,10 +2,374 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def queries() -> dict:
-    return {}
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from .functions import text
+from .operators import baselines, clusters, curate, decide, encode, labels, matchers, measures, simplify, vocab
+from .plans import resolve, workloads
+from .plans.workloads import WORKLOADS
+from .sources.tables import table
+from .streaming import stream
 
-def oracle_sql() -> dict:
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+
+# --- pieces of the checking SQL ------------------------------------------------
+TOK = r"[\p{L}\p{N}]+(?:#\p{N}+)?"
+
+
+def toks(expr: str) -> str:
+    return f"list_sort(list_distinct(regexp_extract_all(lower({expr}), '{TOK}')))"
+
+
+def key(expr: str) -> str:
+    return f"array_to_string({expr}, ' ')"
+
+
+_ADJ, _NOUN, _SZ = "split_part(p_name, ' ', 1)", "split_part(p_name, ' ', 2)", "('sz' || p_size)"
+_OFFER = "concat_ws('-', l_orderkey, l_linenumber, l_partkey, l_suppkey, CAST(round(l_extendedprice * 100) AS BIGINT))"
+_DROP = f"CASE WHEN (l_orderkey + l_linenumber + l_partkey) % 5 <> 0 THEN {_ADJ} END"
+_JOIN = "FROM lineitem JOIN part ON l_partkey = p_partkey"
+
+
+def _lab(distinct_toks: str, where: str = "") -> str:
+    """raw label sets to ``lab(label_key, lt, entity_id)`` where each set is its own entity"""
+    return f"lab AS (SELECT {key('lt')} AS label_key, lt, row_number() OVER (ORDER BY {key('lt')}) AS entity_id, row_number() OVER (ORDER BY {key('lt')}) AS label_id FROM (SELECT DISTINCT {distinct_toks} AS lt {where}))"
+
+
+_NC = f"nc AS (SELECT DISTINCT lower({_ADJ}) AS w FROM part)"
+_RED = "red AS (SELECT label_id, label_key, entity_id, lt, was FROM (SELECT label_id, label_key, entity_id, list_sort(list_filter(lt, lambda x: NOT list_contains(nl, x))) AS lt, len(lt) AS was FROM lab, (SELECT list(w) AS nl FROM nc)) WHERE len(lt) < was AND len(lt) > 0)"
+
+_SQL_W = {
+    "w1": (_lab(toks(f"concat_ws(' ', p_brand, {_ADJ}, {_NOUN}, {_SZ})"), "FROM part"), f"rec AS (SELECT {_OFFER} AS record_id, {toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, {_DROP}, {_NOUN}, {_SZ}, p_type)')} AS tt, {key(toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, {_ADJ}, {_NOUN}, {_SZ})'))} AS true_id {_JOIN})", True),
+    "w1t": (_lab(toks(f"concat_ws(' ', p_brand, {_ADJ}, {_NOUN}, {_SZ})"), "FROM part WHERE p_partkey % 10 <> 0"), f"rec AS (SELECT {_OFFER} AS record_id, {toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, {_DROP}, {_NOUN}, {_SZ}, p_type)')} AS tt, {key(toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, {_ADJ}, {_NOUN}, {_SZ})'))} AS true_id {_JOIN})", True),
+    "w1s": (_lab(toks(f"concat_ws(' ', p_brand, {_ADJ}, {_NOUN})"), "FROM part"), f"rec AS (SELECT {_OFFER} AS record_id, {toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, {_DROP}, {_NOUN}, p_type)')} AS tt, {key(toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, {_ADJ}, {_NOUN})'))} AS true_id {_JOIN})", True),
+    "w1n": (_lab(toks(f"concat_ws(' ', p_brand, CASE WHEN {_ADJ} NOT IN ('old', 'new') THEN {_ADJ} END, {_NOUN}, {_SZ})"), "FROM part"), f"rec AS (SELECT {_OFFER} AS record_id, {toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, CASE WHEN {_ADJ} NOT IN ({chr(39)}old{chr(39)}, {chr(39)}new{chr(39)}) THEN {_ADJ} END, {_NOUN}, {_SZ}, p_type)')} AS tt, {key(toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, CASE WHEN {_ADJ} NOT IN ({chr(39)}old{chr(39)}, {chr(39)}new{chr(39)}) THEN {_ADJ} END, {_NOUN}, {_SZ})'))} AS true_id {_JOIN})", False),
+    "w3": (_lab(toks(f"concat_ws(' ', p_brand, {_ADJ}, {_NOUN})"), "FROM part"), f"rec AS (SELECT CAST(p_partkey AS VARCHAR) AS record_id, {toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, CASE WHEN p_partkey % 5 <> 0 THEN {_ADJ} END, {_NOUN}, p_type)')} AS tt, {key(toks(f'concat_ws({chr(39)} {chr(39)}, p_brand, {_ADJ}, {_NOUN})'))} AS true_id FROM part)", True),
+}
+_PAGES = f"pg AS (SELECT CAST(page_id AS VARCHAR) AS record_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS site, trim(replace(replace(replace(replace(replace(regexp_extract(html, '(?is)<title[^>]*>(.*?)</title>', 1), '&lt;', '<'), '&gt;', '>'), '&quot;', '\"'), '&#39;', ''''), '&amp;', '&')) AS title FROM pages), pt AS (SELECT record_id, site, title, {toks('title')} AS tt FROM pg)"
+_STOP = "stop AS (SELECT w, count(*) AS df FROM (SELECT unnest(tt) AS w FROM pt) GROUP BY w HAVING count(*) >= 10)"
+_SQL_W["w2"] = (f"{_PAGES}, {_STOP}, " + _lab("list_sort(list_filter(tt, lambda x: NOT list_contains(sl, x)))", "FROM pt, (SELECT coalesce(list(w), []) AS sl FROM stop) WHERE site LIKE 'blog.%' AND len(list_filter(tt, lambda x: NOT list_contains(sl, x))) > 0"), f"rec AS (SELECT record_id, tt, {key('tt')} AS true_id FROM pt WHERE NOT site LIKE 'blog.%')", False)
+_HEAD = "substr(split_part(coalesce(text, ''), chr(10), 1), 1, 60)"
+_SQL_W["w7"] = (f"hd AS (SELECT doc_id, {toks(_HEAD)} AS tt FROM documents), good AS (SELECT DISTINCT doc_id FROM labels WHERE quality = 1), " + _lab("tt", "FROM hd WHERE doc_id IN (SELECT doc_id FROM good) AND len(tt) > 0"), f"rec AS (SELECT CAST(doc_id AS VARCHAR) AS record_id, tt, {key('tt')} AS true_id FROM hd WHERE doc_id NOT IN (SELECT doc_id FROM good))", False)
+_EV = "ev AS (SELECT event_id, ts, user_id, event_type, CAST(json_extract_string(props, '$.k') AS VARCHAR) AS k FROM events)"
+_SQL_W["w9"] = (f"{_EV}, " + _lab(toks("concat_ws(' ', event_type, 'k' || k)"), "FROM ev WHERE CAST(k AS INTEGER) % 2 = 0"), f"rec AS (SELECT CAST(event_id AS VARCHAR) AS record_id, {toks('concat_ws({q} {q}, event_type, {q}k{q} || k)'.format(q=chr(39)))} AS tt, {key(toks('concat_ws({q} {q}, event_type, {q}k{q} || k)'.format(q=chr(39))))} AS true_id FROM ev)", False)
+_N = "nm AS (SELECT n_nationkey, n_name, r_name || ' n' || n_nationkey AS other FROM nation JOIN region ON n_regionkey = r_regionkey)"
+_SQL_W["w4"] = (
+    f"{_N}, al AS (SELECT DISTINCT CAST(n_nationkey AS VARCHAR) AS ek, {toks('a')} AS lt FROM (SELECT n_nationkey, unnest([n_name, other]) AS a FROM nm)), lo AS (SELECT ek, min({key('lt')}) AS least FROM al GROUP BY ek), li AS (SELECT ek, lt, row_number() OVER (ORDER BY least, ek, {key('lt')}) AS label_id FROM al JOIN lo USING (ek)), lab AS (SELECT {key('lt')} AS label_key, lt, label_id, min(label_id) OVER (PARTITION BY ek) AS entity_id FROM li)",
+    f"rec AS (SELECT CAST(c_custkey AS VARCHAR) AS record_id, {toks('concat_ws({q} {q}, c_name, CASE WHEN c_custkey % 2 = 0 THEN n_name ELSE other END)'.format(q=chr(39)))} AS tt, CAST(c_nationkey AS VARCHAR) AS true_id FROM customer JOIN nm ON c_nationkey = n_nationkey)",
+    False,
+)
+_MATCH = "st AS (SELECT DISTINCT tt FROM rec), m1 AS (SELECT tt, label_id, entity_id, lt, 1 AS tier FROM st JOIN lab ON len(lt) > 0 AND list_has_all(tt, lt))"
+_MATCH2 = "m2 AS (SELECT tt, label_id, entity_id, lt, 2 AS tier FROM (SELECT tt FROM st WHERE tt NOT IN (SELECT tt FROM {done})) s JOIN red ON list_has_all(tt, lt))"
+_TOP = "top AS (SELECT * FROM m a WHERE NOT EXISTS (SELECT 1 FROM m b WHERE b.tt = a.tt AND b.tier = a.tier AND len(a.lt) < len(b.lt) AND list_has_all(b.lt, a.lt)))"
+_DEC = "nm_ AS (SELECT tt, tier, count(*) AS n_match FROM m GROUP BY ALL), d AS (SELECT tt, tier, CASE WHEN count(DISTINCT entity_id) = 1 THEN min(entity_id) END AS entity_id, CASE WHEN count(DISTINCT entity_id) = 1 THEN 'unique' ELSE 'ambiguous' END AS status, count(*) AS n_maximal FROM top GROUP BY ALL)"
+
+
+def _ctes(w: str, cascade: bool = False, wide: bool = False, maximal: bool = True) -> str:
+    lab, rec, reduces = _SQL_W[w]
+    parts = [lab, rec, _MATCH]
+    if cascade and reduces:
+        parts += [_NC, _RED]
+        if wide:
+            parts.append("u1 AS (SELECT tt FROM m1 a WHERE NOT EXISTS (SELECT 1 FROM m1 b WHERE b.tt = a.tt AND len(a.lt) < len(b.lt) AND list_has_all(b.lt, a.lt)) GROUP BY tt HAVING count(DISTINCT entity_id) = 1)")
+        parts += [_MATCH2.format(done="u1" if wide else "m1"), "m AS (SELECT * FROM m1 UNION ALL SELECT * FROM m2)"]
+    else:
+        parts.append("m AS (SELECT * FROM m1)")
+    parts += [_TOP if maximal else "top AS (SELECT * FROM m)", _DEC]
+    if cascade and wide:
+        parts.append("dd AS (SELECT * FROM d WHERE tier = 2 OR tt NOT IN (SELECT tt FROM m2))")
+    else:
+        parts.append("dd AS (SELECT * FROM d)")
+    parts.append("asg AS (SELECT record_id, entity_id, tier, coalesce(status, 'none') AS status, CAST(coalesce(n_match, 0) AS INTEGER) AS n_match, CAST(coalesce(n_maximal, 0) AS INTEGER) AS n_maximal, true_id FROM rec LEFT JOIN dd USING (tt) LEFT JOIN nm_ USING (tt, tier))")
+    return "WITH " + ", ".join(parts) + " "
+
+
+_ASG = "SELECT record_id, entity_id, tier, status, n_match, n_maximal FROM asg"
+_PAIRSUM = "CAST(coalesce(sum(n * (n - 1) // 2), 0) AS BIGINT)"
+_SCORE = f"""SELECT tp, n_out, n_true, round(p, 6) AS "precision", round(r, 6) AS recall, round(CASE WHEN p + r > 0 THEN 2 * p * r / (p + r) ELSE 0 END, 6) AS f FROM (
+SELECT tp, n_out, n_true, CASE WHEN n_out > 0 THEN tp / n_out ELSE 0 END AS p, CASE WHEN n_true > 0 THEN tp / n_true ELSE 0 END AS r FROM
+(SELECT {_PAIRSUM} AS tp FROM (SELECT count(*) AS n FROM asg WHERE entity_id IS NOT NULL GROUP BY entity_id, true_id)),
+(SELECT {_PAIRSUM} AS n_out FROM (SELECT count(*) AS n FROM asg WHERE entity_id IS NOT NULL GROUP BY entity_id)),
+(SELECT {_PAIRSUM} AS n_true FROM (SELECT count(*) AS n FROM asg GROUP BY true_id)))"""
+
+
+# --- Spark side ------------------------------------------------------------------
+def _assign(w: str, cascade: bool = True, **options) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        load = WORKLOADS[w](spark, sf_dir)
+        _, first, second, described = load.encoded()
+        return resolve.resolve(described, first, second if cascade else None, **options)
+
+    return query
+
+
+def _scores(w: str, cascade: bool = True, **options) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        load = WORKLOADS[w](spark, sf_dir)
+        _, first, second, described = load.encoded()
+        return measures.pair_scores(resolve.resolve(described, first, second if cascade else None, **options), load.truth)
+
+    return query
+
+
+def _matches(w: str, matcher: str, **options) -> Query:
+    """Matches of tier 1 named by title and label text, so that ids don't matter."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        load = WORKLOADS[w](spark, sf_dir)
+        tokens, first, _, described = load.encoded()
+        sets, _ = encode.distinct_sets(described)
+        if options.get("anchor_policy") == "rarest":
+            options["vocab"] = tokens
+        return _named(matchers.MATCHERS[matcher](sets.select("set_id", "toks"), first, **options), load, described)
+
+    return query
+
+
+def _named(found: DataFrame, load, described: DataFrame) -> DataFrame:
+    texts = load.labels.select("label_id", "label_key")
+    return found.join(texts, "label_id").select(F.col("set_id"), "label_key", "entity_id")
+
+
+def _named_sql(w: str, rows: str = "m1") -> str:
+    # Equal known token sets share the smallest record id; unknown words don't tell sets apart.
+    lab, rec, _ = _SQL_W[w]
+    return f"WITH {lab}, {rec}, vo AS (SELECT list(DISTINCT x) AS v FROM (SELECT unnest(lt) AS x FROM lab)), kn AS (SELECT record_id, list_filter(tt, lambda x: list_contains(v, x)) AS tt FROM rec, vo), st AS (SELECT tt, min(record_id) AS set_id FROM kn GROUP BY tt), m1 AS (SELECT set_id, tt, label_key, entity_id, lt FROM st JOIN lab ON list_has_all(tt, lt)), mx AS (SELECT * FROM m1 a WHERE NOT EXISTS (SELECT 1 FROM m1 b WHERE b.set_id = a.set_id AND len(a.lt) < len(b.lt) AND list_has_all(b.lt, a.lt))) SELECT set_id, label_key, entity_id FROM {rows}"
+
+
+def _w(name: str, fn: Callable[[workloads.Workload], DataFrame]) -> Query:
+    return lambda spark, sf_dir: fn(WORKLOADS[name](spark, sf_dir))
+
+
+def _maximal(w: str, by_lattice: bool = False) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        load = WORKLOADS[w](spark, sf_dir)
+        _, first, _, described = load.encoded()
+        sets, _ = encode.distinct_sets(described)
+        found = matchers.anchor(sets.select("set_id", "toks"), first)
+        top = decide.maximal_by_lattice(found, decide.label_lattice(first)) if by_lattice else decide.maximal(found, first)
+        return _named(top, load, described)
+
+    return query
+
+
+def _w3_assigned(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, workloads.Workload]:
+    load = workloads.w3(spark, sf_dir)
+    _, first, second, described = load.encoded()
+    return resolve.resolve(described, first, second), load
+
+
+def _w3_pairs(block_rows: int | None = None) -> Query:
+    return lambda spark, sf_dir: clusters.pairs(_w3_assigned(spark, sf_dir)[0], block_rows)
+
+
+def _w3_explicit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    assigned, load = _w3_assigned(spark, sf_dir)
+    return measures.pair_scores_explicit(clusters.pairs(assigned), clusters.pairs(load.truth.withColumnRenamed("true_id", "entity_id")))
+
+
+def _trie_loss(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Matches found by the three trie walks, per walk."""
+    load = workloads.w1n(spark, sf_dir)
+    _, first, _, described = load.encoded()
+    sets = encode.distinct_sets(described)[0].select("set_id", "toks")
+    parts = [matchers.trie(sets, first, mode).agg(F.count("*").alias("matches")).select(F.lit(mode).alias("mode"), "matches") for mode in ("complete", "greedy_restart", "greedy")]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+def _fuzzy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Titles with the second letter of every noun left out, resolved with and without near tokens."""
+    load = workloads.w3(spark, sf_dir)
+    spoilt = load.records.withColumn("title", F.regexp_replace("title", r"\b(widget|gizmo|anvil|plate)\b", "x$1"))
+    tokens, first, second, _ = load.encoded()
+    plain = resolve.resolve(encode.titles(spoilt, tokens), first, second)
+    near = resolve.resolve(encode.fuzzy_titles(spoilt, tokens), first, second)
+    return measures.pair_scores(plain, load.truth).withColumn("mode", F.lit("exact")).unionByName(measures.pair_scores(near, load.truth).withColumn("mode", F.lit("fuzzy")))
+
+
+def _ngram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """W3 with pairs of neighbouring words as tokens too, on labels and titles alike."""
+    load = workloads.w3(spark, sf_dir)
+    part = table(spark, sf_dir, "part")
+    words = F.concat_ws(" ", "p_brand", workloads.adjective(), workloads.noun())
+    raw = part.select(text.token_set(words, (1, 2)).alias("tokens")).distinct().select(text.key_of("tokens").alias("entity_key"), F.lit("attribute").alias("origin"), "tokens")
+    tagged = labels.assign_entity_ids(raw)
+    tokens = vocab.build(tagged)
+    described = encode.titles(load.records.withColumn("t", text.token_set("title", (1, 2))), tokens, tokens="t")
+    return resolve.resolve(described, encode.labels(tagged, tokens))
+
+
+def _windows(kind: str) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        load = workloads.w9(spark, sf_dir)
+        keyed = workloads.events(spark, sf_dir).withColumn("title_key", text.key_of(text.token_set("title")))
+        resolved = stream.resolve_stream(keyed, load.labels).filter(F.col("entity_id").isNotNull())
+        counted = stream.entity_counts(resolved, kind)
+        return counted.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss.SSSSSS").alias("start"), "entity_id", "n") if kind == "session" else counted.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "entity_id", "n")
+
+    return query
+
+
+_EVK = f"{_EV}, evk AS (SELECT ev.*, entity_id FROM ev JOIN lab ON {key(toks('concat_ws({q} {q}, event_type, {q}k{q} || k)'.format(q=chr(39))))} = label_key)"
+
+
+def _window_sql(kind: str) -> str:
+    base = "WITH " + _SQL_W["w9"][0] + ", " + _EVK.removeprefix(_EV + ", ")
+    if kind == "tumbling":
+        return base + " SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, entity_id, count(*) AS n FROM evk GROUP BY ALL"
+    if kind == "sliding":
+        return base + ", sl AS (SELECT entity_id, ts, time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '1970-01-01') - to_hours(6 * i) AS s FROM evk, (SELECT unnest([0, 1, 2, 3]) AS i)) SELECT strftime(s, '%Y-%m-%d %H:%M:%S') AS start, entity_id, count(*) AS n FROM sl GROUP BY ALL"
+    return base + ", g AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM evk WINDOW w AS (PARTITION BY entity_id ORDER BY ts)), h AS (SELECT *, sum(fresh) OVER (PARTITION BY entity_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM g) SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S.%f') AS start, entity_id, count(*) AS n FROM h GROUP BY entity_id, s"
+
+
+def _centroids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    v = table(spark, sf_dir, "embeddings")
+    near = baselines.nearest_centroid(v, baselines.class_centroids(v))
+    return v.select("vec_id", "label").join(near, "vec_id").groupBy("label").agg(F.count("*").alias("n"), F.count_if(F.col("label") == F.col("predicted")).alias("correct"))
+
+
+def _passage_hits(w: str) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        load = WORKLOADS[w](spark, sf_dir)
+        tokens, first, _, described = load.encoded()
+        found = matchers.anchor(described.select(F.col("record_id").alias("set_id"), "toks"), first)
+        return found.join(load.labels.select("label_id", "label_key"), "label_id").select(F.col("set_id").alias("record_id"), F.sha2("label_key", 256).alias("label_sha"))
+
+    return query
+
+
+def _passage_sql(select: str, expr: str, source: str) -> str:
+    return f"WITH lab AS (SELECT item_id, {toks('text')} AS lt FROM benchmark), rec AS (SELECT {expr} AS record_id, {toks('coalesce(text, {q}{q})'.format(q=chr(39)))} AS tt FROM {source}), m AS (SELECT record_id, sha256({key('lt')}) AS label_sha FROM rec JOIN lab ON len(lt) > 0 AND list_has_all(tt, lt)) {select}"
+
+
+def _status_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
+    got = measures.coverage(_assign("w1")(spark, sf_dir))
+    return got.select(F.coalesce("status", F.lit("*")).alias("status"), F.coalesce(F.col("tier").cast("string"), F.lit("*")).alias("tier"), "n", F.col("level").cast("int").alias("level"))
+
+
+def _work(spark: SparkSession, sf_dir: str) -> DataFrame:
+    load = workloads.w1n(spark, sf_dir)
+    _, first, _, described = load.encoded("lexical")
+    sets = encode.distinct_sets(described)[0].select("set_id", "toks")
+    return measures.work(sets, first, decide.unique_entity(matchers.anchor(sets, first), first))
+
+
+def _diff(spark: SparkSession, sf_dir: str) -> DataFrame:
+    d = curate.diff(_assign("w1", cascade=False)(spark, sf_dir), _assign("w1")(spark, sf_dir))
+    return d.agg(F.count("*").alias("changed"), F.count("was").alias("had_before"), F.count("now").alias("have_now"))
+
+
+def _curated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Labels of the held-out workload completed by hand: the missing ones come as curated labels."""
+    part_labels = workloads.w1(spark, sf_dir)
+    held = workloads.w1t(spark, sf_dir)
+    missing = part_labels.labels.join(held.labels.select("label_key"), "label_key", "left_anti").select("tokens")
+    raw = held.labels.select(F.col("label_key").alias("entity_key"), "origin", "tokens")
+    both = labels.assign_entity_ids(labels.add_labels(raw, missing))
+    load = workloads.Workload(both, held.records, held.truth, held.non_critical)
+    _, first, second, described = load.encoded()
+    return measures.pair_scores(resolve.resolve(described, first, second), load.truth)
+
+
+def _line_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    load = workloads.w4(spark, sf_dir)
+    back = labels.parse_label_lines(labels.label_lines(load.labels))
+    return back.select(F.col("entity_key").alias("line"), text.key_of("tokens").alias("alias"))
+
+
+def _top(spark: SparkSession, sf_dir: str) -> DataFrame:
+    load = workloads.w1t(spark, sf_dir)
+    _, first, _, described = load.encoded()
+    return curate.unmatched_report(resolve.resolve(described, first), load.records, 20)
+
+
+_RULES = [(r"(?i)\bwidget\b.*\bPROMO\b", "promo-widget"), (r"(?i)\bwidget\b", "widget"), (r"(?i)brand#1\b", "first-brand")]
+
+
+def queries() -> dict[str, Query]:
+    q: dict[str, Query] = {
+        "w1_labels": _w("w1", lambda w: w.labels.select("label_id", "entity_id", "alias_no", "origin", "label_key")),
+        "w1_encoded_labels": _w("w1", lambda w: encode.labels(w.labels, vocab.build(w.labels)).join(w.labels.select("label_id", "label_key"), "label_id").select("label_key", F.concat_ws(",", F.col("toks").cast("array<string>")).alias("toks"), "size", "first_id")),
+        "w1_reduced_labels": _w("w1", lambda w: simplify.reduce_listed(w.labels, w.non_critical).select("label_id", "entity_id", text.key_of("tokens").alias("reduced_key"))),
+        "w1_reduced_collisions": _w("w1", lambda w: simplify.collisions(simplify.reduce_listed(w.labels, w.non_critical).withColumn("toks", F.col("tokens"))).select(text.key_of("toks").alias("reduced_key"), "n_entities")),
+        "w1_titles": _w("w1", lambda w: w.records.select("record_id", text.key_of(text.token_set("title")).alias("title_key"))),
+        "w1_match_anchor": _matches("w1", "anchor"), "w1_match_anchor_rarest": _matches("w1", "anchor", anchor_policy="rarest"), "w1_match_anchor_shuffled": _matches("w1", "anchor", broadcast=False), "w1_match_anchor_ranges": _matches("w1", "anchor_ranges"),
+        "w1_match_counting": _matches("w1", "counting"), "w1_match_trie": _matches("w1", "trie"), "w1_match_trie_levels": _matches("w1", "trie_levels"), "w3_match_scan": _matches("w3", "scan"), "w1_greedy_trie_loss": _trie_loss,
+        "w1n_maximal": _maximal("w1n"), "w1n_maximal_lattice": _maximal("w1n", by_lattice=True), "w1n_assign": _assign("w1n", cascade=False), "w1n_assign_keep_all": _assign("w1n", cascade=False, keep="all"),
+        "w1_assign_tier1": _assign("w1", cascade=False), "w1_assign_cascade": _assign("w1"), "w1_assign_wide_fallback": _assign("w1", fallback_on="unresolved"), "w1_status_cube": _status_cube,
+        "w1_cluster_sizes": lambda s, d: clusters.sizes(_assign("w1")(s, d)), "w1_pair_count": lambda s, d: clusters.pair_count(_assign("w1")(s, d)), "w1_coverage_curve": lambda s, d: curate.coverage_curve(_assign("w1")(s, d)), "w1_tier_diff": _diff,
+        "w1_pair_scores_tier1": _scores("w1", cascade=False), "w1_pair_scores": _scores("w1"), "w1t_pair_scores": _scores("w1t"), "w1t_pair_scores_curated": _curated, "w1s_pair_scores": _scores("w1s"), "w1t_unmatched_topk": _top,
+        "w1_label_purity": lambda s, d: (lambda w: measures.label_purity(_assign("w1")(s, d), w.truth, w.labels))(workloads.w1(s, d)), "w1n_work_counters": _work,
+        "w1n_label_lattice": _w("w1n", lambda w: (lambda e: decide.label_lattice(e).select("sub_id", "super_id"))(encode.labels(w.labels, vocab.build(w.labels)))),
+        "w2_clean_sites": lambda s, d: labels.clean_sites(workloads.pages(s, d)).select("site", "n", F.round("junk_rate", 6).alias("junk_rate")), "w2_stop_words": lambda s, d: labels.derive_stop_words(workloads.pages(s, d), 10),
+        "w2_labels": _w("w2", lambda w: w.labels.select("label_id", "label_key", "origin")), "w2_assign": _assign("w2"), "w2_pair_scores": _scores("w2"),
+        "w3_pairs": _w3_pairs(), "w3_pairs_blocked": _w3_pairs(3), "w3_pair_scores": _scores("w3"), "w3_scores_explicit": _w3_explicit,
+        "w3_components": lambda s, d: clusters.components(clusters.pairs(_w3_assigned(s, d)[0])), "w3_ngram_assign": _ngram, "w3_fuzzy_scores": _fuzzy,
+        "w3_jaccard_pairs": _w("w3", lambda w: baselines.similarity_pairs(w.records, 0.9)), "w3_overlap_pairs": _w("w3", lambda w: baselines.pairwise(w.records, "overlap", 1.0, F.split_part("title", F.lit(" "), F.lit(1)))),
+        "w3_levenshtein_pairs": _w("w3", lambda w: baselines.pairwise(w.records, "levenshtein", 0.9, F.split_part("title", F.lit(" "), F.lit(1)))), "w3_minhash_pairs": _w("w3", lambda w: baselines.minhash_pairs(w.records, threshold=0.9)),
+        "w3_similarity_clusters": _w("w3", lambda w: baselines.similarity_clusters(w.records, 0.9)), "w3_exact_title": _w("w3", lambda w: baselines.exact_title(w.records)), "w3_rules_assign": _w("w3", lambda w: baselines.rules(w.records, _RULES)),
+        "w4_alias_labels": _w("w4", lambda w: w.labels.select("label_id", "entity_id", "alias_no", "label_key")), "w4_assign": _assign("w4"), "w4_pair_scores": _scores("w4"), "w4_line_round_trip": _line_round_trip,
+        "w5_passages": _passage_hits("w5"), "w6_negative": lambda s, d: _passage_hits("w6")(s, d).agg(F.count("*").alias("n")), "w7_assign": _assign("w7"), "w7_heads": _w("w7", lambda w: w.labels.select("label_id", "label_key")),
+        "w8_centroid_scores": _centroids, "w9_json_assign": _assign("w9"), "w9_label_counts": _w("w9", lambda w: measures.label_counts(w.labels)),
+        "w10_tumbling": _windows("tumbling"), "w10_sliding": _windows("sliding"), "w10_session": _windows("session"),
+        "w10_dedup": lambda s, d: stream.dedup(workloads.events(s, d), ["user_id", "title"]).groupBy("user_id").agg(F.count("*").alias("n")),
+        "w10_co_events": lambda s, d: stream.co_events(workloads.events(s, d).withColumn("entity_id", F.col("user_id")), "10 minutes").select(F.col("entity_id").alias("user_id"), "left_id", "right_id"),
+    }
+    for order in vocab.ORDERS:
+        q[f"w1_vocab_{order}"] = _w("w1", lambda w, order=order: vocab.build(w.labels, order))
+    return q
+
+
+_LABTOK = "lt_ AS (SELECT label_id, unnest(lt) AS token, generate_subscripts(lt, 1) AS pos FROM lab)"
+_BRAND = "split_part(title, ' ', 1)"
+_W3T = f"t AS (SELECT CAST(p_partkey AS VARCHAR) AS record_id, concat_ws(' ', p_brand, CASE WHEN p_partkey % 5 <> 0 THEN {_ADJ} END, {_NOUN}, p_type) AS title FROM part), u AS (SELECT record_id, title, {toks('title')} AS tt FROM t)"
+_J = "round(len(list_intersect(a.tt, b.tt)) / (len(a.tt) + len(b.tt) - len(list_intersect(a.tt, b.tt))), 6)"
+_W3PAIRS = "pr AS (SELECT a.record_id AS left_id, b.record_id AS right_id FROM asg a JOIN asg b ON a.entity_id = b.entity_id AND a.record_id < b.record_id)"
+
+
+def oracle_sql() -> dict[str, str]:
+    lab1 = "WITH " + _SQL_W["w1"][0]
+    vocab_sql = lambda by: f"{lab1}, {_LABTOK}, s AS (SELECT token, count(*) AS df, min((label_id, pos)) AS seen FROM lt_ GROUP BY token) SELECT token, CAST(row_number() OVER (ORDER BY {by}) AS INTEGER) AS token_id, df FROM s"
+    named = {n: _named_sql("w1") for n in ("w1_match_anchor", "w1_match_anchor_rarest", "w1_match_anchor_shuffled", "w1_match_anchor_ranges", "w1_match_counting", "w1_match_trie", "w1_match_trie_levels")}
+    cas, t1 = _ctes("w1", cascade=True), _ctes("w1")
+    w3 = _ctes("w3", cascade=True)
+    q = chr(39)
+    return named | {
+        "w3_match_scan": _named_sql("w3"), "w1n_maximal": _named_sql("w1n", "mx"), "w1n_maximal_lattice": _named_sql("w1n", "mx"),
+        "w1_labels": f"{lab1} SELECT label_id, entity_id, CAST(1 AS INTEGER) AS alias_no, 'attribute' AS origin, label_key FROM lab",
+        "w1_vocab_rare_first": vocab_sql("df, token"), "w1_vocab_lexical": vocab_sql("token"), "w1_vocab_first_seen": vocab_sql("seen"),
+        "w1_encoded_labels": f"{lab1}, {_LABTOK}, s AS (SELECT token, count(*) AS df FROM lt_ GROUP BY token), v AS (SELECT token, row_number() OVER (ORDER BY df, token) AS id FROM s) SELECT label_key, string_agg(id, ',' ORDER BY id) AS toks, CAST(count(*) AS INTEGER) AS size, CAST(min(id) AS INTEGER) AS first_id FROM lt_ JOIN v USING (token) JOIN lab USING (label_id) GROUP BY label_key",
+        "w1_reduced_labels": f"{lab1}, {_NC}, {_RED} SELECT label_id, entity_id, {key('lt')} AS reduced_key FROM red",
+        "w1_reduced_collisions": f"{lab1}, {_NC}, {_RED} SELECT {key('lt')} AS reduced_key, count(DISTINCT entity_id) AS n_entities FROM red GROUP BY 1 HAVING count(DISTINCT entity_id) > 1",
+        "w1_titles": f"WITH {_SQL_W['w1'][1]} SELECT record_id, {key('tt')} AS title_key FROM rec",
+        "w1n_assign": _ctes("w1n") + _ASG, "w1n_assign_keep_all": _ctes("w1n", maximal=False) + _ASG, "w1_assign_tier1": t1 + _ASG, "w1_assign_cascade": cas + _ASG, "w1_assign_wide_fallback": _ctes("w1", cascade=True, wide=True) + _ASG,
+        "w1_status_cube": cas + "SELECT coalesce(status, '*') AS status, coalesce(CAST(tier AS VARCHAR), '*') AS tier, count(*) AS n, CAST(grouping(status, tier) AS INTEGER) AS level FROM asg GROUP BY CUBE (status, tier)",
+        "w1_cluster_sizes": cas + "SELECT entity_id, count(*) AS n FROM asg WHERE entity_id IS NOT NULL GROUP BY entity_id",
+        "w1_pair_count": cas + f"SELECT {_PAIRSUM} AS pairs FROM (SELECT count(*) AS n FROM asg WHERE entity_id IS NOT NULL GROUP BY entity_id)",
+        "w1_coverage_curve": cas + ", s AS (SELECT entity_id, count(*) AS n FROM asg WHERE entity_id IS NOT NULL GROUP BY entity_id) SELECT CAST(row_number() OVER w AS INTEGER) AS rank, entity_id, n, CAST(sum(n) OVER (w ROWS UNBOUNDED PRECEDING) AS BIGINT) AS covered FROM s WINDOW w AS (ORDER BY n DESC, entity_id)".replace("OVER (w ROWS UNBOUNDED PRECEDING)", "OVER (ORDER BY n DESC, entity_id ROWS UNBOUNDED PRECEDING)"),
+        "w1_tier_diff": f"WITH a AS ({t1 + _ASG}), b AS ({cas + _ASG}) SELECT count(*) AS changed, count(a.entity_id) AS had_before, count(b.entity_id) AS have_now FROM a JOIN b USING (record_id) WHERE a.entity_id IS DISTINCT FROM b.entity_id",
+        "w1_pair_scores_tier1": t1 + _SCORE, "w1_pair_scores": cas + _SCORE, "w1t_pair_scores": _ctes("w1t", cascade=True) + _SCORE, "w1t_pair_scores_curated": cas + _SCORE, "w1s_pair_scores": _ctes("w1s", cascade=True) + _SCORE,
+        "w1t_unmatched_topk": _ctes("w1t") + f"SELECT {key('tt')} AS title_key, count(*) AS n FROM asg JOIN rec USING (record_id) WHERE status = 'none' GROUP BY 1 ORDER BY n DESC, title_key LIMIT 20",
+        "w1_label_purity": cas + "SELECT CASE WHEN k = 0 THEN 'none' WHEN k = 1 THEN 'one' ELSE 'several' END AS covers, count(*) AS n FROM (SELECT lab.entity_id, count(DISTINCT true_id) AS k FROM lab LEFT JOIN asg ON lab.entity_id = asg.entity_id GROUP BY lab.entity_id) GROUP BY 1",
+        "w1n_label_lattice": f"WITH {_SQL_W['w1n'][0]} SELECT a.label_id AS sub_id, b.label_id AS super_id FROM lab a JOIN lab b ON len(a.lt) < len(b.lt) AND list_has_all(b.lt, a.lt)",
+        "w1n_work_counters": f"WITH {_SQL_W['w1n'][0]}, {_SQL_W['w1n'][1]}, vo AS (SELECT list(DISTINCT x) AS v FROM (SELECT unnest(lt) AS x FROM lab)), st AS (SELECT DISTINCT list_filter(tt, lambda x: list_contains(v, x)) AS tt FROM rec, vo), m AS (SELECT tt, lt FROM st JOIN lab ON list_has_all(tt, lt)), r AS (SELECT count(*) AS removed FROM m a WHERE EXISTS (SELECT 1 FROM m b WHERE b.tt = a.tt AND len(a.lt) < len(b.lt) AND list_has_all(b.lt, a.lt))) SELECT (SELECT count(*) FROM (SELECT unnest(tt) AS w FROM st) JOIN lab ON w = lt[1]) AS candidates, (SELECT count(*) FROM st) * (SELECT count(*) FROM lab) AS scan_tests, (SELECT count(*) FROM m) AS matches, removed FROM r",
+        "w2_clean_sites": f"WITH {_PAGES} SELECT site, count(*) AS n, round(avg(CAST(regexp_matches(title, '[%*#$&|]') AS INTEGER)), 6) AS junk_rate FROM pt GROUP BY site HAVING avg(CAST(regexp_matches(title, '[%*#$&|]') AS INTEGER)) <= 0.2",
+        "w2_stop_words": f"WITH {_PAGES}, {_STOP} SELECT w AS token, df FROM stop", "w2_labels": f"WITH {_SQL_W['w2'][0]} SELECT label_id, label_key, 'clean_site' AS origin FROM lab", "w2_assign": _ctes("w2") + _ASG, "w2_pair_scores": _ctes("w2") + _SCORE,
+        "w3_pairs": f"{w3}, {_W3PAIRS} SELECT left_id, right_id FROM pr", "w3_pairs_blocked": f"{w3}, {_W3PAIRS} SELECT left_id, right_id FROM pr", "w3_pair_scores": w3 + _SCORE, "w3_scores_explicit": w3 + _SCORE,
+        "w3_components": f"{w3} SELECT record_id, min(record_id) OVER (PARTITION BY entity_id) AS component FROM asg WHERE entity_id IS NOT NULL QUALIFY count(*) OVER (PARTITION BY entity_id) > 1",
+        "w3_jaccard_pairs": f"WITH {_W3T} SELECT a.record_id AS left_id, b.record_id AS right_id, {_J} AS score FROM u a JOIN u b ON a.record_id < b.record_id AND {_J} >= 0.9", "w3_minhash_pairs": f"WITH {_W3T} SELECT a.record_id AS left_id, b.record_id AS right_id, {_J} AS score FROM u a JOIN u b ON a.record_id < b.record_id AND {_J} >= 0.9",
+        "w3_overlap_pairs": f"WITH {_W3T} SELECT a.record_id AS left_id, b.record_id AS right_id, 1.0::DOUBLE AS score FROM u a JOIN u b ON a.record_id < b.record_id AND {_BRAND.replace('title', 'a.title')} = {_BRAND.replace('title', 'b.title')} AND len(list_intersect(a.tt, b.tt)) = least(len(a.tt), len(b.tt))",
+        "w3_levenshtein_pairs": f"WITH {_W3T}, v AS (SELECT *, {key('tt')} AS s FROM u), p AS (SELECT a.record_id AS left_id, b.record_id AS right_id, round(1 - levenshtein(a.s, b.s) / greatest(length(a.s), length(b.s), 1), 6) AS score FROM v a JOIN v b ON a.record_id < b.record_id AND {_BRAND.replace('title', 'a.title')} = {_BRAND.replace('title', 'b.title')}) SELECT * FROM p WHERE score >= 0.9",
+        "w3_exact_title": f"WITH {_W3T} SELECT record_id, {key('tt')} AS entity_key FROM u",
+        "w3_rules_assign": f"WITH {_W3T} SELECT record_id, CASE WHEN regexp_matches(title, '(?i)\\bwidget\\b.*\\bPROMO\\b') THEN 'promo-widget' WHEN regexp_matches(title, '(?i)\\bwidget\\b') THEN 'widget' WHEN regexp_matches(title, '(?i)brand#1\\b') THEN 'first-brand' END AS entity_key FROM u",
+        "w4_alias_labels": f"WITH {_SQL_W['w4'][0]} SELECT label_id, entity_id, CAST(row_number() OVER (PARTITION BY entity_id ORDER BY label_key) AS INTEGER) AS alias_no, label_key FROM lab", "w4_assign": _ctes("w4") + _ASG, "w4_pair_scores": _ctes("w4") + _SCORE,
+        "w4_line_round_trip": f"WITH {_SQL_W['w4'][0]}, ln AS (SELECT entity_id, string_agg(label_key, ',' ORDER BY label_key) AS line FROM lab GROUP BY entity_id) SELECT line, label_key AS alias FROM lab JOIN ln USING (entity_id)",
+        "w5_passages": _passage_sql("SELECT record_id, label_sha FROM m", "CAST(doc_id AS VARCHAR)", "documents"), "w6_negative": _passage_sql("SELECT count(*) AS n FROM m", f"concat_ws({q}-{q}, conv_id, turn)", "conversations"),
+        "w7_assign": _ctes("w7") + _ASG, "w7_heads": f"WITH {_SQL_W['w7'][0]} SELECT label_id, label_key FROM lab", "w9_json_assign": _ctes("w9") + _ASG, "w9_label_counts": f"WITH {_SQL_W['w9'][0]} SELECT unnest(['attribute', 'all']) AS origin, count(*) AS n FROM lab",
+        "w10_tumbling": _window_sql("tumbling"), "w10_sliding": _window_sql("sliding"), "w10_session": _window_sql("session"),
+        "w10_dedup": f"WITH {_EV} SELECT user_id, count(DISTINCT concat_ws(' ', event_type, 'k' || k)) AS n FROM ev GROUP BY user_id",
+        "w10_co_events": "SELECT a.user_id, a.event_id AS left_id, b.event_id AS right_id FROM events a JOIN events b ON a.user_id = b.user_id AND (b.ts > a.ts OR (b.ts = a.ts AND b.event_id > a.event_id)) AND floor(epoch(b.ts)) - floor(epoch(a.ts)) <= 600",
+    }
