@@ -2,8 +2,9 @@
 
 For every distinct word a greedy longest match proposes tokens. The proposal is the true
 encoding exactly when each token encodes to itself and each adjacent pair of tokens
-encodes to that pair, so all adjacent pairs of a batch are tested together against a table
-of known pairs. Only words with a failing test undergo the merges one by one.
+encodes to that pair, so all adjacent pairs of a batch are tested together. Only words
+with a failing test undergo the merges. Proposals, tests and merges each work on all new
+words of a batch at once.
 """
 
 from __future__ import annotations
@@ -12,7 +13,6 @@ import hashlib
 import heapq
 import json
 import re
-import struct
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,13 +21,14 @@ from pyspark.sql import DataFrame
 
 from .support import batch_of, slices
 
-#: Distinct words kept per worker before the tables start anew; bounds memory only.
-CACHED_WORDS = 300_000
-CACHED_CHUNKS = 200_000
+#: Distinct chunks kept per worker and generation; bounds memory only.
+CACHED_CHUNKS = 250_000
+
+#: Longer words are rare and go one by one, in time that grows with their length alone.
+LONG_WORD = 100
 
-#: Longer words are merged one by one with a heap instead of together with others.
-LONG_WORD = 40
 _NEVER = 1 << 40
+_END = 256  # stands for the end of a word where symbols are bytes
 
 # Characters below U+0250 split alike under every Unicode version in use.
 _LATIN_ONLY = re.compile(r"[^\u0000-ɏ]")
@@ -35,7 +36,7 @@ _LATIN_ONLY = re.compile(r"[^\u0000-ɏ]")
 _RARE = re.compile("[\x1c-\x1f]")
 _NUMBERS = "²³¹¼-¾"
 _SPACES = "\\t-\\r \u0085 "
-_LATIN_WORDS = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_{_NUMBERS}]+|[\d{_NUMBERS}]|(?:[^\w{_SPACES}]|_)+")
+_LATIN_WORDS = re.compile(rf"\n|'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_{_NUMBERS}]+|[\d{_NUMBERS}]|(?:[^\w{_SPACES}]|_)+")
 
 
 def byte_alphabet() -> list[str]:
@@ -45,8 +46,39 @@ def byte_alphabet() -> list[str]:
     return [chr(b) if b in set(plain) else chr(next(spare)) for b in range(256)]
 
 
+class HashedMap:
+    """Non-negative integer keys to integers by open addressing, looked up for whole arrays."""
+
+    def __init__(self, keys: np.ndarray, values: np.ndarray):
+        self.bits = max(4, int(len(keys) * 4).bit_length())
+        self.keys, self.values = np.full(1 << self.bits, -1, np.int64), np.zeros(1 << self.bits, np.int64)
+        left, slot = np.arange(len(keys)), self._slot(keys)
+        while len(left):
+            free = self.keys[slot] < 0
+            self.keys[slot[free]] = keys[left[free]]  # of keys that want one slot the last gets it
+            mine = self.keys[slot] == keys[left]
+            self.values[slot[mine]] = values[left[mine]]
+            left, slot = left[~mine], (slot[~mine] + 1) & ((1 << self.bits) - 1)
+
+    def _slot(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
+    def get(self, keys: np.ndarray, default: int) -> np.ndarray:
+        slot = self._slot(keys)
+        held = self.keys[slot]
+        out = np.where(held == keys, self.values[slot], default)
+        left = np.flatnonzero((held != keys) & (held >= 0))
+        while len(left):
+            slot[left] = (slot[left] + 1) & ((1 << self.bits) - 1)
+            held = self.keys[slot[left]]
+            hit = held == keys[left]
+            out[left[hit]] = self.values[slot[left[hit]]]
+            left = left[~hit & (held >= 0)]
+        return out
+
+
 class WordBpe:
-    """A tokenizer file of the word-ending kind, with caches that hold distinct words."""
+    """A tokenizer file of the word-ending kind."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -54,41 +86,65 @@ class WordBpe:
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
-        self.vocab: dict[str, int] = model["vocab"]
-        self.suffix: str = model["end_of_word_suffix"]
-        self.names = {i: t for t, i in self.vocab.items()}
-        pairs = [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in model["merges"]]
-        self.ranks = {p: r for r, p in enumerate(pairs)}
+        vocab: dict[str, int] = model["vocab"]
+        suffix: str = model["end_of_word_suffix"]
         self.specials = {a["content"]: a["id"] for a in spec["added_tokens"]}
-        self.names.update({i: t for t, i in self.specials.items()})
+        size = max(*vocab.values(), *self.specials.values()) + 1
+        self.names = [""] * size
+        for t, i in (*vocab.items(), *self.specials.items()):
+            self.names[i] = t
         self.split_special = re.compile("(" + "|".join(re.escape(s) for s in sorted(self.specials, key=len, reverse=True)) + ")") if self.specials else None
-        self.alphabet = byte_alphabet()
-        lengths: dict[str, set[int]] = {}
-        for t in self.vocab:
-            body = t.removesuffix(self.suffix)
-            lengths.setdefault(body[:2], set()).add(len(body))
-        #: By the first two characters, the lengths of the tokens that begin so, longest first.
-        self.lengths = {k: sorted(v, reverse=True) for k, v in lengths.items()}
         library = Tokenizer.from_file(path)
         self.normalizer, self.pre_tokenizer = library.normalizer, library.pre_tokenizer
-        size = max(self.names) + 1
+        alphabet = byte_alphabet()
+        self.to_byte = {ord(c): b for b, c in enumerate(alphabet)}
+        self.base = np.array([vocab[c] for c in alphabet], np.int64)
+        self.base_end = np.array([vocab[c + suffix] for c in alphabet], np.int64)
+
+        # Merges: rank by pair, and for each token the merge that first makes it.
+        pairs = [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in model["merges"]]
+        left = np.array([vocab[x] for x, _ in pairs], np.int64)
+        right = np.array([vocab[y] for _, y in pairs], np.int64)
+        self.made = np.array([vocab[x + y] for x, y in pairs], np.int64)
+        self.ranks = HashedMap(left << 20 | right, np.arange(len(pairs)))
         self.left, self.right, self.birth = np.zeros(size, np.int64), np.zeros(size, np.int64), np.full(size, -1, np.int64)
-        keys, self.made = np.empty(len(pairs), np.int64), np.empty(len(pairs), np.int64)
-        for rank, (x, y) in enumerate(pairs):
-            l, r, made = self.vocab[x], self.vocab[y], self.vocab[x + y]
-            keys[rank], self.made[rank] = l << 20 | r, made
-            if self.birth[made] < 0:
-                self.left[made], self.right[made], self.birth[made] = l, r, rank
-        self.pair_rank = np.argsort(keys)
-        self.pair_key = keys[self.pair_rank]
-        self.stable: dict[int, bool] = {}
-        self.words: dict[str, tuple[int, ...]] = {}
+        _, first = np.unique(self.made, return_index=True)
+        self.left[self.made[first]], self.right[self.made[first]], self.birth[self.made[first]] = left[first], right[first], first
+
+        # A trie over bytes, with the end of a word as one more symbol.
+        edges: dict[int, int] = {}
+        ends: dict[int, int] = {}
+        spelt = []
+        for t, i in vocab.items():
+            body = t.removesuffix(suffix) if len(t) > len(suffix) else t
+            symbols = [self.to_byte[ord(c)] for c in body] + [_END] * (body != t)
+            spelt.append((i, symbols))
+            node = 0
+            for s in symbols:
+                node = edges.setdefault(node << 9 | s, len(edges) + 1)
+            ends[node] = i
+        self.edge_of, self.rank_of = edges, dict(zip((left << 20 | right).tolist(), range(len(pairs)), strict=True))
+        self.edges = HashedMap(np.array([*edges], np.int64), np.array([*edges.values()], np.int64))
+        self.token_at = np.full(len(edges) + 1, -1, np.int64)
+        self.token_at[[*ends]] = [*ends.values()]
+
+        # Tokens that merging doesn't give back can't stand in a proposal.
+        self.steady = np.zeros(size, bool)
+        for closed in (True, False):
+            own = [(i, s[:-1] if closed else s) for i, s in spelt if (s[-1] == _END) == closed]
+            flat = np.array([b for _, s in own for b in s], np.int64)
+            length = np.array([len(s) for _, s in own], np.int64)
+            start = np.cumsum(length) - length
+            symbols = self.base[flat]
+            if closed:
+                symbols[start + length - 1] = self.base_end[flat[start + length - 1]]
+            tokens, n = self.merge(symbols, length)
+            at = np.cumsum(n) - n
+            ids = np.array([i for i, _ in own], np.int64)
+            self.steady[ids] = (n == 1) & (tokens[at] == ids)
         self.speculated = self.failed = 0
 
-    # --- words -----------------------------------------------------------------
-    def spelled(self, word: str) -> str:
-        return "".join(map(self.alphabet.__getitem__, word.encode()))
-
+    # --- pieces of a text ------------------------------------------------------------
     def chunks(self, text: str) -> list:
         """Pieces of a text that are encoded independently: runs without white space.
 
@@ -98,120 +154,90 @@ class WordBpe:
         if not _RARE.search(text) and not any(s in text for s in self.specials):
             return text.split()
         parts = self.split_special.split(text) if self.split_special else [text]
-        return [x for i, part in enumerate(parts) for x in ([("special", part)] if i % 2 else [("spelled", p) for p, _ in self.pre_tokenizer.pre_tokenize_str(self.normalizer.normalize_str(part))])]
-
-    def words_of(self, chunk) -> list[str]:
-        """A chunk's words, spelled in the byte alphabet."""
-        if isinstance(chunk, tuple):
-            return [] if chunk[0] == "special" else [chunk[1]]
-        if chunk.isascii() and chunk.isalpha():
-            return [chunk.lower()]
-        if not _LATIN_ONLY.search(chunk):  # below U+0250 composition changes nothing and case maps character by character
-            lowered = chunk.lower()
-            if lowered.isascii() and lowered.isprintable():
-                return _LATIN_WORDS.findall(lowered)  # such bytes are spelled as themselves
-            if not _LATIN_ONLY.search(lowered):
-                return [self.spelled(w) for w in _LATIN_WORDS.findall(lowered)]
-        return [p for p, _ in self.pre_tokenizer.pre_tokenize_str(self.normalizer.normalize_str(chunk))]
-
-    # --- exact merging -----------------------------------------------------------
-    def merge(self, symbols: list[str]) -> list[str]:
-        """Apply the merges in rank order, leftmost first."""
-        if len(symbols) > 40:
-            return self._merge_long(symbols)
-        rank = self.ranks.get
-        while len(symbols) > 1:
-            found = [rank(p, _NEVER) for p in zip(symbols, symbols[1:])]
-            best = min(found)
-            if best == _NEVER:
-                break
-            i = found.index(best)
-            symbols[i : i + 2] = [symbols[i] + symbols[i + 1]]
-        return symbols
-
-    def _merge_long(self, symbols: list[str]) -> list[str]:
-        """The same with a heap over a linked list, for words of any length."""
-        n = len(symbols)
-        after, before, alive = list(range(1, n + 1)), list(range(-1, n - 1)), [True] * n
-        symbols = list(symbols)
-        heap = [(r, i, symbols[i], symbols[i + 1]) for i in range(n - 1) if (r := self.ranks.get((symbols[i], symbols[i + 1]))) is not None]
-        heapq.heapify(heap)
-        while heap:
-            _, i, a, b = heapq.heappop(heap)
-            j = after[i] if alive[i] else n
-            if j >= n or symbols[i] != a or symbols[j] != b:
-                continue
-            symbols[i], alive[j], after[i] = a + b, False, after[j]
-            if after[j] < n:
-                before[after[j]] = i
-            for x, y in ((before[i], i), (i, after[i])):
-                if x >= 0 and y < n and (r := self.ranks.get((symbols[x], symbols[y]))) is not None:
-                    heapq.heappush(heap, (r, x, symbols[x], symbols[y]))
-        return [s for s, ok in zip(symbols, alive, strict=True) if ok]
-
-    def symbols(self, token: str) -> list[str]:
-        if token.endswith(self.suffix) and len(token) > len(self.suffix):
-            body = token[: -len(self.suffix)]
-            return [*body[:-1], body[-1] + self.suffix]
-        return list(token)
-
-    def is_stable(self, token: int) -> bool:
-        ok = self.stable.get(token)
-        if ok is None:
-            name = self.names[token]
-            ok = self.stable[token] = self.merge(self.symbols(name)) == [name]
-        return ok
+        return [x for i, part in enumerate(parts) for x in ([("special", part)] if i % 2 else [("spelled", p) for p in self._library_words(part)])]
 
-    # --- speculation and verification ---------------------------------------------
-    def propose(self, spelled: str) -> list[int]:
-        """Greedy longest match from the left; the last character carries the word ending."""
-        out, i, n, vocab, lengths = [], 0, len(spelled), self.vocab, self.lengths
-        while i < n:
-            for k in lengths.get(spelled[i : i + 2], ()):
-                j = i + k
-                if j <= n:
-                    found = vocab.get(spelled[i:j] + self.suffix if j == n else spelled[i:j])
-                    if found is not None:
-                        out.append(found)
-                        i = j
-                        break
-            else:
-                found = vocab.get(spelled[i] + self.suffix if i + 1 == n else spelled[i])
-                if found is None:
-                    return []
-                out.append(found)
-                i += 1
-        return out
+    def _library_words(self, text: str) -> list[str]:
+        return [p for p, _ in self.pre_tokenizer.pre_tokenize_str(self.normalizer.normalize_str(text))]
 
-    def merge_all(self, spelled: list[str]) -> list[tuple[int, ...]]:
-        """Exact merging of many words at once: each round makes every word's leftmost pair of least rank."""
-        flat = np.fromiter((self.vocab[c] for s in spelled for c in self.symbols(s + self.suffix)), np.int64)
-        word = np.repeat(np.arange(len(spelled)), [len(s) for s in spelled])
-        done: dict[int, np.ndarray] = {}
-        while len(flat):
-            rank = np.full(len(flat), _NEVER)
-            inside = word[1:] == word[:-1]
-            rank[:-1][inside] = self.rank_of(flat[:-1][inside], flat[1:][inside])
-            begin = np.flatnonzero(np.concatenate([[True], ~inside]))
-            least = np.minimum.reduceat(rank, begin)
-            over = least == _NEVER
-            sizes = np.diff(np.append(begin, len(flat)))
-            for w, lo, n in zip(word[begin[over]].tolist(), begin[over].tolist(), sizes[over].tolist(), strict=True):
-                done[w] = flat[lo : lo + n]
-            if over.all():
-                break
-            hits = np.flatnonzero(rank == np.repeat(np.where(over, -1, least), sizes))
-            first = hits[np.concatenate([[True], word[hits[1:]] != word[hits[:-1]]])]
-            flat[first] = self.made[rank[first]]
-            keep = np.repeat(~over, sizes)
-            keep[first + 1] = False
-            flat, word = flat[keep], word[keep]
-        return [tuple(done[i].tolist()) for i in range(len(spelled))]
-
-    def rank_of(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
-        key = left << 20 | right
-        at = np.minimum(np.searchsorted(self.pair_key, key), len(self.pair_key) - 1)
-        return np.where(self.pair_key[at] == key, self.pair_rank[at], _NEVER)
+    def _words(self, chunks: list) -> tuple[list[str], np.ndarray]:
+        """All words of all chunks as strings of one character per byte, and the words per chunk.
+
+        Chunks below U+0250 are lowered and split by one pattern over all of them, as
+        composition changes nothing there and case maps character by character; the
+        library splits the others.
+        """
+        if not chunks:
+            return [], np.empty(0, np.int64)
+        plain = [c if isinstance(c, str) else "" for c in chunks]
+        lowered = "\n".join(plain).lower()
+        if _LATIN_ONLY.search(lowered):
+            other = {i for i, c in enumerate(plain) if _LATIN_ONLY.search(c) or _LATIN_ONLY.search(c.lower())}
+            lowered = "\n".join(["" if i in other else c for i, c in enumerate(plain)]).lower()
+        else:
+            other = set()
+        found = _LATIN_WORDS.findall(lowered + "\n")
+        spelled = "\0".join(found).encode().decode("latin-1").split("\0") if "\0" not in lowered else [w.encode().decode("latin-1") for w in found]
+        words, counts = [], np.zeros(len(chunks), np.int64)
+        stops = [k for k, w in enumerate(found) if w == "\n"]
+        if not other and len(plain) == len(chunks) and all(isinstance(c, str) for c in chunks):
+            marks = np.array(stops, np.int64)
+            counts = np.diff(np.concatenate([[-1], marks])) - 1
+            return [w for w in spelled if w != "\n"], counts
+        at = 0
+        for i, stop in enumerate(stops):
+            own = spelled[at:stop]
+            at = stop + 1
+            c = chunks[i]
+            if isinstance(c, tuple):
+                own = [self._bytes_of(c[1])] if c[0] == "spelled" else []
+            elif i in other:
+                own = [self._bytes_of(p) for p in self._library_words(c)]
+            words += own
+            counts[i] = len(own)
+        return words, counts
+
+    def _bytes_of(self, spelled: str) -> str:
+        return spelled.translate(self.to_byte)
+
+    # --- speculation, verification, merging ---------------------------------------------
+    def propose(self, symbols: np.ndarray, start: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Greedy longest matches of all words at once: tokens word by word, and tokens per word.
+
+        Each round moves every unfinished word one symbol down the trie; a word that can't
+        move takes the longest token it passed and begins again behind it.
+        """
+        out_word, out_token, out_order = [], [], []
+        word = np.arange(len(start))
+        pos, node, begun = start.copy(), np.zeros(len(start), np.int64), start.copy()
+        best, best_end = np.full(len(start), -1, np.int64), start.copy()
+        stop = start + length
+        while len(word):
+            at_end = pos == stop
+            symbol = np.where(at_end, _END, symbols[np.minimum(pos, len(symbols) - 1)])
+            over = pos > stop
+            to = np.where(over, -1, self.edges.get(node << 9 | symbol, -1))
+            token = self.token_at[np.maximum(to, 0)]
+            # A token without the word ending can't cover the last symbol.
+            fits = (to >= 0) & (token >= 0) & (at_end | (pos + 1 < stop))
+            best, best_end = np.where(fits, token, best), np.where(fits, pos + 1, best_end)
+            stuck = to < 0
+            pos, node = np.where(stuck, best_end, pos + 1), np.where(stuck, 0, to)
+            if stuck.any():
+                took = np.flatnonzero(stuck)
+                out_word.append(word[took])
+                out_token.append(best[took])
+                out_order.append(begun[took])
+                begun = np.where(stuck, best_end, begun)
+                done = stuck & ((best_end > stop) | (best < 0))
+                best = np.where(stuck, -1, best)
+                if done.any():
+                    live = ~done
+                    word, pos, node, begun, best, best_end, stop = word[live], pos[live], node[live], begun[live], best[live], best_end[live], stop[live]
+        if not out_word:
+            return np.empty(0, np.int64), np.zeros(len(start), np.int64)
+        w, t, o = np.concatenate(out_word), np.concatenate(out_token), np.concatenate(out_order)
+        order = np.lexsort((o, w))
+        return t[order], np.bincount(w, minlength=len(start))
 
     def fits(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         """Whether each pair of tokens, put together, encodes to that pair.
@@ -224,7 +250,7 @@ class WordBpe:
         ok = np.ones(len(left), bool)
         at, limit = np.arange(len(left)), np.full(len(left), _NEVER)
         while len(at):
-            crossed = self.rank_of(left, right) < limit
+            crossed = self.ranks.get(left << 20 | right, _NEVER) < limit
             ok[at[crossed]] = False
             born_l, born_r = self.birth[left], self.birth[right]
             go = ~crossed & ((born_l >= 0) | (born_r >= 0))
@@ -234,54 +260,143 @@ class WordBpe:
             left, right = np.where(undo_left, self.right[left], left), np.where(undo_left, right, self.left[right])
         return ok
 
-    def encode_words(self, spelled: list[str]) -> list[tuple[int, ...]]:
-        """Token ids of each word, by the proposal where it verifies and exact merging where it doesn't."""
-        proposed = [self.propose(s) for s in spelled]
-        sizes = np.array([len(p) for p in proposed], np.int64)
-        flat = np.array([t for p in proposed for t in p], np.int64)
-        owner = np.repeat(np.arange(len(spelled)), sizes)
-        good = sizes > 0
-        if len(flat):
-            tokens, where = np.unique(flat, return_inverse=True)
-            steady = np.array([self.is_stable(t) for t in tokens.tolist()])[where]
-            good[owner[~steady]] = False
-            inner = np.flatnonzero(owner[1:] == owner[:-1])
-            good[owner[inner[~self.fits(flat[inner], flat[inner + 1])]]] = False
-        self.speculated += len(spelled)
-        wrong = np.flatnonzero(~good).tolist()
-        self.failed += len(wrong)
-        out = [tuple(p) for p in proposed]
-        short = [i for i in wrong if len(spelled[i]) <= LONG_WORD]
-        for i, ids in zip(short, self.merge_all([spelled[i] for i in short]), strict=True):
-            out[i] = ids
-        for i in wrong:
-            if len(spelled[i]) > LONG_WORD:
-                out[i] = tuple([self.vocab[t] for t in self.merge(self.symbols(spelled[i] + self.suffix))])
+    def merge(self, tokens: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Exact merging of many words: each round makes every word's pairs of least rank, from the left."""
+        tokens, word = tokens.copy(), np.repeat(np.arange(len(length)), length)
+        n = length.copy()
+        kept_word, kept_token, kept_order = [], [], []
+        order = np.arange(len(tokens))
+        while len(tokens):
+            inside = word[1:] == word[:-1]
+            rank = np.full(len(tokens), _NEVER)
+            pair = np.flatnonzero(inside)
+            rank[pair] = self.ranks.get(tokens[pair] << 20 | tokens[pair + 1], _NEVER)
+            begin = np.flatnonzero(np.concatenate([[True], ~inside]))
+            least = np.repeat(np.minimum.reduceat(rank, begin), np.diff(np.append(begin, len(tokens))))
+            over = least == _NEVER
+            kept_word.append(word[over])
+            kept_token.append(tokens[over])
+            kept_order.append(order[over])
+            hits = np.flatnonzero((rank == least) & ~over)
+            # Of hits that share a token (a run of equal symbols) every second one merges.
+            run = np.concatenate([[True], np.diff(hits) > 1]) if len(hits) else np.empty(0, bool)
+            place = np.arange(len(hits)) - np.repeat(np.flatnonzero(run), np.diff(np.append(np.flatnonzero(run), len(hits)))) if len(hits) else hits
+            hits = hits[place % 2 == 0]
+            tokens[hits] = self.made[rank[hits]]
+            live = ~over
+            live[hits + 1] = False
+            np.subtract.at(n, word[hits], 1)
+            tokens, word, order = tokens[live], word[live], order[live]
+        if not kept_word:
+            return tokens, n
+        w, t, o = np.concatenate(kept_word), np.concatenate(kept_token), np.concatenate(kept_order)
+        return t[np.argsort(o, kind="stable")], n
+
+    def _propose_long(self, word: bytes) -> list[int]:
+        """Greedy longest match of one word; empty if some part has no token."""
+        symbols, out, i = [*word, _END], [], 0
+        while i < len(symbols):
+            node, best, j = 0, -1, i
+            end = i
+            while j < len(symbols) and (node := self.edge_of.get(node << 9 | symbols[j], -1)) > 0:
+                j += 1
+                if self.token_at[node] >= 0 and j != len(word):
+                    best, end = int(self.token_at[node]), j
+            if best < 0:
+                return []
+            out.append(best)
+            i = end
         return out
 
-    def encode_chunks(self, chunks: list) -> list[tuple[int, ...]]:
-        """Token ids of each chunk; words seen before come from the word table."""
-        split = [self.words_of(c) for c in chunks]
-        if len(self.words) > CACHED_WORDS:
-            self.words.clear()
-        new = list({w for ws in split for w in ws} - self.words.keys())
-        self.words.update(zip(new, self.encode_words(new), strict=True))
-        get, special = self.words.__getitem__, self.specials
-        return [
-            (special[c[1]],) if c[0] == "special" and isinstance(c, tuple) else get(ws[0]) if len(ws) == 1 else tuple([t for w in ws for t in get(w)])
-            for c, ws in zip(chunks, split, strict=True)
-        ]
+    def _merge_long(self, word: bytes) -> list[int]:
+        """Exact merging of one word with a heap over a linked list."""
+        tokens = self.base[list(word)].tolist()
+        tokens[-1] = int(self.base_end[word[-1]])
+        n, made = len(tokens), self.made.tolist()
+        after, before, alive = list(range(1, n + 1)), list(range(-1, n - 1)), [True] * n
+        heap = [(r, i, k) for i in range(n - 1) if (r := self.rank_of.get(k := tokens[i] << 20 | tokens[i + 1])) is not None]
+        heapq.heapify(heap)
+        while heap:
+            r, i, k = heapq.heappop(heap)
+            j = after[i] if alive[i] else n
+            if j >= n or tokens[i] << 20 | tokens[j] != k:
+                continue
+            tokens[i], alive[j], after[i] = made[r], False, after[j]
+            if after[j] < n:
+                before[after[j]] = i
+            for x, y in ((before[i], i), (i, after[i])):
+                if x >= 0 and y < n and (q := self.rank_of.get(p := tokens[x] << 20 | tokens[y])) is not None:
+                    heapq.heappush(heap, (q, x, p))
+        return [t for t, ok in zip(tokens, alive, strict=True) if ok]
+
+    def _encode_long(self, word: bytes) -> list[int]:
+        out = np.array(self._propose_long(word), np.int64)
+        if len(out) and self.steady[out].all() and self.fits(out[:-1], out[1:]).all():
+            return out.tolist()
+        return self._merge_long(word)
+
+    def encode_words(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Tokens of all words in a row, and tokens per word; a word has one character per byte."""
+        length = np.array([len(w) for w in words], np.int64)
+        far = np.flatnonzero(length > LONG_WORD).tolist()
+        if far:
+            near = np.flatnonzero(length <= LONG_WORD)
+            tokens, m = self.encode_words([words[i] for i in near.tolist()]) if len(near) else (np.empty(0, np.int64), np.empty(0, np.int64))
+            own = [self._encode_long(words[i].encode("latin-1")) for i in far]
+            n = np.zeros(len(words), np.int64)
+            n[near], n[far] = m, [len(x) for x in own]
+            owner = np.concatenate([np.repeat(near, m), np.repeat(far, [len(x) for x in own])])
+            return np.concatenate([tokens, np.array([t for x in own for t in x], np.int64)])[np.argsort(owner, kind="stable")], n
+        symbols = np.frombuffer("".join(words).encode("latin-1"), np.uint8).astype(np.int64)
+        start = np.cumsum(length) - length
+        tokens, n = self.propose(symbols, start, length)
+        owner = np.repeat(np.arange(len(words)), n)
+        good = n > 0
+        bad = tokens < 0
+        good[owner[bad | ~self.steady[np.maximum(tokens, 0)]]] = False
+        inner = np.flatnonzero((owner[1:] == owner[:-1]) & good[owner[1:]])
+        good[owner[inner[~self.fits(tokens[inner], tokens[inner + 1])]]] = False
+        self.speculated += len(words)
+        wrong = np.flatnonzero(~good)
+        self.failed += len(wrong)
+        if not len(wrong):
+            return tokens, n
+        # Words that failed are merged from their bytes and put back in their places.
+        lw = length[wrong]
+        flat = np.repeat(start[wrong] - (np.cumsum(lw) - lw), lw) + np.arange(lw.sum())
+        base = self.base[symbols[flat]]
+        last = np.cumsum(lw) - 1
+        base[last] = self.base_end[symbols[flat[last]]]
+        merged, m = self.merge(base, lw)
+        right = good[owner]
+        all_word = np.concatenate([owner[right], np.repeat(wrong, m)])
+        all_token = np.concatenate([tokens[right], merged])
+        n[wrong] = m
+        return all_token[np.argsort(all_word, kind="stable")], n
+
+    def encode_chunks(self, chunks: list) -> tuple[np.ndarray, np.ndarray]:
+        """Tokens of all chunks in a row, and tokens per chunk."""
+        words, per_chunk = self._words(chunks)
+        tokens, n = self.encode_words(words) if words else (np.empty(0, np.int64), np.empty(0, np.int64))
+        word_end = np.concatenate([[0], np.cumsum(n)])
+        size = np.diff(word_end[np.concatenate([[0], np.cumsum(per_chunk)])])
+        special = [i for i, c in enumerate(chunks) if isinstance(c, tuple) and c[0] == "special"]
+        if special:
+            at = np.cumsum(size)[special] - size[special]
+            tokens = np.insert(tokens, at, [self.specials[chunks[i][1]] for i in special])
+            size[special] = 1
+        return tokens, size
 
     def encode(self, text: str | None) -> list[int]:
-        return [t for ids in self.encode_chunks(self.chunks(text or "")) for t in ids]
+        return self.encode_chunks(self.chunks(text or ""))[0].tolist()
 
     def decode(self, ids) -> str:
         """Token names joined by one blank, as a file without a decoder has it; special tokens are kept."""
-        return " ".join(self.names[int(i)] for i in ids)
+        return " ".join([self.names[int(i)] for i in ids])
 
 
 _LOADED: dict[str, WordBpe] = {}
-_TABLES: dict[tuple[str, str], "ChunkTable"] = {}
+_TABLES: dict[tuple[str, str], ChunkTable] = {}
 
 
 def loaded(path: str) -> WordBpe:
@@ -298,11 +413,24 @@ class ChunkTable:
     and a chunk that turns up again moves back, so frequent chunks are never made anew.
     """
 
-    def __init__(self, bpe: WordBpe, make):
-        self.bpe, self.make = bpe, make
+    def __init__(self, bpe: WordBpe, kind: str):
+        self.bpe, self.kind = bpe, kind
         self.young: dict = {}
         self.old: dict = {}
 
+    def _made(self, chunks: list) -> Iterator:
+        tokens, size = self.bpe.encode_chunks(chunks)
+        ends = np.cumsum(size)
+        if self.kind == "bytes":
+            raw = tokens.astype("<u4").tobytes()
+            return (raw[a:b] for a, b in zip((4 * (ends - size)).tolist(), (4 * ends).tolist(), strict=True))
+        listed, names = tokens.tolist(), self.bpe.names
+        spans = zip((ends - size).tolist(), ends.tolist(), strict=True)
+        if self.kind == "tuple":
+            return (tuple(listed[a:b]) for a, b in spans)
+        numbers, named = [str(i) for i in listed], [names[i] for i in listed]
+        return ((" ".join(numbers[a:b]), " ".join(named[a:b])) for a, b in spans)
+
     def learn(self, documents: list[list]):
         """The lookup function for all chunks of these documents."""
         need = set().union(*documents)
@@ -313,17 +441,14 @@ class ChunkTable:
         self.young.update({c: self.old[c] for c in again})
         new = list(missing - again)
         if new:
-            self.young.update(zip(new, map(self.make, self.bpe.encode_chunks(new)), strict=True))
+            self.young.update(zip(new, self._made(new), strict=True))
         return self.young.__getitem__
 
 
 def table_of(path: str, kind: str) -> ChunkTable:
     """One table per worker process, file and use: ids and names as text, bytes, or a tuple of ids."""
     if (path, kind) not in _TABLES:
-        bpe = loaded(path)
-        name = bpe.names.__getitem__
-        make = {"text": lambda ids: (" ".join(map(str, ids)), " ".join(map(name, ids))), "bytes": lambda ids: struct.pack(f"<{len(ids)}I", *ids), "tuple": tuple}
-        _TABLES[path, kind] = ChunkTable(bpe, make[kind])
+        _TABLES[path, kind] = ChunkTable(loaded(path), kind)
     return _TABLES[path, kind]
 
 

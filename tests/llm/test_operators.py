@@ -303,7 +303,7 @@ def test_bpe(odd, docs, none):
     for i in range(300):
         s = "".join(rnd.choice(alphabet) for _ in range(rnd.randint(0, 30))) + ("<|endoftext|>x" if i % 9 == 0 else "")
         assert t.encode(s, add_special_tokens=False).ids == own.encode(s), s
-    s = "abcdefghij" * 500 + "x" * 3000
+    s = "abcdefghij" * 500 + "x" * 3000 + " " + "ab" * 45 + " " + "zq" * 80
     assert t.encode(s, add_special_tokens=False).ids == own.encode(s)
     for df in (odd, docs):
         want = collections.Counter()
