@@ -6,6 +6,7 @@ import pandas as pd
 from pyspark.ml import Estimator, Model
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators import encode, matchers
 
@@ -41,13 +42,13 @@ def register_match_labels(spark: SparkSession, labels: DataFrame, name: str = "m
     spark.udtf.register(name, MatchLabels)
 
 
-@F.pandas_udf("array<int>")
+@F.pandas_udf(T.ArrayType(T.IntegerType()))
 def set_union_agg(toks: pd.Series) -> list:
     """Union of the token sets of a group."""
     return sorted({int(t) for s in toks for t in s})
 
 
-@F.pandas_udf("array<int>")
+@F.pandas_udf(T.ArrayType(T.IntegerType()))
 def set_intersect_agg(toks: pd.Series) -> list:
     """Tokens that all sets of a group share: a candidate label."""
     common = None

@@ -35,9 +35,8 @@ def titles(records: DataFrame, vocab: DataFrame, mode: str = "join", tokens: str
         table = vocab.agg(F.map_from_entries(F.collect_list(F.struct("token", "token_id"))).alias("_map"))
         ids = F.filter(F.transform(F.col("_w"), lambda w: F.try_element_at(F.col("_map"), w)), lambda i: i.isNotNull())
         return records.select("record_id", words.alias("_w")).join(F.broadcast(table)).select("record_id", F.array_sort(F.array_distinct(ids)).alias("toks"))
-    known = records.select("record_id", F.explode(words).alias("token")).join(vocab.select("token", "token_id"), "token")
-    sets = known.groupBy("record_id").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))
-    return records.select("record_id").join(sets, "record_id", "left").select("record_id", F.coalesce("toks", F.array().cast("array<int>")).alias("toks"))
+    each = records.select("record_id", F.explode_outer(words).alias("token")).join(vocab.select("token", "token_id"), "token", "left")
+    return each.groupBy("record_id").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))  # null ids aren't collected
 
 
 def keep_strings(df: DataFrame, id_col: str = "record_id", tokens: str | None = None) -> DataFrame:
@@ -80,6 +79,6 @@ def fuzzy_tokens(words: DataFrame, vocab: DataFrame, max_edits: int = 1, min_len
 
 def fuzzy_titles(records: DataFrame, vocab: DataFrame, max_edits: int = 1) -> DataFrame:
     """As ``titles`` with misspelt words counted as the tokens they are close to."""
-    words = records.select("record_id", F.explode(text.token_set("title")).alias("token"))
-    sets = words.join(fuzzy_tokens(words, vocab, max_edits), "token").groupBy("record_id").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))
-    return records.select("record_id").join(sets, "record_id", "left").select("record_id", F.coalesce("toks", F.array().cast("array<int>")).alias("toks"))
+    words = records.select("record_id", F.explode_outer(text.token_set("title")).alias("token"))
+    near = fuzzy_tokens(words.filter(F.col("token").isNotNull()), vocab, max_edits)
+    return words.join(near, "token", "left").groupBy("record_id").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))

@@ -38,6 +38,7 @@ def resolve(records: DataFrame, labels: DataFrame, reduced: DataFrame | None = N
     Distinct token sets are decided once and joined back. Records without a known token
     never enter a join on their (empty) set, so they can't crowd one task.
     """
+    records = records.persist()  # read once for the distinct sets and once to join them back; lost blocks are recomputed
     sets, record_sets = encode.distinct_sets(records)
     decided = decide_sets(sets.select("set_id", "toks"), labels, reduced, **options)
     return record_sets.join(decided, "set_id", "left").select("record_id", "entity_id", "tier", F.coalesce("status", F.lit("none")).alias("status"), F.coalesce("n_match", F.lit(0)).alias("n_match"), F.coalesce("n_maximal", F.lit(0)).alias("n_maximal"))
