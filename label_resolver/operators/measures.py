@@ -12,8 +12,9 @@ from pyspark.sql import functions as F
 from . import matchers
 
 
-def _pairs_in(df: DataFrame, *by: str, name: str) -> DataFrame:
-    n = df.groupBy(*by).agg(F.count("*").alias("n"))
+def _pairs_in(cells: DataFrame, *by: str, name: str) -> DataFrame:
+    """Pairs within the groups of ``by``, from counted cells."""
+    n = cells.groupBy(*by).agg(F.sum("n").alias("n"))
     return n.agg(F.coalesce(F.sum(F.expr("n * (n - 1) div 2")), F.lit(0)).cast("long").alias(name))
 
 
@@ -27,8 +28,8 @@ def _scored(counts: DataFrame) -> DataFrame:
 def pair_scores(assigned: DataFrame, truth: DataFrame) -> DataFrame:
     """Precision, recall and F over record pairs, from group counts; no pair is made."""
     both = assigned.select("record_id", "entity_id").join(truth.select("record_id", "true_id"), "record_id", "full_outer")
-    out = both.filter(F.col("entity_id").isNotNull())
-    known = both.filter(F.col("true_id").isNotNull())
+    cells = both.groupBy("entity_id", "true_id").agg(F.count("*").alias("n")).persist()  # all three sums come from these counts
+    out, known = cells.filter(F.col("entity_id").isNotNull()), cells.filter(F.col("true_id").isNotNull())
     counts = _pairs_in(out.filter(F.col("true_id").isNotNull()), "entity_id", "true_id", name="tp").join(_pairs_in(out, "entity_id", name="n_out")).join(_pairs_in(known, "true_id", name="n_true"))
     return _scored(counts)
 

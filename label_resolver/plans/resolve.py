@@ -22,6 +22,7 @@ def decide_sets(sets: DataFrame, labels: DataFrame, reduced: DataFrame | None =
     first = decide.unique_entity(match(sets, labels, **options), labels, keep)
     if reduced is None:
         return first
+    first = first.persist()  # asked for its answers and for what is left
     settled = first if fallback_on == "no_match" else first.filter("status = 'unique'")
     left = sets.join(settled.select("set_id"), "set_id", "left_anti")
     second = decide.unique_entity(match(left, reduced, **options), reduced, keep)

@@ -23,9 +23,9 @@ class Workload:
 
     def encoded(self, order: str = "rare_first") -> tuple[DataFrame, DataFrame, DataFrame | None, DataFrame]:
         """``vocab, labels, reduced labels, record sets`` of the workload."""
-        tokens = vocab.build(self.labels, order)
-        first = encode.labels(self.labels, tokens)
-        second = None if self.non_critical is None else encode.labels(simplify.reduce_listed(self.labels, self.non_critical), tokens, tier=2)
+        tokens = vocab.build(self.labels, order).persist()
+        first = encode.labels(self.labels, tokens).persist()
+        second = None if self.non_critical is None else encode.labels(simplify.reduce_listed(self.labels, self.non_critical), tokens, tier=2).persist()
         return tokens, first, second, encode.titles(self.records, tokens)
 
 

@@ -159,7 +159,7 @@ def _maximal(w: str, by_lattice: bool = False) -> Query:
 def _w3_assigned(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, workloads.Workload]:
     load = workloads.w3(spark, sf_dir)
     _, first, second, described = load.encoded()
-    return resolve.resolve(described, first, second), load
+    return resolve.resolve(described, first, second).persist(), load
 
 
 def _w3_pairs(block_rows: int | None = None) -> Query:

@@ -56,7 +56,8 @@ def co_events(df: DataFrame, gap: str = "10 minutes", entity: str = "entity_id",
     only, so an entity's whole history never meets itself.
     """
     seconds = F.unix_timestamp("ts")
-    width = F.expr(f"cast(extract(EPOCH FROM (timestamp'1970-01-01 00:00:00' + interval {gap})) - extract(EPOCH FROM timestamp'1970-01-01 00:00:00') as long)")
+    origin = "timestamp'1970-01-01 00:00:00'"
+    width = F.expr(f"unix_timestamp({origin} + interval {gap}) - unix_timestamp({origin})")
     cell = F.floor(seconds / width)
     left = df.select(entity, F.col(id_col).alias("left_id"), F.col("ts").alias("_a"), F.explode(F.array(cell, cell + 1)).alias("_cell"))
     right = df.select(entity, F.col(id_col).alias("right_id"), F.col("ts").alias("_b"), cell.alias("_cell"))
