@@ -21,8 +21,8 @@ from pyspark.sql import DataFrame
 
 from .support import batch_of, slices
 
-#: Distinct chunks kept per worker and generation; bounds memory only.
-CACHED_CHUNKS = 250_000
+#: Distinct chunks kept per task and generation; bounds memory only.
+CACHED_CHUNKS = 120_000
 
 #: Longer words are rare and go one by one, in time that grows with their length alone.
 LONG_WORD = 100
@@ -431,6 +431,10 @@ class ChunkTable:
         numbers, named = [str(i) for i in listed], [names[i] for i in listed]
         return ((" ".join(numbers[a:b]), " ".join(named[a:b])) for a, b in spans)
 
+    def forget(self) -> None:
+        """Called when a task ends, so that an idle worker holds no memory for it."""
+        self.young, self.old = {}, {}
+
     def learn(self, documents: list[list]):
         """The lookup function for all chunks of these documents."""
         need = set().union(*documents)
@@ -461,7 +465,7 @@ def report(docs: DataFrame, path: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe, table = loaded(path), table_of(path, "text")
         for batch in batches:
-            for part in slices(batch, "text"):
+            for part in slices(batch, "text", 2_000_000):
                 documents = [bpe.chunks(t or "") for t in part.column("text").to_pylist()]
                 made = table.learn(documents)
                 n, ids_sha, dec_sha = [], [], []
@@ -472,6 +476,7 @@ def report(docs: DataFrame, path: str) -> DataFrame:
                     ids_sha.append(hashlib.sha256(ids.encode()).hexdigest())
                     dec_sha.append(hashlib.sha256(" ".join([x[1] for x in both]).encode()).hexdigest())
                 yield batch_of({"doc_id": part.column("doc_id"), "n_tokens": n, "ids_sha256": ids_sha, "decoded_sha256": dec_sha}, _REPORT)
+        table.forget()
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
@@ -483,11 +488,12 @@ def encode(docs: DataFrame, path: str, id_col: str = "doc_id", text: str = "text
         bpe = loaded(path)
         table = table_of(path, "tuple")
         for batch in batches:
-            for part in slices(batch, "text"):
+            for part in slices(batch, "text", 2_000_000):
                 documents = [bpe.chunks(t or "") for t in part.column("text").to_pylist()]
                 made = table.learn(documents)
                 ids = [[t for c in chunks for t in made(c)] for chunks in documents]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(ids, pa.list_(pa.int32()))], names=["doc_id", "ids"])
+        table.forget()
 
     return docs.selectExpr(f"`{id_col}` AS doc_id", f"`{text}` AS text").mapInArrow(run, "doc_id long, ids array<int>")
 

@@ -125,7 +125,7 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, with_ids: bool =
             yield batch_of(cols, schema)
 
         for batch in batches:
-            for part in slices(batch, "text"):
+            for part in slices(batch, "text", 2_000_000):
                 documents = [bpe.chunks(t or "") for t in part.column("text").to_pylist()]
                 made = table.learn(documents)
                 for doc_id, chunks in zip(part.column("doc_id").to_pylist(), documents, strict=True):
@@ -134,6 +134,7 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, with_ids: bool =
                     state["tokens"] += len(held[-1]) // 4
                     if state["tokens"] >= BLOCK_TOKENS:
                         yield from flush()
+        table.forget()
         if held:
             yield from flush()
 
