@@ -69,6 +69,10 @@ def tokens(c: Column | str, pattern: str = TOKEN) -> Column:
     return F.regexp_extract_all(F.lower(col(c)), F.lit(pattern), F.lit(0))
 
 
+def _runs(words: Column, n: int) -> Column:
+    return F.transform(F.sequence(F.lit(1), F.size(words) - (n - 1)), lambda i: F.array_join(F.slice(words, i, F.lit(n)), "_"))
+
+
 def token_set(c: Column | str, ngrams: Iterable[int] = (1,), pattern: str = TOKEN) -> Column:
     """Sorted distinct tokens; with ``ngrams`` also runs of n words joined by ``_``, which carry word order."""
     words = tokens(c, pattern)
@@ -77,7 +81,7 @@ def token_set(c: Column | str, ngrams: Iterable[int] = (1,), pattern: str = TOKE
         if n == 1:
             parts.append(words)
         else:
-            runs = F.transform(F.sequence(F.lit(1), F.size(words) - (n - 1)), lambda i, n=n: F.array_join(F.slice(words, i, n), "_"))
+            runs = _runs(words, n)
             parts.append(F.when(F.size(words) >= n, runs).otherwise(F.array().cast("array<string>")))
     return F.array_sort(F.array_distinct(parts[0] if len(parts) == 1 else F.concat(*parts)))
 
