@@ -18,7 +18,13 @@ def event_stream(spark: SparkSession, path: str, schema, files_per_trigger: int
 
 
 def resolve_stream(stream: DataFrame, label_keys: DataFrame, key: str = "title_key") -> DataFrame:
-    """Stream against static labels: an equi-join on the canonical key, null entity where none fits. Stateless."""
+    """Stream against static labels: an equi-join on the canonical key, null entity where none fits. Stateless.
+
+    Beside a stream the labels are checkpointed first: their numbering isn't allowed inside
+    a streaming plan, and every micro-batch would repeat it.
+    """
+    if stream.isStreaming:
+        label_keys = label_keys.checkpoint()
     return stream.join(label_keys.select(F.col("label_key").alias(key), "entity_id"), key, "left")
 
 
