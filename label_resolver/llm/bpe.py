@@ -19,7 +19,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .support import batch_of, slices
+from .support import batch_of, give_back, slices
 
 #: Distinct chunks kept per task and generation; bounds memory only.
 CACHED_CHUNKS = 120_000
@@ -477,6 +477,7 @@ def report(docs: DataFrame, path: str) -> DataFrame:
                     dec_sha.append(hashlib.sha256(" ".join([x[1] for x in both]).encode()).hexdigest())
                 yield batch_of({"doc_id": part.column("doc_id"), "n_tokens": n, "ids_sha256": ids_sha, "decoded_sha256": dec_sha}, _REPORT)
         table.forget()
+        give_back()
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
@@ -494,6 +495,7 @@ def encode(docs: DataFrame, path: str, id_col: str = "doc_id", text: str = "text
                 ids = [[t for c in chunks for t in made(c)] for chunks in documents]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(ids, pa.list_(pa.int32()))], names=["doc_id", "ids"])
         table.forget()
+        give_back()
 
     return docs.selectExpr(f"`{id_col}` AS doc_id", f"`{text}` AS text").mapInArrow(run, "doc_id long, ids array<int>")
 

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import ROW, batch_of, discard, materialise, slices, small, with_row
+from .support import ROW, batch_of, discard, give_back, materialise, slices, small, with_row
 
 SHINGLE, SIMILARITY = 5, 0.8
 #: 24 bands of 6 registers: a pair at 0.8 shares a band with probability 0.9993.
@@ -141,6 +141,7 @@ def _signatures(rows: DataFrame) -> DataFrame:
                     for i, k in zip(full, keys, strict=True):
                         bands[i] = k
                 yield batch_of({ROW: part.column(ROW), "_id": part.column("_id"), "key": [xxhash.xxh3_128_digest(w.tobytes()) for w in words], "n": [len(s) for s, _ in sets], "bands": bands}, schema)
+        give_back()
 
     return rows.mapInArrow(run, f"{ROW} long, _id long, key binary, n long, bands array<long>")
 
@@ -281,6 +282,7 @@ def _shingle_rows(rows: DataFrame, members: DataFrame, n_members: int) -> DataFr
             for part in slices(batch, "text", 2_000_000):
                 sets = [np.unique(shingles_of(word_hashes((t or "").encode("utf-8", "surrogatepass")))).view(np.int64) for t in part.column("text").to_pylist()]
                 yield batch_of({**{c: part.column(c) for c in ("root", "rep", "copies", "total")}, "h": sets}, schema)
+        give_back()
 
     near = rows.select(F.col(ROW).alias("rep"), "text").join(small(members, n_members), "rep")
     return near.select("root", "rep", "copies", "total", "text").mapInArrow(run, "root long, rep long, copies long, total long, h array<long>")

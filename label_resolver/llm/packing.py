@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .bpe import loaded, table_of
-from .support import batch_of, slices
+from .support import batch_of, give_back, slices
 
 CAPACITY = 4096
 #: Id that ends each document.
@@ -135,6 +135,7 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, with_ids: bool =
                     if state["tokens"] >= BLOCK_TOKENS:
                         yield from flush()
         table.forget()
+        give_back()
         if held:
             yield from flush()
 

@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import BROADCAST_ROWS, batch_of, materialise, slices
+from .support import BROADCAST_ROWS, batch_of, give_back, materialise, slices
 
 KINDS = ("email", "ip", "card", "phone")
 #: Words on either side of an entity that count as its context.
@@ -90,8 +90,8 @@ def _co_occurrences(docs: DataFrame) -> DataFrame:
     schema = pa.schema([("entity", pa.int64()), ("term", pa.string()), ("context", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            rows = {r for t in batch.column("text").to_pylist() if t for r in _contexts(t, base_spans(t))}
+        for part in (p for batch in batches for p in slices(batch, "text")):
+            rows = {r for t in part.column("text").to_pylist() if t for r in _contexts(t, base_spans(t))}
             if rows:
                 e, t, c = zip(*rows, strict=True)
                 yield batch_of({"entity": e, "term": t, "context": c}, schema)
@@ -110,8 +110,8 @@ def _term_counts(docs: DataFrame, terms: DataFrame, n_terms: int) -> DataFrame:
         from collections import Counter
 
         found: Counter = Counter()
-        for batch in batches:
-            for t in batch.column("text").to_pylist():
+        for part in (p for batch in batches for p in slices(batch, "text")):
+            for t in part.column("text").to_pylist():
                 found.update(w for w in _TERM.findall((t or "").lower()) if w in wanted.value)
         yield pa.RecordBatch.from_arrays([pa.array(found.keys(), pa.string()), pa.array(found.values(), pa.int64())], names=["term", "n"])
 
@@ -191,13 +191,15 @@ def redact(text: str | None, terms: dict[str, float]) -> str | None:
 
 def sanitise(docs: DataFrame) -> DataFrame:
     """``docs`` with redacted texts and, where the column exists, ``n_chars`` brought up to date; same columns, all rows."""
-    from pyspark.sql.functions import pandas_udf
-
     terms = TermSet(docs).value
 
-    @pandas_udf("string")
-    def clean(text):
-        return text.map(lambda t: redact(t, terms.value))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = batch.schema.get_field_index("text")
+            for part in slices(batch, "text"):
+                clean = pa.array([redact(t, terms.value) for t in part.column(at).to_pylist()], part.schema.field(at).type)
+                yield pa.RecordBatch.from_arrays([clean if i == at else c for i, c in enumerate(part.columns)], schema=part.schema)
+        give_back()
 
-    out = docs.withColumn("text", clean(F.col("text")))
+    out = docs.mapInArrow(run, docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .support import batch_of, discard, materialise, slices, small
+from .support import batch_of, discard, give_back, materialise, slices, small
 
 SYMBOLS = "#*$%&|<>"
 #: Share of good documents that all rules of a stratum together may reject, and the error probability of that claim.
@@ -86,6 +86,7 @@ def signals(docs: DataFrame, id_col: str = "doc_id", text: str = "text", stratum
                 rows = [measure(t) for t in part.column("text").to_pylist()]
                 cols = dict(zip([f[0] for f in _FIELDS], zip(*rows, strict=True), strict=True))
                 yield batch_of({"doc_id": part.column("doc_id"), "stratum": part.column("stratum"), **cols}, schema)
+        give_back()
 
     ddl = "doc_id long, stratum string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, " + ", ".join(f"{s} double" for s in GRIDS)
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text).alias("text"), F.coalesce(F.col(stratum), F.lit("")).alias("stratum")).mapInArrow(run, ddl)
@@ -180,22 +181,25 @@ def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     The text is measured where it is read, so it isn't shuffled: signals are computed a
     second time beside the row instead of being joined to it.
     """
-    from pyspark.sql.functions import pandas_udf
-
     measured = materialise(signals(docs), "quality-signals")
     cut = materialise(fit(measured, labels), "quality-fit")
     discard(measured)
     wide = cut.groupBy("stratum").pivot("signal", list(GRIDS)).agg(F.first("cutoff")).select(F.col("stratum").alias("_lr_stratum"), *[F.col(s).alias(f"_lr_cut_{s}") for s in GRIDS])
     wide = materialise(wide, "quality-cutoffs")
+    joined = docs.withColumn("_lr_stratum", F.coalesce(F.col("lang"), F.lit(""))).join(small(wide, wide.count(), 10_000), "_lr_stratum", "left")
+    names = docs.columns
+    at = {f[0]: i for i, f in enumerate(_FIELDS)}
 
-    @pandas_udf("n_words long, n_repeat_words long, " + ", ".join(f"{s} double" for s in GRIDS))
-    def measured_here(text: pd.Series) -> pd.DataFrame:
-        rows = [measure(t) for t in text]
-        table = pd.DataFrame(rows, columns=[f[0] for f in _FIELDS])
-        return table[["n_words", "n_repeat_words", *GRIDS]]
-
-    joined = docs.withColumn("_lr_stratum", F.coalesce(F.col("lang"), F.lit(""))).join(small(wide, wide.count(), 10_000), "_lr_stratum", "left").withColumn("_lr_m", measured_here(F.col("text")))
-    ok = (F.col("_lr_m.n_words") >= 50) & ~(100 * F.col("_lr_m.n_repeat_words") > 50 * F.col("_lr_m.n_words"))
-    for s in GRIDS:
-        ok = ok & ~(F.col(f"_lr_m.{s}") > F.coalesce(F.col(f"_lr_cut_{s}"), F.lit(float("inf"))))
-    return joined.filter(ok).select(*[F.col(f"`{c}`") for c in docs.columns])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, "text"):
+                cuts = list(zip(*[part.column(f"_lr_cut_{s}").to_pylist() for s in GRIDS], strict=True))
+                keep = []
+                for t, limits in zip(part.column("text").to_pylist(), cuts, strict=True):
+                    m = measure(t)
+                    base = m[0] < 50 or 100 * m[4] > 50 * m[0]
+                    keep.append(not base and not any(c is not None and m[at[s]] > c for s, c in zip(GRIDS, limits, strict=True)))
+                yield part.select(names).filter(pa.array(keep, pa.bool_()))
+        give_back()
+
+    return joined.select(*[F.col(f"`{c}`") for c in [*names, *(f"_lr_cut_{s}" for s in GRIDS)]]).mapInArrow(run, docs.schema)

@@ -77,6 +77,19 @@ def slices(batch: pa.RecordBatch, column: str, budget: int = 4_000_000) -> Itera
         yield batch.slice(start)
 
 
+def give_back() -> None:
+    """Return freed memory to the system, so that an idle worker process stays small."""
+    import ctypes
+    import gc
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def batch_of(columns: dict, schema: pa.Schema) -> pa.RecordBatch:
     """A record batch from Python lists or numpy arrays."""
     return pa.RecordBatch.from_arrays([pa.array(columns[f.name], f.type) for f in schema], schema=schema)
