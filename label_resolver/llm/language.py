@@ -96,7 +96,7 @@ def fit(docs: DataFrame, allowed: Column | None = None, sample: int = SAMPLE, to
     About ``sample`` texts per language, and at most ``total`` in all, come to the driver.
     A language with more rows is thinned by a rate that follows from its count.
     """
-    usable = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull())
+    usable = docs.select("doc_id", "lang", "text").filter(F.col("lang").isNotNull() & F.col("text").isNotNull())
     usable = usable if allowed is None else usable.filter(allowed)
     sizes = usable.groupBy("lang").agg(F.count("*").alias("_n"))
     sizes = sizes.orderBy(F.desc("_n"), "lang").limit(max(1, total // max(1, sample)))  # each kept language adds about `sample` texts to the bound

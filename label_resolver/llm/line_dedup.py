@@ -65,10 +65,10 @@ def remove(docs: DataFrame, sites: int = SITES) -> DataFrame:
     bad = materialise(boilerplate(_lines(rows), sites), "line-boilerplate")
     if bad.count() <= BESIDE_ROWS:
         keys = docs.sparkSession.sparkContext.broadcast(frozenset(bytes(r[0]) for r in bad.toLocalIterator()))
-        marked = rows.withColumn("_gone", F.lit(None).cast("array<int>"))
+        marked = rows.withColumn("_lr_gone", F.lit(None).cast("array<int>"))
     else:
         keys = docs.sparkSession.sparkContext.broadcast(frozenset())
-        hit = _lines(rows).join(bad, "key", "left_semi").groupBy(ROW).agg(F.collect_set("pos").alias("_gone"))
+        hit = _lines(rows).join(bad, "key", "left_semi").groupBy(ROW).agg(F.collect_set("pos").alias("_lr_gone"))
         marked = rows.join(hit, ROW, "left")
 
     @F.pandas_udf("text string, n_lines long, n_removed long")
@@ -84,9 +84,9 @@ def remove(docs: DataFrame, sites: int = SITES) -> DataFrame:
             out.append(("\n".join(kept), sum(full), len(lines) - len(kept)))
         return pd.DataFrame(out, columns=["text", "n_lines", "n_removed"])
 
-    marked = marked.withColumn("_cut", cut("text", "_gone"))
-    kept = [F.col("_cut.text").alias(c) if c == "text" else F.col(f"`{c}`") for c in docs.columns]
-    return marked.select(*kept, F.col("_cut.n_lines").alias("_n_lines"), F.col("_cut.n_removed").alias("_n_removed"))
+    marked = marked.withColumn("_lr_cut", cut("text", "_lr_gone"))
+    kept = [F.col("_lr_cut.text").alias(c) if c == "text" else F.col(f"`{c}`") for c in docs.columns]
+    return marked.select(*kept, F.col("_lr_cut.n_lines").alias("_n_lines"), F.col("_lr_cut.n_removed").alias("_n_removed"))
 
 
 def report(docs: DataFrame) -> DataFrame:
