@@ -55,6 +55,42 @@ def similarity_pairs(records: DataFrame, threshold: float = 0.8, tokens: str | N
     return scored.select("left_id", "right_id", "score").distinct()
 
 
+def edit_pairs(records: DataFrame, threshold: float = 0.8, tokens: str | None = None) -> DataFrame:
+    """All pairs of records whose joined tokens have edit similarity at or above the threshold, without blocks.
+
+    Distinct texts are compared once. A pair whose longer text has ``n`` characters may differ
+    by ``k`` edits, a bound that follows from ``n``. The shorter text is cut into ``k + 1``
+    pieces: one of them stays whole in the longer text, moved by at most ``k`` places. Pieces
+    and the longer text's parts at such places are the join keys, then the score decides.
+    """
+    named = _described(records, tokens).select("record_id", F.array_join("toks", " ").alias("_s"))
+    texts = named.select("_s", F.length("_s").alias("_n")).distinct()
+    share = 1 - threshold + 5e-7 + 1e-12  # scores are rounded to six places before they are compared
+
+    def edits(n: Column) -> Column:
+        return F.floor(n * F.lit(share)).cast("int")
+
+    def cut(i: Column) -> Column:
+        return F.floor(i * F.col("_n") / (F.col("_k") + 1)).cast("int")
+
+    piece = F.explode(F.sequence(F.lit(0), F.col("_k")))
+    longest = F.floor(F.col("_n") / F.lit(max(1 - share, 1e-6))).cast("int") + 1
+    short = texts.select("_s", "_n", F.explode(F.sequence(edits(F.col("_n")), edits(longest))).alias("_k")).select("*", piece.alias("_i"))
+    start = cut(F.col("_i"))
+    short = short.select("_n", "_k", "_i", F.substring("_s", start + 1, cut(F.col("_i") + 1) - start).alias("_p"), F.col("_s").alias("_a"))
+    long = texts.select(F.col("_s").alias("_b"), F.col("_n").alias("_l"), edits(F.col("_n")).alias("_k"))
+    long = long.select("*", F.explode(F.sequence(F.greatest(F.lit(0), F.col("_l") - F.col("_k")), F.col("_l"))).alias("_n")).select("*", piece.alias("_i"))
+    long = long.select("*", start.alias("_from"), (cut(F.col("_i") + 1) - start).alias("_w"))
+    places = F.sequence(F.greatest(F.lit(0), F.col("_from") - F.col("_k")), F.least(F.col("_from") + F.col("_k"), F.col("_l") - F.col("_w")))
+    long = long.select("_b", "_n", "_k", "_i", "_w", F.explode(places).alias("_at")).select("_n", "_k", "_i", F.substring("_b", F.col("_at") + 1, F.col("_w")).alias("_p"), "_b").distinct()
+    near = short.join(long, ["_n", "_k", "_i", "_p"]).select(F.least("_a", "_b").alias("_a"), F.greatest("_a", "_b").alias("_b")).distinct()
+    score = F.round(1 - F.levenshtein("_a", "_b") / F.greatest(F.length("_a"), F.length("_b"), F.lit(1)), 6)
+    scored = near.select("_a", "_b", score.alias("score")).filter(F.col("score") >= threshold)
+    found = scored.join(named.select(F.col("_s").alias("_a"), F.col("record_id").alias("_x")), "_a").join(named.select(F.col("_s").alias("_b"), F.col("record_id").alias("_y")), "_b")
+    # Records of one text meet in both orders, those of two texts in one.
+    return found.filter((F.col("_a") != F.col("_b")) | (F.col("_x") < F.col("_y"))).select(F.least("_x", "_y").alias("left_id"), F.greatest("_x", "_y").alias("right_id"), "score").filter("left_id < right_id")
+
+
 def similarity_clusters(records: DataFrame, threshold: float = 0.8, tokens: str | None = None) -> DataFrame:
     """Unsupervised resolution: similar pairs, then transitive closure; ``record_id, component``."""
     return components(similarity_pairs(records, threshold, tokens).select("left_id", "right_id"))

@@ -310,6 +310,7 @@ def queries() -> dict[str, Query]:
         "w3_components": lambda s, d: clusters.components(clusters.pairs(_w3_assigned(s, d)[0])), "w3_ngram_assign": _ngram, "w3_fuzzy_scores": _fuzzy,
         "w3_jaccard_pairs": _w("w3", lambda w: baselines.similarity_pairs(w.records, 0.9)), "w3_overlap_pairs": _w("w3", lambda w: baselines.pairwise(w.records, "overlap", 1.0, F.split_part("title", F.lit(" "), F.lit(1)))),
         "w3_levenshtein_pairs": _w("w3", lambda w: baselines.pairwise(w.records, "levenshtein", 0.9, F.split_part("title", F.lit(" "), F.lit(1)))), "w3_minhash_pairs": _w("w3", lambda w: baselines.minhash_pairs(w.records, threshold=0.9)),
+        "w3_levenshtein_pairs_all": _w("w3", lambda w: baselines.edit_pairs(w.records, 0.9)),
         "w3_similarity_clusters": _w("w3", lambda w: baselines.similarity_clusters(w.records, 0.9)), "w3_exact_title": _w("w3", lambda w: baselines.exact_title(w.records)), "w3_rules_assign": _w("w3", lambda w: baselines.rules(w.records, _RULES)),
         "w4_alias_labels": _w("w4", lambda w: w.labels.select("label_id", "entity_id", "alias_no", "label_key")), "w4_assign": _assign("w4"), "w4_pair_scores": _scores("w4"), "w4_line_round_trip": _line_round_trip,
         "w5_passages": _passage_hits("w5"), "w6_negative": lambda s, d: _passage_hits("w6")(s, d).agg(F.count("*").alias("n")), "w7_assign": _assign("w7"), "w7_heads": _w("w7", lambda w: w.labels.select("label_id", "label_key")),
@@ -363,6 +364,7 @@ def oracle_sql() -> dict[str, str]:
         "w3_jaccard_pairs": f"WITH {_W3T} SELECT a.record_id AS left_id, b.record_id AS right_id, {_J} AS score FROM u a JOIN u b ON a.record_id < b.record_id AND {_J} >= 0.9", "w3_minhash_pairs": f"WITH {_W3T} SELECT a.record_id AS left_id, b.record_id AS right_id, {_J} AS score FROM u a JOIN u b ON a.record_id < b.record_id AND {_J} >= 0.9",
         "w3_overlap_pairs": f"WITH {_W3T} SELECT a.record_id AS left_id, b.record_id AS right_id, 1.0::DOUBLE AS score FROM u a JOIN u b ON a.record_id < b.record_id AND {_BRAND.replace('title', 'a.title')} = {_BRAND.replace('title', 'b.title')} AND len(list_intersect(a.tt, b.tt)) = least(len(a.tt), len(b.tt))",
         "w3_levenshtein_pairs": f"WITH {_W3T}, v AS (SELECT *, {key('tt')} AS s FROM u), p AS (SELECT a.record_id AS left_id, b.record_id AS right_id, round(1 - levenshtein(a.s, b.s) / greatest(length(a.s), length(b.s), 1), 6) AS score FROM v a JOIN v b ON a.record_id < b.record_id AND {_BRAND.replace('title', 'a.title')} = {_BRAND.replace('title', 'b.title')}) SELECT * FROM p WHERE score >= 0.9",
+        "w3_levenshtein_pairs_all": f"WITH {_W3T}, v AS (SELECT *, {key('tt')} AS s FROM u), p AS (SELECT a.record_id AS left_id, b.record_id AS right_id, round(1 - levenshtein(a.s, b.s) / greatest(length(a.s), length(b.s), 1), 6) AS score FROM v a JOIN v b ON a.record_id < b.record_id) SELECT * FROM p WHERE score >= 0.9",
         "w3_exact_title": f"WITH {_W3T} SELECT record_id, {key('tt')} AS entity_key FROM u",
         "w3_rules_assign": f"WITH {_W3T} SELECT record_id, CASE WHEN regexp_matches(title, '(?i)\\bwidget\\b.*\\bPROMO\\b') THEN 'promo-widget' WHEN regexp_matches(title, '(?i)\\bwidget\\b') THEN 'widget' WHEN regexp_matches(title, '(?i)brand#1\\b') THEN 'first-brand' END AS entity_key FROM u",
         "w4_alias_labels": f"WITH {_SQL_W['w4'][0]} SELECT label_id, entity_id, CAST(row_number() OVER (PARTITION BY entity_id ORDER BY label_key) AS INTEGER) AS alias_no, label_key FROM lab", "w4_assign": _ctes("w4") + _ASG, "w4_pair_scores": _ctes("w4") + _SCORE,
