@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from .support import ROW, batch_of, discard, give_back, materialise, slices, small, with_row
 
 SHINGLE, SIMILARITY = 5, 0.8
-#: 24 bands of 6 registers: a pair at 0.8 shares a band with probability 0.9993.
+#: 24 bands of 6 registers with equal weights: a pair at 0.8 shares a band with probability 0.9993.
 BANDS, PER_BAND = 24, 6
 #: Candidate components with more shingles than this are verified in blocks instead of one task.
 TASK_SHINGLES = 2_000_000
@@ -124,6 +124,21 @@ def bands_of(registers: np.ndarray) -> np.ndarray:
     return keys.view(np.int64)
 
 
+def band_keys(sets: list[tuple[np.ndarray, np.ndarray]]) -> list[np.ndarray]:
+    """Distinct band keys of non-empty counted sets: with equal weights, and with weights that grow with the counts.
+
+    The links to be found are those of plain sets, which equal weights reach however often
+    a shingle is repeated. Without repeats both sketches are the same.
+    """
+    keys = list(bands_of(sketch([(s, np.ones(len(s))) for s, _ in sets], BANDS * PER_BAND)))
+    repeats = [i for i, (_, n) in enumerate(sets) if n.max() > 1]
+    if repeats:
+        weighted = bands_of(sketch([(sets[i][0], 1 + np.log(sets[i][1])) for i in repeats], BANDS * PER_BAND))
+        for i, k in zip(repeats, weighted, strict=True):
+            keys[i] = np.union1d(keys[i], k)
+    return keys
+
+
 def _signatures(rows: DataFrame) -> DataFrame:
     """``_lr_row, _id, key, n, bands``: the word sequence's digest, distinct shingles, band keys."""
     schema = pa.schema([(ROW, pa.int64()), ("_id", pa.int64()), ("key", pa.binary()), ("n", pa.int64()), ("bands", pa.list_(pa.int64()))])
@@ -136,9 +151,7 @@ def _signatures(rows: DataFrame) -> DataFrame:
                 full = [i for i, (s, _) in enumerate(sets) if len(s)]
                 bands: list = [[]] * len(sets)
                 if full:
-                    # Repeats raise a shingle's weight slowly, so the sketch stays close to the sets that are verified.
-                    keys = bands_of(sketch([(sets[i][0], 1 + np.log(sets[i][1])) for i in full], BANDS * PER_BAND))
-                    for i, k in zip(full, keys, strict=True):
+                    for i, k in zip(full, band_keys([sets[i] for i in full]), strict=True):
                         bands[i] = k
                 yield batch_of({ROW: part.column(ROW), "_id": part.column("_id"), "key": [xxhash.xxh3_128_digest(w.tobytes()) for w in words], "n": [len(s) for s, _ in sets], "bands": bands}, schema)
         give_back()
