@@ -17,11 +17,11 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .support import batch_of, slices
+from .support import batch_of, materialise, slices, small
 
 DIMS = 4096
 CENTROIDS = 4
-#: Expected number of sampled labelled texts per language, and the bound over all languages.
+#: Expected number of sampled labelled texts per language, and the bound over all languages, which lowers it where they are many.
 SAMPLE, SAMPLE_TOTAL = 800, 20_000
 #: Texts whose cosine is below this quantile of their language's sample are rejected.
 REJECT_QUANTILE = 0.005
@@ -84,7 +84,8 @@ def train_on(texts: list[str], langs: list[str], centroids: int = CENTROIDS) ->
     idf = np.log((1 + len(texts)) / (1 + (counts > 0).sum(axis=0))).astype(np.float32) + 1
     v = vectors(counts, idf)
     names = sorted(set(langs))
-    tag = np.array([names.index(x) for x in langs])
+    place = {x: i for i, x in enumerate(names)}
+    tag = np.array([place[x] for x in langs])
     found = [spherical_kmeans(v[tag == i], centroids) for i in range(len(names))]
     floor = np.array([np.quantile((v[tag == i] @ c.T).max(axis=1), REJECT_QUANTILE) for i, c in enumerate(found)])
     return Model(names, idf, np.concatenate(found), np.repeat(np.arange(len(names)), [len(c) for c in found]), floor)
@@ -93,16 +94,22 @@ def train_on(texts: list[str], langs: list[str], centroids: int = CENTROIDS) ->
 def fit(docs: DataFrame, allowed: Column | None = None, sample: int = SAMPLE, total: int = SAMPLE_TOTAL) -> Model | None:
     """Train on a sample of rows with a language, chosen by a hash of the id; None without any.
 
-    About ``sample`` texts per language, and at most ``total`` in all, come to the driver.
-    A language with more rows is thinned by a rate that follows from its count.
+    Every language is learnt. About ``sample`` texts of each come to the driver, fewer where
+    there are so many languages that ``total`` would be passed, and one at least. A language
+    with more rows is thinned by a rate that follows from its count.
     """
-    usable = docs.select("doc_id", "lang", "text").filter(F.col("lang").isNotNull() & F.col("text").isNotNull())
+    usable = docs.select("doc_id", "lang", "text").filter(F.col("lang").isNotNull() & F.col("text").rlike(r"[\p{L}\p{Nl}\p{No}]"))
     usable = usable if allowed is None else usable.filter(allowed)
-    sizes = usable.groupBy("lang").agg(F.count("*").alias("_n"))
-    sizes = sizes.orderBy(F.desc("_n"), "lang").limit(max(1, total // max(1, sample)))  # each kept language adds about `sample` texts to the bound
-    place = (F.xxhash64("doc_id") / F.lit(float(1 << 64))) + 0.5
-    taken = usable.join(F.broadcast(sizes), "lang").withColumn("_place", place * F.col("_n")).filter(F.col("_place") < sample)
-    rows = [r for r in taken.select("text", "lang", "_place", "doc_id").orderBy("_place", "doc_id").limit(total).select("text", "lang").toLocalIterator() if _LETTER.search(r[0])]
+    usable = usable.withColumn("_u", (F.xxhash64("doc_id") / F.lit(float(1 << 64))) + 0.5)
+    sizes = materialise(usable.groupBy("lang").agg(F.count("*").alias("_n"), F.min("_u").alias("_least")), "language-sizes")
+    n = sizes.count()
+    sample = max(1, min(sample, total // max(1, n)))
+    placed = usable.join(small(sizes, n), "lang").withColumn("_place", F.col("_u") * F.col("_n"))
+    taken = placed.filter(F.col("_place") < sample).select("text", "lang", "_place", "doc_id").orderBy("_place", "doc_id").limit(total).select("text", "lang")
+    rows = [r for r in taken.toLocalIterator() if _LETTER.search(r[0])]
+    if len(seen := {r[1] for r in rows}) < n:  # chance left a language without a text: its first one stands in
+        first = placed.filter("_u = _least").groupBy("lang").agg(F.min("text").alias("text")).select("text", "lang")
+        rows += sorted((r for r in first.toLocalIterator() if r[1] not in seen and _LETTER.search(r[0])), key=lambda r: r[1])
     return train_on([r[0] for r in rows], [r[1] for r in rows]) if rows else None
 
 
