@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import BROADCAST_ROWS, batch_of, give_back, materialise, slices
+from .support import BROADCAST_ROWS, ROW, batch_of, give_back, materialise, slices, small, with_row
 
 KINDS = ("email", "ip", "card", "phone")
 #: Words on either side of an entity that count as its context.
@@ -74,37 +74,68 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
     return out
 
 
-def _contexts(text: str, spans: list) -> list[tuple[int, str, int]]:
-    """(entity, term, context) for the words around each entity; entity and context as hashes."""
-    out = []
+def _terms(text: str) -> set[str]:
+    """The terms of a piece of text, in lower case: the only place that says what a term is."""
+    return {t.lower() for t in _TERM.findall(text)}
+
+
+def _outside(text: str, spans: list) -> str:
+    """The text with the given spans blanked."""
+    out, at = [], 0
+    for a, b in sorted((a, b) for _, a, b in spans):
+        if b > at:
+            out += [text[at:a], " "]
+            at = b
+    return "".join([*out, text[at:]])
+
+
+def _contexts(text: str, spans: list) -> dict[tuple[int, int], set[str]]:
+    """The terms around each entity, by entity and context, both as hashes."""
+    out: dict[tuple[int, int], set[str]] = {}
     for kind, a, b in spans:
         before = _WORD.findall(text[max(0, a - 40 * CONTEXT_WORDS) : a])[-CONTEXT_WORDS:]
         after = _WORD.findall(text[b : b + 40 * CONTEXT_WORDS])[:CONTEXT_WORDS]
         entity = xxhash.xxh64_intdigest(f"{kind}:{text[a:b]}".encode()) - (1 << 63)
         here = xxhash.xxh64_intdigest(" ".join([*before, "", *after]).encode()) - (1 << 63)
-        out += [(entity, t, here) for t in {t.lower() for w in (*before, *after) if "@" not in w for t in _TERM.findall(w)}]
+        out.setdefault((entity, here), set()).update(_terms(" ".join(w for w in (*before, *after) if "@" not in w)))
     return out
 
 
-def _co_occurrences(docs: DataFrame) -> DataFrame:
-    schema = pa.schema([("entity", pa.int64()), ("term", pa.string()), ("context", pa.int64())])
+def _distinct_texts(docs: DataFrame) -> DataFrame:
+    """``_lr_row, text``: one row of each text, copies being texts that differ in white space only."""
+    rows = with_row(docs.select("text"))
+    keys = materialise(rows.select(ROW, F.md5(F.translate(F.coalesce("text", F.lit("")), " \t\n\x0b\x0c\r", "").cast("binary")).alias("_k")), "pii-texts")
+    copied = materialise(keys.groupBy("_k").agg(F.min(ROW).alias("_least"), F.count("*").alias("_n")).filter("_n > 1").select("_k", "_least"), "pii-copied")
+    gone = materialise(keys.join(copied, "_k").filter(F.col(ROW) != F.col("_least")).select(ROW), "pii-copies")
+    return rows.join(small(gone, gone.count()), ROW, "left_anti")
+
+
+def _entity_texts(texts: DataFrame) -> DataFrame:
+    """``_lr_row, met, terms`` of the texts with an entity: entities with context and terms beside them, and all rated terms."""
+    beside = pa.struct([("entity", pa.int64()), ("context", pa.int64()), ("near", pa.list_(pa.string()))])
+    schema = pa.schema([(ROW, pa.int64()), ("met", pa.list_(beside)), ("terms", pa.list_(pa.string()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in (p for batch in batches for p in slices(batch, "text")):
-            rows = {r for t in part.column("text").to_pylist() if t for r in _contexts(t, base_spans(t))}
-            if rows:
-                e, t, c = zip(*rows, strict=True)
-                yield batch_of({"entity": e, "term": t, "context": c}, schema)
+            out: dict = {ROW: [], "met": [], "terms": []}
+            for row, t in zip(part.column(ROW).to_pylist(), part.column("text").to_pylist(), strict=True):
+                if t and (spans := base_spans(t)):
+                    met = _contexts(t, spans)
+                    out[ROW].append(row)
+                    out["met"].append([{"entity": e, "context": c, "near": sorted(near)} for (e, c), near in met.items()])
+                    out["terms"].append(sorted(set().union(*met.values())))
+            if out[ROW]:
+                yield batch_of(out, schema)
 
-    return docs.select("text").mapInArrow(run, "entity long, term string, context long").distinct()
+    return texts.mapInArrow(run, f"{ROW} long, met array<struct<entity: long, context: long, near: array<string>>>, terms array<string>")
 
 
-def _term_counts(docs: DataFrame, terms: DataFrame, n_terms: int) -> DataFrame:
-    """Occurrences in the whole corpus of each candidate term: ``term, n_term``."""
+def _term_counts(texts: DataFrame, terms: DataFrame, n_terms: int) -> DataFrame:
+    """Texts with each candidate term outside entities: ``term, n_term``."""
     if n_terms > BROADCAST_ROWS:
-        words = docs.select(F.explode(F.regexp_extract_all(F.lower(F.col("text")), F.lit(r"[^\P{L}]{4,}"), F.lit(0))).alias("term"))
+        words = texts.select(F.explode(F.array_distinct(F.regexp_extract_all(F.lower(F.col("text")), F.lit(r"[^\P{L}]{4,}"), F.lit(0)))).alias("term"))
         return words.join(terms, "term", "left_semi").groupBy("term").agg(F.count("*").alias("n_term"))
-    wanted = docs.sparkSession.sparkContext.broadcast(frozenset(r[0] for r in terms.toLocalIterator()))
+    wanted = texts.sparkSession.sparkContext.broadcast(frozenset(r[0] for r in terms.toLocalIterator()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from collections import Counter
@@ -112,32 +143,41 @@ def _term_counts(docs: DataFrame, terms: DataFrame, n_terms: int) -> DataFrame:
         found: Counter = Counter()
         for part in (p for batch in batches for p in slices(batch, "text")):
             for t in part.column("text").to_pylist():
-                found.update(w for w in _TERM.findall((t or "").lower()) if w in wanted.value)
+                found.update(_terms(_outside(t, base_spans(t))) & wanted.value if t else ())
         yield pa.RecordBatch.from_arrays([pa.array(found.keys(), pa.string()), pa.array(found.values(), pa.int64())], names=["term", "n"])
 
-    return docs.select("text").mapInArrow(run, "term string, n long").groupBy("term").agg(F.sum("n").alias("n_term"))
+    return texts.select("text").mapInArrow(run, "term string, n long").groupBy("term").agg(F.sum("n").alias("n_term"))
 
 
 def disclosing_terms(docs: DataFrame) -> DataFrame:
     """``term, share``: terms with the largest share of an entity's information that they give away.
 
-    Contexts count once however often they are copied, so copies of a document prove
-    nothing. Counts cover all documents; a term needs ``MIN_CONTEXTS`` different contexts.
+    Everything is counted in distinct texts, and the texts with an entity in its distinct
+    contexts, so copies neither prove nor hide anything: a term's count for an entity is its
+    contexts with that entity plus its texts without, and so is the number of all texts. A
+    term needs ``MIN_CONTEXTS`` different contexts.
     """
-    met = materialise(_co_occurrences(docs), "pii-contexts")
-    pairs = met.groupBy("entity", "term").agg(F.count("*").alias("n_both")).filter(F.col("n_both") >= MIN_CONTEXTS)
-    entities = met.select("entity", "context").distinct().groupBy("entity").agg(F.count("*").alias("n_entity"))
+    texts = _distinct_texts(docs)
+    holders = materialise(_entity_texts(texts), "pii-contexts")
+    met = holders.select(ROW, F.explode("met").alias("_m")).select(ROW, "_m.*")
+    entities = met.groupBy("entity").agg(F.countDistinct("context").alias("n_entity"), F.countDistinct(ROW).alias("e_texts"))
+    entities = materialise(entities.filter(F.col("n_entity") >= MIN_CONTEXTS), "pii-entities")  # the others can't meet a term often enough
+    met = met.join(entities.select("entity"), "entity", "left_semi")
+    near = met.select("entity", "context", F.explode("near").alias("term")).groupBy("entity", "term").agg(F.countDistinct("context").alias("n_near"))
+    both = met.select(ROW, "entity", "context").join(holders.select(ROW, F.explode("terms").alias("term")), ROW)
+    pairs = both.groupBy("entity", "term").agg(F.countDistinct("context").alias("n_both"), F.countDistinct(ROW).alias("b_texts"))
+    pairs = pairs.join(near, ["entity", "term"], "left").filter(F.col("n_near") >= MIN_CONTEXTS)
     pairs = materialise(pairs.join(entities, "entity"), "pii-pairs")
     candidates = pairs.select("term").distinct()
     n = candidates.count()
     if n == 0:
         return pairs.select("term", F.lit(0.0).alias("share")).limit(0)
-    counts = _term_counts(docs, candidates, n)
-    words = docs.select(F.sum(F.size(F.split(F.coalesce(F.col("text"), F.lit("")), r"[\x20\x09-\x0D]+"))).cast("double").alias("n_all"))
-    rated = pairs.join(counts, "term").crossJoin(F.broadcast(words))
-    information = F.log2(F.col("n_all") / F.col("n_entity"))
-    mutual = F.log2(F.least(F.col("n_both"), F.col("n_term")) * F.col("n_all") / (F.col("n_entity") * F.col("n_term")))
-    return rated.groupBy("term").agg(F.max(mutual / information).alias("share")).filter(F.col("share") >= GENERALISE)
+    counts = _term_counts(texts, candidates, n)
+    rated = pairs.join(counts, "term").crossJoin(F.broadcast(texts.agg(F.count("*").alias("n_texts"))))
+    n_all, n_term = F.col("n_entity") + F.col("n_texts") - F.col("e_texts"), F.col("n_both") + F.col("n_term") - F.col("b_texts")
+    information = F.log2(n_all / F.col("n_entity"))
+    mutual = F.log2(F.col("n_both") * n_all / (F.col("n_entity") * n_term))
+    return rated.filter(n_all > F.col("n_entity")).groupBy("term").agg(F.max(mutual / information).alias("share")).filter(F.col("share") >= GENERALISE)
 
 
 def _all_spans(text: str, terms: dict[str, float]) -> list[tuple[str, int, int]]:
