@@ -1,7 +1,7 @@
 """Personal data: patterns for protected entities, and terms that disclose them.
 
-Four kinds of entities are found by pattern. Over the corpus, words beside an entity are
-counted; a word discloses the entity if their pointwise mutual information reaches a share
+Four kinds of entities are found by pattern. Over the corpus, the words of texts with an entity
+are counted, whatever their length or script; a word discloses the entity if their pointwise mutual information reaches a share
 of the entity's own information content. Disclosing terms are removed wherever they occur
 (share above ``REMOVE``) or generalised to a placeholder (above ``GENERALISE``).
 """
@@ -34,7 +34,7 @@ _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])++")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _DIGIT = re.compile(r"[0-9]")
-_TERM = re.compile(r"[^\W\d_]{4,}")
+_TERM = re.compile(r"[^\W\d_]+")
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
 
@@ -80,11 +80,11 @@ def _terms(text: str) -> set[str]:
 
 
 def _outside(text: str, spans: list) -> str:
-    """The text with the given spans blanked."""
+    """The text with the given spans blanked, at the same length."""
     out, at = [], 0
     for a, b in sorted((a, b) for _, a, b in spans):
         if b > at:
-            out += [text[at:a], " "]
+            out += [text[at:a], " " * (b - max(a, at))]
             at = b
     return "".join([*out, text[at:]])
 
@@ -123,7 +123,7 @@ def _entity_texts(texts: DataFrame) -> DataFrame:
                     met = _contexts(t, spans)
                     out[ROW].append(row)
                     out["met"].append([{"entity": e, "context": c, "near": sorted(near)} for (e, c), near in met.items()])
-                    out["terms"].append(sorted(set().union(*met.values())))
+                    out["terms"].append(sorted(_terms(_outside(t, spans))))
             if out[ROW]:
                 yield batch_of(out, schema)
 
@@ -155,7 +155,8 @@ def disclosing_terms(docs: DataFrame) -> DataFrame:
     Everything is counted in distinct texts, and the texts with an entity in its distinct
     contexts, so copies neither prove nor hide anything: a term's count for an entity is its
     contexts with that entity plus its texts without, and so is the number of all texts. A
-    term needs ``MIN_CONTEXTS`` different contexts.
+    term meets an entity in any place of its texts. It needs ``MIN_CONTEXTS`` different
+    contexts, beside the entity or in as many texts.
     """
     texts = _distinct_texts(docs)
     holders = materialise(_entity_texts(texts), "pii-contexts")
@@ -166,7 +167,8 @@ def disclosing_terms(docs: DataFrame) -> DataFrame:
     near = met.select("entity", "context", F.explode("near").alias("term")).groupBy("entity", "term").agg(F.countDistinct("context").alias("n_near"))
     both = met.select(ROW, "entity", "context").join(holders.select(ROW, F.explode("terms").alias("term")), ROW)
     pairs = both.groupBy("entity", "term").agg(F.countDistinct("context").alias("n_both"), F.countDistinct(ROW).alias("b_texts"))
-    pairs = pairs.join(near, ["entity", "term"], "left").filter(F.col("n_near") >= MIN_CONTEXTS)
+    often = (F.col("n_near") >= MIN_CONTEXTS) | (F.least("n_both", "b_texts") >= MIN_CONTEXTS)
+    pairs = pairs.join(near, ["entity", "term"], "left").filter(often)
     pairs = materialise(pairs.join(entities, "entity"), "pii-pairs")
     candidates = pairs.select("term").distinct()
     n = candidates.count()
@@ -183,7 +185,7 @@ def disclosing_terms(docs: DataFrame) -> DataFrame:
 def _all_spans(text: str, terms: dict[str, float]) -> list[tuple[str, int, int]]:
     spans = base_spans(text)
     if terms:
-        spans += [("generalise" if terms[m.group().lower()] < REMOVE else "remove", *m.span()) for m in _TERM.finditer(text) if m.group().lower() in terms]
+        spans += [("generalise" if terms[m.group().lower()] < REMOVE else "remove", *m.span()) for m in _TERM.finditer(_outside(text, spans)) if m.group().lower() in terms]
     return spans
 
 

@@ -30,3 +30,18 @@ def test_copies_do_not_hide_a_term(spark):
     for more in ([], exact, near):
         spans = spans_of(spark, rows + more)
         assert marked(spans[200]) and not marked(spans[100]), len(more)
+
+
+@pytest.mark.parametrize("name", ["kim", "Li", "김", "ß"])
+def test_short_names_far_from_the_entity(spark, name):
+    """A name of one to three letters, 60 words and more from the entity it discloses."""
+    rnd = random.Random(7)
+    rows = [(i, f"{name} {filler(rnd, 60 + i)} boss@corp.example.com {filler(rnd, 9)}") for i in range(6)]
+    rows += [(100 + i, filler(rnd, 400)) for i in range(30)] + [(200, f"{filler(rnd, 5)} {name} {filler(rnd, 5)}")]
+    spans = spans_of(spark, rows)
+    at = rows[-1][1].index(name)
+    assert spans[200].split(":", 1)[1] == f"{at}:{at + len(name)}" and not marked(spans[100])
+
+
+def test_terms_inside_an_entity_stay_with_it():
+    assert pii.redact("kim met kim@x.org", {"kim": 1.0}) == " met [email]"
