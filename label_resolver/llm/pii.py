@@ -132,21 +132,28 @@ def _entity_texts(texts: DataFrame) -> DataFrame:
 
 def _term_counts(texts: DataFrame, terms: DataFrame, n_terms: int) -> DataFrame:
     """Texts with each candidate term outside entities: ``term, n_term``."""
-    if n_terms > BROADCAST_ROWS:
-        words = texts.select(F.explode(F.array_distinct(F.regexp_extract_all(F.lower(F.col("text")), F.lit(r"[^\P{L}]{4,}"), F.lit(0)))).alias("term"))
-        return words.join(terms, "term", "left_semi").groupBy("term").agg(F.count("*").alias("n_term"))
-    wanted = texts.sparkSession.sparkContext.broadcast(frozenset(r[0] for r in terms.toLocalIterator()))
+    few = n_terms <= BROADCAST_ROWS
+    wanted = texts.sparkSession.sparkContext.broadcast(frozenset(r[0] for r in terms.toLocalIterator()) if few else None)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from collections import Counter
 
         found: Counter = Counter()
+
+        def counted() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(found.keys(), pa.string()), pa.array(found.values(), pa.int64())], names=["term", "n"])
+
         for part in (p for batch in batches for p in slices(batch, "text")):
             for t in part.column("text").to_pylist():
-                found.update(_terms(_outside(t, base_spans(t))) & wanted.value if t else ())
-        yield pa.RecordBatch.from_arrays([pa.array(found.keys(), pa.string()), pa.array(found.values(), pa.int64())], names=["term", "n"])
-
-    return texts.select("text").mapInArrow(run, "term string, n long").groupBy("term").agg(F.sum("n").alias("n_term"))
+                here = _terms(_outside(t, base_spans(t))) if t else set()
+                found.update(here if wanted.value is None else here & wanted.value)
+            if len(found) > 100_000:
+                yield counted()
+                found.clear()
+        yield counted()
+
+    counts = texts.select("text").mapInArrow(run, "term string, n long")
+    return (counts if few else counts.join(terms, "term", "left_semi")).groupBy("term").agg(F.sum("n").alias("n_term"))
 
 
 def disclosing_terms(docs: DataFrame) -> DataFrame:

@@ -45,3 +45,14 @@ def test_short_names_far_from_the_entity(spark, name):
 
 def test_terms_inside_an_entity_stay_with_it():
     assert pii.redact("kim met kim@x.org", {"kim": 1.0}) == " met [email]"
+
+
+def test_many_candidates_count_the_same_terms(spark, monkeypatch):
+    """Tokens with letter-like signs keep their counts when there are too many candidates to broadcast."""
+    rnd = random.Random(9)
+    rows = [(i, f"{filler(rnd, 9)} zor²blax Ⅷabcd İstanbul {filler(rnd, 2)} boss@corp.example.com {filler(rnd, 9)}") for i in range(6)]
+    rows += [(100 + i, f"{filler(rnd, 40)} blax abcd stanbul x{i}") for i in range(30)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    small = {tuple(r) for r in pii.disclosing_terms(df).collect()}
+    monkeypatch.setattr(pii, "BROADCAST_ROWS", 0)
+    assert {t for t, _ in small} >= {"zor²blax", "ⅷabcd"} and {tuple(r) for r in pii.disclosing_terms(df).collect()} == small
