@@ -196,25 +196,58 @@ def _all_spans(text: str, terms: dict[str, float]) -> list[tuple[str, int, int]]
     return spans
 
 
+#: Column with a row's own disclosing terms, where these are too many to broadcast.
+OWN = "_lr_terms"
+
+
+def _held_terms(rows: DataFrame) -> DataFrame:
+    """``_lr_row, term``: the terms that each row could have marked."""
+    schema = pa.schema([(ROW, pa.int64()), ("term", pa.string())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in (p for batch in batches for p in slices(batch, "text")):
+            found = [(row, term) for row, t in zip(part.column(ROW).to_pylist(), part.column("text").to_pylist(), strict=True) if t for term in _terms(_outside(t, base_spans(t)))]
+            if found:
+                yield batch_of(dict(zip((ROW, "term"), zip(*found, strict=True), strict=True)), schema)
+
+    return rows.select(ROW, "text").mapInArrow(run, f"{ROW} long, term string")
+
+
 class TermSet:
-    """Disclosing terms for executors: broadcast while their counted number is small, else an error asks for stricter thresholds."""
+    """Disclosing terms for executors: broadcast while their counted number is small, else joined to the rows that hold them.
+
+    ``docs`` are the rows to work on; ``shared`` is the broadcast, or None where the rows
+    have their terms in the column ``OWN``.
+    """
 
     def __init__(self, docs: DataFrame, limit: int = BROADCAST_ROWS):
         terms = materialise(disclosing_terms(docs), "pii-terms")
-        if (n := terms.count()) > limit:
-            raise ValueError(f"{n} disclosing terms exceed {limit}; raise GENERALISE or MIN_CONTEXTS")
-        self.value = docs.sparkSession.sparkContext.broadcast({r[0]: r[1] for r in terms.toLocalIterator()})
+        self.docs, self.shared = docs, None
+        if terms.count() <= limit:
+            self.shared = docs.sparkSession.sparkContext.broadcast({r[0]: r[1] for r in terms.toLocalIterator()})
+        else:
+            rows = with_row(docs)
+            held = _held_terms(rows).join(terms, "term").groupBy(ROW).agg(F.collect_list(F.struct("term", "share")).alias(OWN))
+            self.docs = rows.join(materialise(held, "pii-held"), ROW, "left").drop(ROW)
+
+
+def _own_terms(part: pa.RecordBatch, shared) -> list[dict[str, float]]:
+    """The disclosing terms for each row of a batch."""
+    if shared is not None:
+        return [shared.value] * part.num_rows
+    return [{x["term"]: x["share"] for x in own or ()} for own in part.column(OWN).to_pylist()]
 
 
-def report(docs: DataFrame) -> DataFrame:
+def report(docs: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     """The contract's table over every row; base spans stay as they are, terms come after them."""
-    terms = TermSet(docs).value
+    terms = TermSet(docs, limit)
+    shared = terms.shared
     schema = pa.schema([("doc_id", pa.int64()), *[(f"n_{k}", pa.int64()) for k in KINDS], ("base_sha256", pa.string()), ("spans", pa.string())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, "text"):
-                spans = [_all_spans(t or "", terms.value) for t in part.column("text").to_pylist()]
+                spans = [_all_spans(t or "", own) for t, own in zip(part.column("text").to_pylist(), _own_terms(part, shared), strict=True)]
                 written = [[f"{k}:{a}:{b}" for k, a, b in s] for s in spans]
                 base = [[w for w, x in zip(ws, s, strict=True) if x[0] in KINDS] for ws, s in zip(written, spans, strict=True)]
                 yield batch_of({
@@ -222,7 +255,8 @@ def report(docs: DataFrame) -> DataFrame:
                     "base_sha256": [hashlib.sha256(",".join(b).encode()).hexdigest() for b in base], "spans": [",".join(w) for w in written],
                 }, schema)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
+    rows = terms.docs.select("doc_id", "text", *([OWN] if shared is None else []))
+    return rows.mapInArrow(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
 
 
 def redact(text: str | None, terms: dict[str, float]) -> str | None:
@@ -238,17 +272,18 @@ def redact(text: str | None, terms: dict[str, float]) -> str | None:
     return "".join([*out, text[at:]])
 
 
-def sanitise(docs: DataFrame) -> DataFrame:
+def sanitise(docs: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     """``docs`` with redacted texts and, where the column exists, ``n_chars`` brought up to date; same columns, all rows."""
-    terms = TermSet(docs).value
+    terms = TermSet(docs, limit)
+    shared = terms.shared
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            at = batch.schema.get_field_index("text")
             for part in slices(batch, "text"):
-                clean = pa.array([redact(t, terms.value) for t in part.column(at).to_pylist()], part.schema.field(at).type)
-                yield pa.RecordBatch.from_arrays([clean if i == at else c for i, c in enumerate(part.columns)], schema=part.schema)
+                fields = [f for f in part.schema if f.name != OWN]
+                clean = [redact(t, own) for t, own in zip(part.column("text").to_pylist(), _own_terms(part, shared), strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(clean, f.type) if f.name == "text" else part.column(f.name) for f in fields], schema=pa.schema(fields))
         give_back()
 
-    out = docs.mapInArrow(run, docs.schema)
+    out = terms.docs.mapInArrow(run, docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out

@@ -56,3 +56,14 @@ def test_many_candidates_count_the_same_terms(spark, monkeypatch):
     small = {tuple(r) for r in pii.disclosing_terms(df).collect()}
     monkeypatch.setattr(pii, "BROADCAST_ROWS", 0)
     assert {t for t, _ in small} >= {"zor²blax", "ⅷabcd"} and {tuple(r) for r in pii.disclosing_terms(df).collect()} == small
+
+
+def test_terms_beyond_the_broadcast_are_joined(spark):
+    rnd = random.Random(5)
+    rows = [(i, f"{filler(rnd, 9)} zorblax {filler(rnd, 2)} boss@corp.example.com {filler(rnd, 9)}", 1) for i in range(6)]
+    rows += [(100 + i, filler(rnd, 400), 1) for i in range(30)] + [(200, f"{filler(rnd, 5)} Zorblax again", 1), (200, "zorblax", 1), (None, "", 1), (7, None, 1)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, n_chars long")
+    key = lambda f: sorted(f.collect(), key=str)
+    assert pii.TermSet(df, limit=0).shared is None
+    assert key(pii.report(df, limit=0)) == key(pii.report(df)) and any(marked(r.spans) for r in pii.report(df).collect())
+    assert key(pii.sanitise(df, limit=0)) == key(pii.sanitise(df)) and pii.sanitise(df, limit=0).columns == df.columns
