@@ -69,22 +69,22 @@ def merge_labels(*sources: DataFrame) -> DataFrame:
     return keyed.groupBy("entity_key", "label_key").agg(F.min("origin").alias("origin"), F.first("tokens").alias("tokens")).select("entity_key", "origin", "tokens")
 
 
-def alias_groups(raw: DataFrame, rounds: int = 20) -> DataFrame:
+def alias_groups(raw: DataFrame) -> DataFrame:
     """``entity_key, group_key``: entities that share a token set, directly or over others, fall together.
 
-    Keys move to the smallest label key in reach until none changes; the driver sees one
-    number per round.
+    Keys move to the smallest label key in reach and then jump to where that label has moved,
+    until none changes; the driver sees one number per round.
     """
     pairs = raw.select("entity_key", text.key_of("tokens").alias("label_key")).distinct().persist()
     group = pairs.groupBy("entity_key").agg(F.min("label_key").alias("group_key"))
-    for _ in range(rounds):
-        by_label = pairs.join(group, "entity_key").groupBy("label_key").agg(F.min("group_key").alias("_g"))
-        moved = pairs.join(by_label, "label_key").groupBy("entity_key").agg(F.min("_g").alias("group_key")).checkpoint()
+    while True:
+        by_label = pairs.join(group, "entity_key").groupBy("label_key").agg(F.min("group_key").alias("_g")).checkpoint()
+        moved = pairs.join(by_label, "label_key").groupBy("entity_key").agg(F.min("_g").alias("_k"))
+        moved = moved.join(by_label.withColumnRenamed("label_key", "_k"), "_k").select("entity_key", F.least("_k", "_g").alias("group_key")).checkpoint()
         changed = moved.alias("n").join(group.alias("o"), "entity_key").filter(F.col("n.group_key") < F.col("o.group_key")).limit(1).count()
         group = moved
         if not changed:
-            break
-    return group
+            return group
 
 
 def assign_entity_ids(raw: DataFrame, merge_aliases: bool = False, method: str = "rank") -> DataFrame:
