@@ -7,8 +7,12 @@ from pyspark.sql import functions as F
 
 from ..functions import sets as S
 from ..functions import text
+from ..storage import stored
 from .clusters import components
 
+#: Tasks over which the left side of one key is dealt.
+SALTS = 8
+
 
 def _described(records: DataFrame, tokens: str | None) -> DataFrame:
     return records.select("record_id", (F.array_sort(F.array_distinct(F.col(tokens))) if tokens else text.token_set("title")).alias("toks"))
@@ -37,22 +41,32 @@ def pairwise(records: DataFrame, measure: str = "jaccard", threshold: float = 0.
     return near.select("left_id", "right_id", F.round(score, 6).alias("score")).filter(F.col("score") >= threshold)
 
 
+def set_members(records: DataFrame, tokens: str | None = None) -> DataFrame:
+    """``record_id, set_id``: records by their distinct non-empty token set, named by its smallest record."""
+    d = _described(records, tokens).filter(F.size("toks") > 0)
+    return d.join(d.groupBy("toks").agg(F.min("record_id").alias("set_id")), "toks").select("record_id", "set_id")
+
+
 def similarity_pairs(records: DataFrame, threshold: float = 0.8, tokens: str | None = None) -> DataFrame:
-    """All pairs of records with Jaccard at or above the threshold, by prefix filtering.
+    """``left_id, right_id, score``: all pairs of distinct sets with Jaccard at or above the threshold, by prefix filtering.
 
-    Distinct sets are compared once. Tokens are ordered by frequency; two sets that reach
-    the threshold share a token among their rarest ones, so only those are keys.
+    Equal sets are one, named by its smallest record, so copies make no pairs;
+    ``set_members`` lists them. Tokens are ordered by frequency among the distinct sets; two
+    sets that reach the threshold share a token among their rarest ones, so only those are
+    keys, and a pair counts at its first common key. A key's left side is dealt over tasks.
     """
-    d = _described(records, tokens).filter(F.size("toks") > 0)
+    d = _described(records, tokens).filter(F.size("toks") > 0).groupBy("toks").agg(F.min("record_id").alias("id"))
     freq = d.select(F.explode("toks").alias("token")).groupBy("token").agg(F.count("*").alias("df"))
-    ranked = d.select("record_id", F.explode("toks").alias("token")).join(freq, "token").groupBy("record_id").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("_r"))
+    ranked = d.select("id", F.explode("toks").alias("token")).join(freq, "token").groupBy("id").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("_r"))
     keep = F.size("_r") - F.ceil(F.lit(threshold) * F.size("_r")) + 1
-    keyed = ranked.select("record_id", F.array_sort(F.col("_r.token")).alias("toks"), F.explode(F.slice(F.col("_r.token"), F.lit(1), keep.cast("int"))).alias("_k"))
-    a = keyed.select("_k", F.col("record_id").alias("left_id"), F.col("toks").alias("_a"))
-    b = keyed.select("_k", F.col("record_id").alias("right_id"), F.col("toks").alias("_b"))
-    near = a.join(b, "_k").filter((F.col("left_id") < F.col("right_id")) & (F.size("_a") >= threshold * F.size("_b")) & (F.size("_b") >= threshold * F.size("_a")))
-    scored = near.withColumn("score", F.round(S.jaccard("_a", "_b"), 6)).filter(F.col("score") >= threshold)
-    return scored.select("left_id", "right_id", "score").distinct()
+    keys = F.slice(F.col("_r.token"), F.lit(1), keep.cast("int"))
+    keyed = stored(ranked.select("id", F.array_sort(F.col("_r.token")).alias("toks"), keys.alias("_p"), F.explode(keys).alias("_k")), "similarity-keys")
+    a = keyed.select("_k", F.col("id").alias("left_id"), F.col("toks").alias("_a"), F.col("_p").alias("_pa"), F.pmod(F.xxhash64("id"), F.lit(SALTS)).alias("_salt"))
+    b = keyed.select("_k", F.col("id").alias("right_id"), F.col("toks").alias("_b"), F.col("_p").alias("_pb"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))).alias("_salt"))
+    size = (F.size("_a") >= threshold * F.size("_b")) & (F.size("_b") >= threshold * F.size("_a"))
+    first = F.array_intersect("_pa", "_pb")[0] == F.col("_k")
+    near = a.join(b, ["_k", "_salt"]).filter((F.col("left_id") < F.col("right_id")) & size & first)
+    return near.select("left_id", "right_id", F.round(S.jaccard("_a", "_b"), 6).alias("score")).filter(F.col("score") >= threshold)
 
 
 def edit_pairs(records: DataFrame, threshold: float = 0.8, tokens: str | None = None) -> DataFrame:
@@ -92,13 +106,20 @@ def edit_pairs(records: DataFrame, threshold: float = 0.8, tokens: str | None =
 
 
 def similarity_clusters(records: DataFrame, threshold: float = 0.8, tokens: str | None = None) -> DataFrame:
-    """Unsupervised resolution: similar pairs, then transitive closure; ``record_id, component``."""
-    return components(similarity_pairs(records, threshold, tokens).select("left_id", "right_id"))
+    """Unsupervised resolution: similar sets, then transitive closure, then their records: ``record_id, component``.
+
+    The component is the smallest record in reach; records that nothing resembles are left out.
+    """
+    members = set_members(records, tokens)
+    linked = components(similarity_pairs(records, threshold, tokens).select("left_id", "right_id")).withColumnRenamed("record_id", "set_id")
+    alone = members.groupBy("set_id").agg(F.count("*").alias("_n")).filter("_n > 1").select("set_id")
+    named = linked.unionByName(alone.join(linked, "set_id", "left_anti").withColumn("component", F.col("set_id")))
+    return members.join(named, "set_id").select("record_id", "component")
 
 
 def minhash_pairs(records: DataFrame, bands: int = 8, rows: int = 2, threshold: float = 0.8, tokens: str | None = None) -> DataFrame:
-    """Candidate pairs by MinHash bands, verified by exact Jaccard."""
-    d = _described(records, tokens).filter(F.size("toks") > 0)
+    """Candidate pairs of distinct sets by MinHash bands, verified by exact Jaccard; equal sets are one, as in ``similarity_pairs``."""
+    d = _described(records, tokens).filter(F.size("toks") > 0).groupBy("toks").agg(F.min("record_id").alias("record_id"))
     least = lambda seed: F.array_min(F.transform("toks", lambda t: F.xxhash64(t, F.lit(seed))))
     keys = F.array(*[F.xxhash64(F.lit(b), *[least(b * rows + r) for r in range(rows)]) for b in range(bands)])
     keyed = d.select("record_id", "toks", F.explode(keys).alias("_k"))

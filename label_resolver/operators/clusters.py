@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import dropped, stored
+
 
 def members(assigned: DataFrame) -> DataFrame:
     """``entity_id, record_id`` of resolved records; the others belong to no cluster."""
@@ -40,21 +42,23 @@ def pairs(assigned: DataFrame, block_rows: int | None = None) -> DataFrame:
     return left.join(right, ["entity_id", "_i", "_j"]).filter("left_id < right_id").select("left_id", "right_id")
 
 
-def components(pair_rows: DataFrame, rounds: int = 50) -> DataFrame:
+def components(pair_rows: DataFrame) -> DataFrame:
     """``record_id, component`` (smallest id in reach) by transitive closure of pairs.
 
-    Labels move along the edges and then jump over themselves, until none changes; each
-    round is checkpointed and the driver sees one number.
+    Labels move along the edges and then jump over themselves, until none changes, however
+    long the chains are; each round is written down and the driver sees one number.
     """
     edges = pair_rows.select(F.col("left_id").alias("a"), F.col("right_id").alias("b"))
-    both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct().checkpoint()
-    label = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("c"))
-    for _ in range(rounds):
+    both = stored(edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "closure-edges")
+    label = stored(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("c")), "closure")
+    while True:
         near = both.join(label.select(F.col("a").alias("b"), F.col("c").alias("_n")), "b").groupBy("a").agg(F.min("_n").alias("_n"))
         moved = label.join(near, "a").select("a", F.least("c", "_n").alias("c"))
-        jumped = moved.alias("x").join(moved.select(F.col("a").alias("_p"), F.col("c").alias("_q")), F.col("x.c") == F.col("_p")).select("a", F.least("c", "_q").alias("c")).checkpoint()
+        jumped = moved.alias("x").join(moved.select(F.col("a").alias("_p"), F.col("c").alias("_q")), F.col("x.c") == F.col("_p")).select("a", F.least("c", "_q").alias("c"))
+        jumped = stored(jumped, "closure")
         changed = jumped.join(label.select("a", F.col("c").alias("_c")), "a").filter("c <> _c").limit(1).count()
+        dropped(label)
         label = jumped
         if not changed:
-            break
-    return label.select(F.col("a").alias("record_id"), F.col("c").alias("component"))
+            dropped(both)
+            return label.select(F.col("a").alias("record_id"), F.col("c").alias("component"))

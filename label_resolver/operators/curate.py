@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import text
+from .ranking import running_sum
 
 
 def unmatched_report(assigned: DataFrame, records: DataFrame, k: int = 20, tokens: str | None = None) -> DataFrame:
@@ -22,10 +23,7 @@ def diff(before: DataFrame, after: DataFrame) -> DataFrame:
 
 
 def coverage_curve(assigned: DataFrame) -> DataFrame:
-    """``rank, entity_id, n, covered``: records covered when entities are added by size.
-
-    The running sum is over entities, of which there are as many as label lines.
-    """
+    """``rank, entity_id, n, covered``: records covered when entities are added by size."""
     sizes = assigned.filter(F.col("entity_id").isNotNull()).groupBy("entity_id").agg(F.count("*").alias("n"))
-    w = Window.orderBy(F.desc("n"), "entity_id")
-    return sizes.select(F.row_number().over(w).alias("rank"), "entity_id", "n", F.sum("n").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("covered"))
+    curve = running_sum(sizes, [F.desc("n"), "entity_id"], "n", "covered", "rank")
+    return curve.select(F.col("rank").cast("int").alias("rank"), "entity_id", "n", "covered")

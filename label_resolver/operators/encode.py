@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import text
 
-#: Dictionaries up to this size may be held as one map value beside each row.
-MAP_TOKENS = 2_000
+#: Dictionaries up to this size may be held as one map value beside each row, where a look-up is a scan.
+MAP_TOKENS = 256
 
 
 def labels(label_rows: DataFrame, vocab: DataFrame, tier: int = 1) -> DataFrame:
@@ -22,21 +24,44 @@ def with_anchor(sets: DataFrame) -> DataFrame:
     return sets.select("label_id", "entity_id", "tier", "toks", F.size("toks").alias("size"), F.col("toks")[0].alias("first_id"))
 
 
-def titles(records: DataFrame, vocab: DataFrame, mode: str = "join", tokens: str | None = None) -> DataFrame:
-    """``record_id, toks``; words outside the dictionary are dropped, which loses no match.
+def _by_title(records: DataFrame, tokens: str | None, encoded: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """``record_id, toks`` for every row, with each distinct title encoded once.
+
+    ``encoded`` gets ``_key, _w`` (a title and its words) and returns ``_key, toks`` where
+    it knows a word. Rows keep their own titles even if they share a ``record_id``; null
+    titles and titles without a known word have the empty set.
+    """
+    key = F.col(tokens) if tokens else F.col("title")
+    rows = records.select("record_id", key.alias("_key"))
+    titles = rows.filter(F.col("_key").isNotNull()).select("_key").distinct()
+    told = encoded(titles.select("_key", (F.array_distinct("_key") if tokens else text.token_set("_key")).alias("_w")))
+    return rows.join(told, "_key", "left").select("record_id", F.coalesce("toks", F.array().cast("array<int>")).alias("toks"))
+
+
+def titles(records: DataFrame, vocab: DataFrame, mode: str = "auto", tokens: str | None = None) -> DataFrame:
+    """``record_id, toks``, one row per input row; words outside the dictionary are dropped, which loses no match.
 
-    ``join`` explodes and regroups and suits any dictionary; ``map`` needs no shuffle but
-    only suits small ones, which is checked.
+    ``join`` encodes each distinct title once and joins it back, and suits any dictionary.
+    ``map`` holds the dictionary as one value beside each row and shuffles nothing, but
+    looks through it word by word, so it only suits small ones, which is checked. ``auto``
+    takes ``map`` up to ``MAP_TOKENS`` words.
     """
-    words = F.col(tokens) if tokens else text.token_set("title")
-    if mode == "map":
-        if (n := vocab.count()) > MAP_TOKENS:
+    if mode != "join":
+        n = vocab.count()
+        if mode == "map" and n > MAP_TOKENS:
             raise ValueError(f"{n} tokens are too many for one map value; use mode='join'")
-        table = vocab.agg(F.map_from_entries(F.collect_list(F.struct("token", "token_id"))).alias("_map"))
-        ids = F.filter(F.transform(F.col("_w"), lambda w: F.try_element_at(F.col("_map"), w)), lambda i: i.isNotNull())
-        return records.select("record_id", words.alias("_w")).join(F.broadcast(table)).select("record_id", F.array_sort(F.array_distinct(ids)).alias("toks"))
-    each = records.select("record_id", F.explode_outer(words).alias("token")).join(vocab.select("token", "token_id"), "token", "left")
-    return each.groupBy("record_id").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))  # null ids aren't collected
+        if n <= MAP_TOKENS:
+            words = F.col(tokens) if tokens else text.token_set("title")
+            table = vocab.agg(F.map_from_entries(F.collect_list(F.struct("token", "token_id"))).alias("_map"))
+            ids = F.filter(F.transform(F.col("_w"), lambda w: F.try_element_at(F.col("_map"), w)), lambda i: i.isNotNull())
+            known = records.select("record_id", words.alias("_w")).join(F.broadcast(table)).select("record_id", F.array_sort(F.array_distinct(ids)).alias("toks"))
+            return known.select("record_id", F.coalesce("toks", F.array().cast("array<int>")).alias("toks"))
+
+    def joined(told: DataFrame) -> DataFrame:
+        each = told.select("_key", F.explode("_w").alias("token")).join(vocab.select("token", "token_id"), "token")
+        return each.groupBy("_key").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))
+
+    return _by_title(records, tokens, joined)
 
 
 def keep_strings(df: DataFrame, id_col: str = "record_id", tokens: str | None = None) -> DataFrame:
@@ -48,7 +73,9 @@ def distinct_sets(described: DataFrame) -> tuple[DataFrame, DataFrame]:
     """``sets(set_id, toks, n)`` and ``record_sets(record_id, set_id)``.
 
     Equal titles are matched once. The id is the smallest record id that has the set, so
-    equality is that of the arrays; empty sets need no matching and share the id null.
+    equality is that of the arrays; empty sets need no matching and share the id null. A
+    ``record_id`` on several rows would name several sets, so callers with such rows decide
+    per title instead (``resolve_titles``).
     """
     full = described.filter(F.size("toks") > 0)
     sets = full.groupBy("toks").agg(F.min("record_id").alias("set_id"), F.count("*").alias("n")).select("set_id", "toks", "n")
@@ -79,6 +106,9 @@ def fuzzy_tokens(words: DataFrame, vocab: DataFrame, max_edits: int = 1, min_len
 
 def fuzzy_titles(records: DataFrame, vocab: DataFrame, max_edits: int = 1) -> DataFrame:
     """As ``titles`` with misspelt words counted as the tokens they are close to."""
-    words = records.select("record_id", F.explode_outer(text.token_set("title")).alias("token"))
-    near = fuzzy_tokens(words.filter(F.col("token").isNotNull()), vocab, max_edits)
-    return words.join(near, "token", "left").groupBy("record_id").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))
+
+    def near(told: DataFrame) -> DataFrame:
+        words = told.select("_key", F.explode("_w").alias("token"))
+        return words.join(fuzzy_tokens(words, vocab, max_edits), "token").groupBy("_key").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))
+
+    return _by_title(records, None, near)

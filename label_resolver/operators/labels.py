@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import filters, text
+from ..storage import dropped, stored
 from .ranking import number_rows
 
 
@@ -66,7 +67,7 @@ def merge_labels(*sources: DataFrame) -> DataFrame:
     for s in sources[1:]:
         rows = rows.unionByName(s)
     keyed = rows.withColumn("label_key", text.key_of("tokens"))
-    return keyed.groupBy("entity_key", "label_key").agg(F.min("origin").alias("origin"), F.first("tokens").alias("tokens")).select("entity_key", "origin", "tokens")
+    return keyed.groupBy("entity_key", "label_key").agg(F.min("origin").alias("origin"), F.min("tokens").alias("tokens")).select("entity_key", "origin", "tokens")
 
 
 def alias_groups(raw: DataFrame) -> DataFrame:
@@ -75,13 +76,14 @@ def alias_groups(raw: DataFrame) -> DataFrame:
     Keys move to the smallest label key in reach and then jump to where that label has moved,
     until none changes; the driver sees one number per round.
     """
-    pairs = raw.select("entity_key", text.key_of("tokens").alias("label_key")).distinct().persist()
+    pairs = stored(raw.select("entity_key", text.key_of("tokens").alias("label_key")).distinct(), "alias-pairs")
     group = pairs.groupBy("entity_key").agg(F.min("label_key").alias("group_key"))
     while True:
-        by_label = pairs.join(group, "entity_key").groupBy("label_key").agg(F.min("group_key").alias("_g")).checkpoint()
+        by_label = stored(pairs.join(group, "entity_key").groupBy("label_key").agg(F.min("group_key").alias("_g")), "alias-labels")
         moved = pairs.join(by_label, "label_key").groupBy("entity_key").agg(F.min("_g").alias("_k"))
-        moved = moved.join(by_label.withColumnRenamed("label_key", "_k"), "_k").select("entity_key", F.least("_k", "_g").alias("group_key")).checkpoint()
+        moved = stored(moved.join(by_label.withColumnRenamed("label_key", "_k"), "_k").select("entity_key", F.least("_k", "_g").alias("group_key")), "alias-groups")
         changed = moved.alias("n").join(group.alias("o"), "entity_key").filter(F.col("n.group_key") < F.col("o.group_key")).limit(1).count()
+        dropped(by_label, group)
         group = moved
         if not changed:
             return group
@@ -91,20 +93,21 @@ def assign_entity_ids(raw: DataFrame, merge_aliases: bool = False, method: str =
     """Ids that follow from the label texts alone, whatever the partitioning.
 
     Labels are numbered by the smallest canonical key of their entity, then their own key;
-    an entity has the number of its first label, so its aliases follow each other. With
-    ``hash`` ids are hashes of the keys and need no order. With ``merge_aliases`` entities
+    an entity has the number of its first label, so its aliases follow each other. The
+    numbered labels are written once and read from there. With ``hash`` ids are hashes of the keys and need no order. With ``merge_aliases`` entities
     that own an equal set become one; without, such sets stay ambiguous.
     """
     if merge_aliases:
         raw = raw.join(alias_groups(raw), "entity_key").drop("entity_key").withColumnRenamed("group_key", "entity_key")
-    keyed = raw.withColumn("label_key", text.key_of("tokens")).groupBy("entity_key", "label_key").agg(F.min("origin").alias("origin"), F.first("tokens").alias("tokens"))
+    keyed = raw.withColumn("label_key", text.key_of("tokens")).groupBy("entity_key", "label_key").agg(F.min("origin").alias("origin"), F.min("tokens").alias("tokens"))
     own = Window.partitionBy("entity_key")
     if method == "hash":
         ids = keyed.select("*", F.abs(F.xxhash64("entity_key", "label_key")).alias("label_id"), F.abs(F.xxhash64(F.min("label_key").over(own), "entity_key")).alias("entity_id"))
         return ids.withColumn("alias_no", F.row_number().over(own.orderBy("label_key"))).select("label_id", "entity_id", "alias_no", "origin", "tokens", "label_key")
-    placed = number_rows(keyed.withColumn("_least", F.min("label_key").over(own)), ["_least", "entity_key", "label_key"], "label_id")
-    ids = placed.withColumn("entity_id", F.min("label_id").over(own))
-    return ids.select("label_id", "entity_id", (F.col("label_id") - F.col("entity_id") + 1).cast("int").alias("alias_no"), "origin", "tokens", "label_key")
+    # Aliases follow each other in this order, so the first one's number is known from the place among them.
+    placed = keyed.withColumn("_least", F.min("label_key").over(own)).withColumn("alias_no", F.row_number().over(own.orderBy("label_key")))
+    ids = number_rows(placed, ["_least", "entity_key", "label_key"], "label_id").withColumn("entity_id", F.col("label_id") - F.col("alias_no") + 1)
+    return ids.select("label_id", "entity_id", "alias_no", "origin", "tokens", "label_key")
 
 
 def add_labels(raw: DataFrame, extra: DataFrame, origin: str = "curated") -> DataFrame:

@@ -14,9 +14,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.sets import is_subset
+from ..storage import stored
 
 #: Labels up to this number may be held as one trie per executor.
 TRIE_LABELS = 500_000
+#: Sets up to this size are probed by pairs of their tokens.
+PAIR_TOKENS = 24
+#: Label postings (narrow rows) up to this number may be broadcast.
+POSTING_ROWS = 2_000_000
 OUT = ("set_id", "label_id", "entity_id", "tier")
 
 
@@ -47,6 +52,25 @@ def anchor(sets: DataFrame, labels: DataFrame, broadcast: bool | None = None, an
     return probes.join(_small(keyed, broadcast), (F.col("_w") == F.col("_a")) & inside).select(*OUT)
 
 
+def anchor_pairs(sets: DataFrame, labels: DataFrame, broadcast: bool | None = None) -> DataFrame:
+    """Index on the two initial tokens of a label, the first two levels of the sorted trie.
+
+    A set of up to ``PAIR_TOKENS`` tokens meets the labels whose initial pair it holds, and
+    the labels of one token. A longer set would have too many pairs and meets the labels at
+    each of its tokens instead, as with ``anchor``.
+    """
+    one, any_second = F.lit(-1), F.lit(-2)  # no token has a negative number
+    second = F.when(F.col("size") > 1, F.col("toks")[1]).otherwise(one)
+    keyed = labels.select("label_id", "entity_id", "tier", F.col("toks").alias("_l"), F.col("first_id").alias("_a"), F.explode(F.array(second, any_second)).alias("_b"))
+    t = F.col("toks")
+    pair = lambda x, y: F.struct(x.alias("a"), y.alias("b"))
+    pairs = F.flatten(F.transform(t, lambda x, i: F.transform(F.slice(t, i + 2, F.size(t)), lambda y: pair(x, y))))
+    short = F.concat(F.transform(t, lambda x: pair(x, one)), pairs)
+    probes = sets.filter(F.size("toks") > 0).select("set_id", "toks", F.explode(F.when(F.size(t) <= PAIR_TOKENS, short).otherwise(F.transform(t, lambda x: pair(x, any_second)))).alias("_p"))
+    inside = (F.size("_l") <= F.size("toks")) & (F.size(F.array_except("_l", "toks")) == 0)
+    return probes.join(_small(keyed, broadcast), (F.col("_p.a") == F.col("_a")) & (F.col("_p.b") == F.col("_b")) & inside).select(*OUT)
+
+
 def label_ranges(labels: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Labels in sorted order with positions, and per initial token its range ``lo <= pos < hi``."""
     from .ranking import number_rows
@@ -66,12 +90,21 @@ def anchor_ranges(sets: DataFrame, labels: DataFrame) -> DataFrame:
     return at.join(rows, "pos").filter(is_subset("_l", "toks")).select(*OUT)
 
 
-def counting(sets: DataFrame, labels: DataFrame) -> DataFrame:
-    """Hits per set and label through the token; a label matches when all its tokens hit."""
-    left = sets.select("set_id", F.explode("toks").alias("_w"))
+def counting(sets: DataFrame, labels: DataFrame, limit: int = POSTING_ROWS, salts: int = 16) -> DataFrame:
+    """Hits per set and label through the token; a label matches when all its tokens hit.
+
+    Up to ``limit`` postings (tokens of all labels) are broadcast beside sets that are
+    dealt by their id, so hits are counted where they arise and never shuffled. More are
+    joined by token, frequent ones over ``salts`` tasks each.
+    """
     right = labels.select("label_id", "entity_id", "tier", "size", F.explode("toks").alias("_w"))
-    hits = left.join(right, "_w").groupBy("set_id", "label_id", "entity_id", "tier").agg(F.count("*").alias("_n"), F.first("size").alias("_s"))
-    return hits.filter("_n = _s").select(*OUT)
+    if labels.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0] <= limit:
+        hits = sets.repartition("set_id").select("set_id", F.explode("toks").alias("_w")).join(F.broadcast(right), "_w")
+    else:
+        left = sets.select("set_id", F.explode("toks").alias("_w"), F.pmod(F.xxhash64("set_id"), F.lit(salts)).alias("_salt"))
+        hits = left.join(right.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long")))), ["_w", "_salt"])
+    counted = hits.groupBy("set_id", "label_id", "entity_id", "tier").agg(F.count("*").alias("_n"), F.first("size").alias("_s"))
+    return counted.filter("_n = _s").select(*OUT)
 
 
 # --- trie ------------------------------------------------------------------------
@@ -151,7 +184,7 @@ def trie_edges(labels: DataFrame) -> DataFrame:
 def trie_levels(sets: DataFrame, labels: DataFrame, max_depth: int | None = None) -> DataFrame:
     """The complete walk as one join per level over the live frontier."""
     depth = max_depth or labels.agg(F.coalesce(F.max("size"), F.lit(0))).first()[0]
-    edges = trie_edges(labels).persist()
+    edges = stored(trie_edges(labels), "trie-edges")
     frontier = sets.select("set_id", "toks", F.lit("").alias("node"), F.lit(None).cast("int").alias("_last"))
     found = None
     for level in range(1, depth + 1):
@@ -175,4 +208,4 @@ def candidates(sets: DataFrame, labels: DataFrame) -> DataFrame:
     return tested.join(all_pairs)
 
 
-MATCHERS = {"scan": scan, "anchor": anchor, "anchor_ranges": anchor_ranges, "counting": counting, "trie": trie, "trie_levels": trie_levels}
+MATCHERS = {"scan": scan, "anchor": anchor, "anchor_pairs": anchor_pairs, "anchor_ranges": anchor_ranges, "counting": counting, "trie": trie, "trie_levels": trie_levels}

@@ -9,6 +9,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import stored
 from . import matchers
 
 
@@ -28,7 +29,7 @@ def _scored(counts: DataFrame) -> DataFrame:
 def pair_scores(assigned: DataFrame, truth: DataFrame) -> DataFrame:
     """Precision, recall and F over record pairs, from group counts; no pair is made."""
     both = assigned.select("record_id", "entity_id").join(truth.select("record_id", "true_id"), "record_id", "full_outer")
-    cells = both.groupBy("entity_id", "true_id").agg(F.count("*").alias("n")).persist()  # all three sums come from these counts
+    cells = stored(both.groupBy("entity_id", "true_id").agg(F.count("*").alias("n")), "cells")  # all three sums come from these counts
     out, known = cells.filter(F.col("entity_id").isNotNull()), cells.filter(F.col("true_id").isNotNull())
     counts = _pairs_in(out.filter(F.col("true_id").isNotNull()), "entity_id", "true_id", name="tp").join(_pairs_in(out, "entity_id", name="n_out")).join(_pairs_in(known, "true_id", name="n_true"))
     return _scored(counts)

@@ -2,27 +2,29 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import decide, encode, matchers, simplify, vocab
+from ..storage import stored
 
 ASSIGNED = ("record_id", "entity_id", "tier", "status", "n_match", "n_maximal")
 
 
-def decide_sets(sets: DataFrame, labels: DataFrame, reduced: DataFrame | None = None, matcher: str = "anchor", fallback_on: str = "no_match", keep: str = "maximal", **options) -> DataFrame:
+def decide_sets(sets: DataFrame, labels: DataFrame, reduced: DataFrame | None = None, matcher: str = "anchor_pairs", fallback_on: str = "no_match", keep: str = "maximal", **options) -> DataFrame:
     """One decision per set that matches in some tier.
 
     The second tier only sees sets that the first left: those without a match, or with
-    ``fallback_on='unresolved'`` also the ambiguous ones. Tiers never mix.
+    ``fallback_on='unresolved'`` also the ambiguous ones. Tiers never mix. The first tier
+    is asked for its answers and for what it leaves; both meet the same shuffle.
     """
     match = matchers.MATCHERS[matcher]
     first = decide.unique_entity(match(sets, labels, **options), labels, keep)
     if reduced is None:
         return first
-    first = first.persist()  # asked for its answers and for what is left
     settled = first if fallback_on == "no_match" else first.filter("status = 'unique'")
     left = sets.join(settled.select("set_id"), "set_id", "left_anti")
     second = decide.unique_entity(match(left, reduced, **options), reduced, keep)
@@ -37,12 +39,30 @@ def resolve(records: DataFrame, labels: DataFrame, reduced: DataFrame | None = N
     """``record_id, entity_id, tier, status, n_match, n_maximal`` for every encoded record.
 
     Distinct token sets are decided once and joined back. Records without a known token
-    never enter a join on their (empty) set, so they can't crowd one task.
+    never enter a join on their (empty) set, so they can't crowd one task. Record ids must
+    be unique; ``resolve_titles`` has no such need.
     """
-    records = records.persist()  # read once for the distinct sets and once to join them back; lost blocks are recomputed
     sets, record_sets = encode.distinct_sets(records)
     decided = decide_sets(sets.select("set_id", "toks"), labels, reduced, **options)
-    return record_sets.join(decided, "set_id", "left").select("record_id", "entity_id", "tier", F.coalesce("status", F.lit("none")).alias("status"), F.coalesce("n_match", F.lit(0)).alias("n_match"), F.coalesce("n_maximal", F.lit(0)).alias("n_maximal"))
+    return _assigned(record_sets.join(decided, "set_id", "left"))
+
+
+def _assigned(rows: DataFrame) -> DataFrame:
+    return rows.select("record_id", "entity_id", "tier", F.coalesce("status", F.lit("none")).alias("status"), F.coalesce("n_match", F.lit(0)).alias("n_match"), F.coalesce("n_maximal", F.lit(0)).alias("n_maximal"))
+
+
+def resolve_titles(records: DataFrame, vocab: DataFrame, labels: DataFrame, reduced: DataFrame | None = None, encoder: Callable[..., DataFrame] = encode.titles, **options) -> DataFrame:
+    """The same from ``record_id, title``: each distinct title is cleaned, encoded and decided once.
+
+    Rows are read twice, for their distinct titles and to hand the decisions out; only
+    titles are shuffled in between, after a partial aggregation, and written once. Every input row gives one
+    row, whatever its ``record_id``; a null title is resolved to nothing.
+    """
+    titles = records.select("title").filter("title is not null").distinct()
+    encoded = stored(encoder(titles.select(F.col("title").alias("record_id"), "title"), vocab), "encoded-titles")
+    told = resolve(encoded, labels, reduced, **options)
+    told = told.filter("status <> 'none'").withColumnRenamed("record_id", "title")
+    return _assigned(records.select("record_id", "title").join(told, "title", "left"))
 
 
 @dataclass
@@ -58,6 +78,13 @@ class Prepared:
 def prepare(labels: DataFrame, non_critical: tuple[str, ...] = (), order: str = "rare_first") -> Prepared:
     """Encode label rows once; the dictionary of the original labels serves both tiers."""
     tokens = vocab.build(labels, order)
-    encoded = encode.labels(labels, tokens)
-    reduced = encode.labels(simplify.reduce(labels, non_critical), tokens, tier=2) if non_critical else None
-    return Prepared(labels, tokens, encoded, reduced)
+    return Prepared(labels, tokens, *tiers(labels, tokens, simplify.reduce(labels, non_critical) if non_critical else None))
+
+
+def tiers(labels: DataFrame, tokens: DataFrame, reduced: DataFrame | None = None) -> tuple[DataFrame, DataFrame | None]:
+    """Encoded labels and encoded reduced labels, written as one table."""
+    first = encode.labels(labels, tokens)
+    if reduced is None:
+        return stored(first, "encoded-labels"), None
+    both = stored(first.unionByName(encode.labels(reduced, tokens, tier=2)), "encoded-labels")
+    return both.filter("tier = 1"), both.filter("tier = 2")

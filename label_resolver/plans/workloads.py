@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..functions import text
 from ..operators import encode, labels, simplify, vocab
 from ..sources.tables import table
+from . import resolve
 
 
 @dataclass
@@ -23,11 +24,19 @@ class Workload:
 
     def encoded(self, order: str = "rare_first") -> tuple[DataFrame, DataFrame, DataFrame | None, DataFrame]:
         """``vocab, labels, reduced labels, record sets`` of the workload."""
-        tokens = vocab.build(self.labels, order).persist()
-        first = encode.labels(self.labels, tokens).persist()
-        second = None if self.non_critical is None else encode.labels(simplify.reduce_listed(self.labels, self.non_critical), tokens, tier=2).persist()
+        tokens, first, second = self.model(order)
         return tokens, first, second, encode.titles(self.records, tokens)
 
+    def model(self, order: str = "rare_first") -> tuple[DataFrame, DataFrame, DataFrame | None]:
+        """``vocab, labels, reduced labels``, each written once."""
+        tokens = vocab.build(self.labels, order)
+        return tokens, *resolve.tiers(self.labels, tokens, None if self.non_critical is None else simplify.reduce_listed(self.labels, self.non_critical))
+
+    def resolved(self, cascade: bool = True, **options) -> DataFrame:
+        """The assignment of the workload's records."""
+        tokens, first, second = self.model()
+        return resolve.resolve_titles(self.records, tokens, first, second if cascade else None, **options)
+
 
 def adjective() -> Column:
     return F.split_part("p_name", F.lit(" "), F.lit(1))
@@ -56,10 +65,14 @@ def _adjectives(part: DataFrame) -> DataFrame:
 
 
 def _offers(spark: SparkSession, sf_dir: str, with_size: bool = True) -> DataFrame:
+    """Offers with one of two titles of their part, with or without the adjective; both are made once per part."""
     part, line = table(spark, sf_dir, "part"), table(spark, sf_dir, "lineitem")
-    rows = line.join(part, F.col("l_partkey") == F.col("p_partkey"))
-    dropped = F.when((F.col("l_orderkey") + F.col("l_linenumber") + F.col("l_partkey")) % 5 != 0, adjective())
-    return rows.select(offer_id().alias("record_id"), F.concat_ws(" ", "p_brand", dropped, noun(), *([size()] if with_size else []), "p_type").alias("title"), text.key_of(text.token_set(F.concat_ws(" ", "p_brand", adjective(), noun(), *([size()] if with_size else [])))).alias("true_id"))
+    end = [noun(), *([size()] if with_size else [])]
+    true_id = text.key_of(text.token_set(F.concat_ws(" ", "p_brand", adjective(), *end)))
+    named = part.select("p_partkey", F.concat_ws(" ", "p_brand", adjective(), *end, "p_type").alias("_full"), F.concat_ws(" ", "p_brand", *end, "p_type").alias("_short"), true_id.alias("true_id"))
+    rows = line.join(named, F.col("l_partkey") == F.col("p_partkey"))
+    dropped = (F.col("l_orderkey") + F.col("l_linenumber") + F.col("l_partkey")) % 5 == 0
+    return rows.select(offer_id().alias("record_id"), F.when(dropped, F.col("_short")).otherwise(F.col("_full")).alias("title"), "true_id")
 
 
 def w1(spark: SparkSession, sf_dir: str, held_out: bool = False) -> Workload:

@@ -12,6 +12,7 @@ from .operators import baselines, clusters, curate, decide, encode, labels, matc
 from .plans import resolve, workloads
 from .plans.workloads import WORKLOADS
 from .sources.tables import table
+from .storage import stored
 from .streaming import stream
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -68,8 +69,8 @@ _TOP = "top AS (SELECT * FROM m a WHERE NOT EXISTS (SELECT 1 FROM m b WHERE b.tt
 _DEC = "nm_ AS (SELECT tt, tier, count(*) AS n_match FROM m GROUP BY ALL), d AS (SELECT tt, tier, CASE WHEN count(DISTINCT entity_id) = 1 THEN min(entity_id) END AS entity_id, CASE WHEN count(DISTINCT entity_id) = 1 THEN 'unique' ELSE 'ambiguous' END AS status, count(*) AS n_maximal FROM top GROUP BY ALL)"
 
 
-def _ctes(w: str, cascade: bool = False, wide: bool = False, maximal: bool = True) -> str:
-    lab, rec, reduces = _SQL_W[w]
+def _ctes(w: str | tuple[str, str, bool], cascade: bool = False, wide: bool = False, maximal: bool = True) -> str:
+    lab, rec, reduces = _SQL_W[w] if isinstance(w, str) else w
     parts = [lab, rec, _MATCH]
     if cascade and reduces:
         parts += [_NC, _RED]
@@ -98,19 +99,13 @@ SELECT tp, n_out, n_true, CASE WHEN n_out > 0 THEN tp / n_out ELSE 0 END AS p, C
 
 # --- Spark side ------------------------------------------------------------------
 def _assign(w: str, cascade: bool = True, **options) -> Query:
-    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-        load = WORKLOADS[w](spark, sf_dir)
-        _, first, second, described = load.encoded()
-        return resolve.resolve(described, first, second if cascade else None, **options)
-
-    return query
+    return lambda spark, sf_dir: WORKLOADS[w](spark, sf_dir).resolved(cascade, **options)
 
 
 def _scores(w: str, cascade: bool = True, **options) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         load = WORKLOADS[w](spark, sf_dir)
-        _, first, second, described = load.encoded()
-        return measures.pair_scores(resolve.resolve(described, first, second if cascade else None, **options), load.truth)
+        return measures.pair_scores(load.resolved(cascade, **options), load.truth)
 
     return query
 
@@ -158,8 +153,7 @@ def _maximal(w: str, by_lattice: bool = False) -> Query:
 
 def _w3_assigned(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, workloads.Workload]:
     load = workloads.w3(spark, sf_dir)
-    _, first, second, described = load.encoded()
-    return resolve.resolve(described, first, second).persist(), load
+    return stored(load.resolved(), "w3-assigned"), load
 
 
 def _w3_pairs(block_rows: int | None = None) -> Query:
@@ -181,12 +175,12 @@ def _trie_loss(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _fuzzy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Titles with the second letter of every noun left out, resolved with and without near tokens."""
+    """Titles with an x before every noun, resolved with and without near tokens."""
     load = workloads.w3(spark, sf_dir)
     spoilt = load.records.withColumn("title", F.regexp_replace("title", r"\b(widget|gizmo|anvil|plate)\b", "x$1"))
-    tokens, first, second, _ = load.encoded()
-    plain = resolve.resolve(encode.titles(spoilt, tokens), first, second)
-    near = resolve.resolve(encode.fuzzy_titles(spoilt, tokens), first, second)
+    tokens, first, second = load.model()
+    plain = resolve.resolve_titles(spoilt, tokens, first, second)
+    near = resolve.resolve_titles(spoilt, tokens, first, second, encoder=encode.fuzzy_titles)
     return measures.pair_scores(plain, load.truth).withColumn("mode", F.lit("exact")).unionByName(measures.pair_scores(near, load.truth).withColumn("mode", F.lit("fuzzy")))
 
 
@@ -270,8 +264,7 @@ def _curated(spark: SparkSession, sf_dir: str) -> DataFrame:
     raw = held.labels.select(F.col("label_key").alias("entity_key"), "origin", "tokens")
     both = labels.assign_entity_ids(labels.add_labels(raw, missing))
     load = workloads.Workload(both, held.records, held.truth, held.non_critical)
-    _, first, second, described = load.encoded()
-    return measures.pair_scores(resolve.resolve(described, first, second), load.truth)
+    return measures.pair_scores(load.resolved(), load.truth)
 
 
 def _line_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -282,8 +275,7 @@ def _line_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _top(spark: SparkSession, sf_dir: str) -> DataFrame:
     load = workloads.w1t(spark, sf_dir)
-    _, first, _, described = load.encoded()
-    return curate.unmatched_report(resolve.resolve(described, first), load.records, 20)
+    return curate.unmatched_report(load.resolved(cascade=False), load.records, 20)
 
 
 _RULES = [(r"(?i)\bwidget\b.*\bPROMO\b", "promo-widget"), (r"(?i)\bwidget\b", "widget"), (r"(?i)brand#1\b", "first-brand")]
@@ -308,8 +300,8 @@ def queries() -> dict[str, Query]:
         "w2_labels": _w("w2", lambda w: w.labels.select("label_id", "label_key", "origin")), "w2_assign": _assign("w2"), "w2_pair_scores": _scores("w2"),
         "w3_pairs": _w3_pairs(), "w3_pairs_blocked": _w3_pairs(3), "w3_pair_scores": _scores("w3"), "w3_scores_explicit": _w3_explicit,
         "w3_components": lambda s, d: clusters.components(clusters.pairs(_w3_assigned(s, d)[0])), "w3_ngram_assign": _ngram, "w3_fuzzy_scores": _fuzzy,
-        "w3_jaccard_pairs": _w("w3", lambda w: baselines.similarity_pairs(w.records, 0.9)), "w3_overlap_pairs": _w("w3", lambda w: baselines.pairwise(w.records, "overlap", 1.0, F.split_part("title", F.lit(" "), F.lit(1)))),
-        "w3_levenshtein_pairs": _w("w3", lambda w: baselines.pairwise(w.records, "levenshtein", 0.9, F.split_part("title", F.lit(" "), F.lit(1)))), "w3_minhash_pairs": _w("w3", lambda w: baselines.minhash_pairs(w.records, threshold=0.9)),
+        "w3_jaccard_pairs": _w("w3", lambda w: baselines.similarity_pairs(w.records, 0.75)), "w3_set_members": _w("w3", lambda w: baselines.set_members(w.records)), "w3_overlap_pairs": _w("w3", lambda w: baselines.pairwise(w.records, "overlap", 1.0, F.split_part("title", F.lit(" "), F.lit(1)))),
+        "w3_levenshtein_pairs": _w("w3", lambda w: baselines.pairwise(w.records, "levenshtein", 0.9, F.split_part("title", F.lit(" "), F.lit(1)))), "w3_minhash_pairs": _w("w3", lambda w: baselines.minhash_pairs(w.records, bands=24, rows=1, threshold=0.75)),
         "w3_levenshtein_pairs_all": _w("w3", lambda w: baselines.edit_pairs(w.records, 0.9)),
         "w3_similarity_clusters": _w("w3", lambda w: baselines.similarity_clusters(w.records, 0.9)), "w3_exact_title": _w("w3", lambda w: baselines.exact_title(w.records)), "w3_rules_assign": _w("w3", lambda w: baselines.rules(w.records, _RULES)),
         "w4_alias_labels": _w("w4", lambda w: w.labels.select("label_id", "entity_id", "alias_no", "label_key")), "w4_assign": _assign("w4"), "w4_pair_scores": _scores("w4"), "w4_line_round_trip": _line_round_trip,
@@ -328,6 +320,7 @@ _LABTOK = "lt_ AS (SELECT label_id, unnest(lt) AS token, generate_subscripts(lt,
 _BRAND = "split_part(title, ' ', 1)"
 _W3T = f"t AS (SELECT CAST(p_partkey AS VARCHAR) AS record_id, concat_ws(' ', p_brand, CASE WHEN p_partkey % 5 <> 0 THEN {_ADJ} END, {_NOUN}, p_type) AS title FROM part), u AS (SELECT record_id, title, {toks('title')} AS tt FROM t)"
 _J = "round(len(list_intersect(a.tt, b.tt)) / (len(a.tt) + len(b.tt) - len(list_intersect(a.tt, b.tt))), 6)"
+_DISTINCT_PAIRS = f"WITH {_W3T}, d AS (SELECT tt, min(record_id) AS record_id FROM u GROUP BY tt) SELECT a.record_id AS left_id, b.record_id AS right_id, {_J} AS score FROM d a JOIN d b ON a.record_id < b.record_id AND {_J} >= 0.75"
 _W3PAIRS = "pr AS (SELECT a.record_id AS left_id, b.record_id AS right_id FROM asg a JOIN asg b ON a.entity_id = b.entity_id AND a.record_id < b.record_id)"
 
 
@@ -361,7 +354,7 @@ def oracle_sql() -> dict[str, str]:
         "w2_stop_words": f"WITH {_PAGES}, {_STOP} SELECT w AS token, df FROM stop", "w2_labels": f"WITH {_SQL_W['w2'][0]} SELECT label_id, label_key, 'clean_site' AS origin FROM lab", "w2_assign": _ctes("w2") + _ASG, "w2_pair_scores": _ctes("w2") + _SCORE,
         "w3_pairs": f"{w3}, {_W3PAIRS} SELECT left_id, right_id FROM pr", "w3_pairs_blocked": f"{w3}, {_W3PAIRS} SELECT left_id, right_id FROM pr", "w3_pair_scores": w3 + _SCORE, "w3_scores_explicit": w3 + _SCORE,
         "w3_components": f"{w3} SELECT record_id, min(record_id) OVER (PARTITION BY entity_id) AS component FROM asg WHERE entity_id IS NOT NULL QUALIFY count(*) OVER (PARTITION BY entity_id) > 1",
-        "w3_jaccard_pairs": f"WITH {_W3T} SELECT a.record_id AS left_id, b.record_id AS right_id, {_J} AS score FROM u a JOIN u b ON a.record_id < b.record_id AND {_J} >= 0.9", "w3_minhash_pairs": f"WITH {_W3T} SELECT a.record_id AS left_id, b.record_id AS right_id, {_J} AS score FROM u a JOIN u b ON a.record_id < b.record_id AND {_J} >= 0.9",
+        "w3_jaccard_pairs": _DISTINCT_PAIRS, "w3_minhash_pairs": _DISTINCT_PAIRS, "w3_set_members": f"WITH {_W3T} SELECT record_id, min(record_id) OVER (PARTITION BY tt) AS set_id FROM u WHERE len(tt) > 0",
         "w3_overlap_pairs": f"WITH {_W3T} SELECT a.record_id AS left_id, b.record_id AS right_id, 1.0::DOUBLE AS score FROM u a JOIN u b ON a.record_id < b.record_id AND {_BRAND.replace('title', 'a.title')} = {_BRAND.replace('title', 'b.title')} AND len(list_intersect(a.tt, b.tt)) = least(len(a.tt), len(b.tt))",
         "w3_levenshtein_pairs": f"WITH {_W3T}, v AS (SELECT *, {key('tt')} AS s FROM u), p AS (SELECT a.record_id AS left_id, b.record_id AS right_id, round(1 - levenshtein(a.s, b.s) / greatest(length(a.s), length(b.s), 1), 6) AS score FROM v a JOIN v b ON a.record_id < b.record_id AND {_BRAND.replace('title', 'a.title')} = {_BRAND.replace('title', 'b.title')}) SELECT * FROM p WHERE score >= 0.9",
         "w3_levenshtein_pairs_all": f"WITH {_W3T}, v AS (SELECT *, {key('tt')} AS s FROM u), p AS (SELECT a.record_id AS left_id, b.record_id AS right_id, round(1 - levenshtein(a.s, b.s) / greatest(length(a.s), length(b.s), 1), 6) AS score FROM v a JOIN v b ON a.record_id < b.record_id) SELECT * FROM p WHERE score >= 0.9",

@@ -12,6 +12,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import stored
+
 
 def event_stream(spark: SparkSession, path: str, schema, files_per_trigger: int = 1) -> DataFrame:
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
@@ -20,11 +22,11 @@ def event_stream(spark: SparkSession, path: str, schema, files_per_trigger: int
 def resolve_stream(stream: DataFrame, label_keys: DataFrame, key: str = "title_key") -> DataFrame:
     """Stream against static labels: an equi-join on the canonical key, null entity where none fits. Stateless.
 
-    Beside a stream the labels are checkpointed first: their numbering isn't allowed inside
-    a streaming plan, and every micro-batch would repeat it.
+    Beside a stream the labels are written down first: what made them may not be allowed
+    inside a streaming plan, and every micro-batch would repeat it.
     """
     if stream.isStreaming:
-        label_keys = label_keys.checkpoint()
+        label_keys = stored(label_keys, "static-labels")
     return stream.join(label_keys.select(F.col("label_key").alias(key), "entity_id"), key, "left")
 
 
