@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..operators import encode, matchers
+from ..operators import matchers
 
 
 def trie_probe(spark: SparkSession, labels: DataFrame, limit: int = matchers.TRIE_LABELS):
@@ -78,7 +78,7 @@ def row_local_match(labels: DataFrame, toks: Column | str, limit: int = 1_000) -
 class LabelResolver(Estimator):
     """``fit`` learns the dictionary and both label tiers from label rows; the model resolves records with titles."""
 
-    def __init__(self, non_critical: tuple[str, ...] = (), matcher: str = "anchor", fallback_on: str = "no_match"):
+    def __init__(self, non_critical: tuple[str, ...] = (), matcher: str = "anchor_pairs", fallback_on: str = "no_match"):
         super().__init__()
         self.non_critical, self.matcher, self.fallback_on = tuple(non_critical), matcher, fallback_on
 
@@ -96,5 +96,4 @@ class LabelResolverModel(Model):
     def _transform(self, dataset: DataFrame) -> DataFrame:
         from ..plans import resolve
 
-        described = encode.titles(dataset, self.prepared.vocab)
-        return resolve.resolve(described, self.prepared.encoded, self.prepared.reduced, matcher=self.matcher, fallback_on=self.fallback_on)
+        return resolve.resolve_titles(dataset, self.prepared.vocab, self.prepared.encoded, self.prepared.reduced, matcher=self.matcher, fallback_on=self.fallback_on)

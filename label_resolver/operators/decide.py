@@ -13,8 +13,9 @@ def _grouped(matches: DataFrame, labels: DataFrame, keep: str) -> DataFrame:
 
     A set has as many matches as labels it contains, which is what bounds the list.
     """
-    sets = labels.select("label_id", "tier", F.col("toks").alias("_l"))
-    found = matches.join(sets, ["label_id", "tier"]).groupBy("set_id", "tier").agg(F.collect_set(F.struct("label_id", "entity_id", F.col("_l").alias("l"))).alias("_m"))
+    if "_l" not in matches.columns:  # not every matcher hands the label sets on
+        matches = matches.join(labels.select("label_id", "tier", F.col("toks").alias("_l")), ["label_id", "tier"])
+    found = matches.groupBy("set_id", "tier").agg(F.collect_set(F.struct("label_id", "entity_id", F.col("_l").alias("l"))).alias("_m"))
     if keep == "all":
         return found.withColumn("_top", F.col("_m"))
     smaller = lambda x, y: (F.size(x["l"]) < F.size(y["l"])) & (F.size(F.array_except(x["l"], y["l"])) == 0)

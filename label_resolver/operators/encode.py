@@ -24,44 +24,57 @@ def with_anchor(sets: DataFrame) -> DataFrame:
     return sets.select("label_id", "entity_id", "tier", "toks", F.size("toks").alias("size"), F.col("toks")[0].alias("first_id"))
 
 
-def _by_title(records: DataFrame, tokens: str | None, encoded: Callable[[DataFrame], DataFrame]) -> DataFrame:
+def exact(told: DataFrame, vocab: DataFrame) -> DataFrame:
+    """From ``_key, _w`` (a distinct title and its words) to ``_key, toks`` where a word is in the dictionary.
+
+    Titles that are already dealt by ``_key`` stay where they are. The outer form of explode
+    matters: the plain one makes the optimiser test the words of every record for emptiness
+    below the step that finds the distinct titles.
+    """
+    each = told.select("_key", F.explode_outer("_w").alias("token")).join(vocab.select("token", "token_id"), "token")
+    return each.groupBy("_key").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))
+
+
+def near(told: DataFrame, vocab: DataFrame, max_edits: int = 1) -> DataFrame:
+    """As ``exact`` with misspelt words counted as the tokens they are close to."""
+    words = told.select("_key", F.explode_outer("_w").alias("token"))
+    return words.join(fuzzy_tokens(words, vocab, max_edits), "token").groupBy("_key").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))
+
+
+def strings(told: DataFrame, vocab: DataFrame | None = None) -> DataFrame:
+    """The words themselves as sorted sets, without a dictionary."""
+    return told.select("_key", F.array_sort(F.array_distinct("_w")).alias("toks")).filter(F.size("toks") > 0)
+
+
+def _by_title(records: DataFrame, vocab: DataFrame, tokens: str | None, encoder: Callable[..., DataFrame]) -> DataFrame:
     """``record_id, toks`` for every row, with each distinct title encoded once.
 
-    ``encoded`` gets ``_key, _w`` (a title and its words) and returns ``_key, toks`` where
-    it knows a word. Rows keep their own titles even if they share a ``record_id``; null
-    titles and titles without a known word have the empty set.
+    Rows keep their own titles even if they share a ``record_id``; null titles and titles
+    without a known word have the empty set.
     """
     key = F.col(tokens) if tokens else F.col("title")
     rows = records.select("record_id", key.alias("_key"))
-    titles = rows.filter(F.col("_key").isNotNull()).select("_key").distinct()
-    told = encoded(titles.select("_key", (F.array_distinct("_key") if tokens else text.token_set("_key")).alias("_w")))
+    told = rows.filter(F.col("_key").isNotNull()).select("_key").distinct()
+    told = encoder(told.select("_key", (F.array_distinct("_key") if tokens else text.token_set("_key")).alias("_w")), vocab)
     return rows.join(told, "_key", "left").select("record_id", F.coalesce("toks", F.array().cast("array<int>")).alias("toks"))
 
 
-def titles(records: DataFrame, vocab: DataFrame, mode: str = "auto", tokens: str | None = None) -> DataFrame:
+def titles(records: DataFrame, vocab: DataFrame, mode: str = "join", tokens: str | None = None) -> DataFrame:
     """``record_id, toks``, one row per input row; words outside the dictionary are dropped, which loses no match.
 
     ``join`` encodes each distinct title once and joins it back, and suits any dictionary.
     ``map`` holds the dictionary as one value beside each row and shuffles nothing, but
-    looks through it word by word, so it only suits small ones, which is checked. ``auto``
-    takes ``map`` up to ``MAP_TOKENS`` words.
+    looks through it word by word, so it only suits small ones, which is checked.
     """
-    if mode != "join":
-        n = vocab.count()
-        if mode == "map" and n > MAP_TOKENS:
-            raise ValueError(f"{n} tokens are too many for one map value; use mode='join'")
-        if n <= MAP_TOKENS:
-            words = F.col(tokens) if tokens else text.token_set("title")
-            table = vocab.agg(F.map_from_entries(F.collect_list(F.struct("token", "token_id"))).alias("_map"))
-            ids = F.filter(F.transform(F.col("_w"), lambda w: F.try_element_at(F.col("_map"), w)), lambda i: i.isNotNull())
-            known = records.select("record_id", words.alias("_w")).join(F.broadcast(table)).select("record_id", F.array_sort(F.array_distinct(ids)).alias("toks"))
-            return known.select("record_id", F.coalesce("toks", F.array().cast("array<int>")).alias("toks"))
-
-    def joined(told: DataFrame) -> DataFrame:
-        each = told.select("_key", F.explode("_w").alias("token")).join(vocab.select("token", "token_id"), "token")
-        return each.groupBy("_key").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))
-
-    return _by_title(records, tokens, joined)
+    if mode == "join":
+        return _by_title(records, vocab, tokens, exact)
+    if (n := vocab.count()) > MAP_TOKENS:
+        raise ValueError(f"{n} tokens are too many for one map value; use mode='join'")
+    words = F.col(tokens) if tokens else text.token_set("title")
+    table = vocab.agg(F.map_from_entries(F.collect_list(F.struct("token", "token_id"))).alias("_map"))
+    ids = F.filter(F.transform(F.col("_w"), lambda w: F.try_element_at(F.col("_map"), w)), lambda i: i.isNotNull())
+    known = records.select("record_id", words.alias("_w")).join(F.broadcast(table)).select("record_id", F.array_sort(F.array_distinct(ids)).alias("toks"))
+    return known.select("record_id", F.coalesce("toks", F.array().cast("array<int>")).alias("toks"))
 
 
 def keep_strings(df: DataFrame, id_col: str = "record_id", tokens: str | None = None) -> DataFrame:
@@ -96,7 +109,7 @@ def fuzzy_tokens(words: DataFrame, vocab: DataFrame, max_edits: int = 1, min_len
             out = out.withColumn("_v", F.array_distinct(F.concat("_v", shorter)))
         return out.withColumn("_v", F.explode("_v"))
 
-    unknown = words.select("token").distinct().join(vocab, "token", "left_anti").filter(F.length("token") >= min_length)
+    unknown = words.filter("token is not null").select("token").distinct().join(vocab, "token", "left_anti").filter(F.length("token") >= min_length)
     known = vocab.select(F.col("token").alias("known"), "token_id").filter(F.length("known") >= min_length)
     near = variants(unknown, "token").join(variants(known, "known"), "_v").select("token", "known", "token_id").distinct()
     near = near.filter(F.levenshtein("token", "known") <= max_edits).select("token", "token_id")
@@ -104,11 +117,6 @@ def fuzzy_tokens(words: DataFrame, vocab: DataFrame, max_edits: int = 1, min_len
     return exact.unionByName(near)
 
 
-def fuzzy_titles(records: DataFrame, vocab: DataFrame, max_edits: int = 1) -> DataFrame:
+def fuzzy_titles(records: DataFrame, vocab: DataFrame) -> DataFrame:
     """As ``titles`` with misspelt words counted as the tokens they are close to."""
-
-    def near(told: DataFrame) -> DataFrame:
-        words = told.select("_key", F.explode("_w").alias("token"))
-        return words.join(fuzzy_tokens(words, vocab, max_edits), "token").groupBy("_key").agg(F.array_sort(F.collect_set("token_id")).alias("toks"))
-
-    return _by_title(records, None, near)
+    return _by_title(records, vocab, None, near)

@@ -36,11 +36,12 @@ def scan(sets: DataFrame, labels: DataFrame) -> DataFrame:
     return left.crossJoin(right).filter(is_subset("_l", "_t")).select(*OUT)
 
 
-def anchor(sets: DataFrame, labels: DataFrame, broadcast: bool | None = None, anchor_policy: str = "initial", vocab: DataFrame | None = None) -> DataFrame:
+def anchor(sets: DataFrame, labels: DataFrame, broadcast: bool | None = None, anchor_policy: str = "initial", vocab: DataFrame | None = None, tokens: bool = False) -> DataFrame:
     """Index on one token per label: a set only meets the labels anchored at one of its tokens.
 
     ``initial`` anchors at the smallest id, ``rarest`` at the token with least document
     frequency in ``vocab``. A contained label's anchor is in the set, so none is missed.
+    ``tokens`` adds the label's own set as ``_l``.
     """
     keyed = labels.select("label_id", "entity_id", "tier", F.col("toks").alias("_l"), F.col("first_id").alias("_a"))
     if anchor_policy == "rarest":
@@ -49,26 +50,28 @@ def anchor(sets: DataFrame, labels: DataFrame, broadcast: bool | None = None, an
         keyed = keyed.drop("_a").join(rare, ["label_id", "tier"])
     probes = sets.filter(F.size("toks") > 0).select("set_id", "toks", F.explode("toks").alias("_w"))
     inside = (F.size("_l") <= F.size("toks")) & (F.size(F.array_except("_l", "toks")) == 0)
-    return probes.join(_small(keyed, broadcast), (F.col("_w") == F.col("_a")) & inside).select(*OUT)
+    return probes.join(_small(keyed, broadcast), (F.col("_w") == F.col("_a")) & inside).select(*OUT, *(["_l"] if tokens else []))
 
 
-def anchor_pairs(sets: DataFrame, labels: DataFrame, broadcast: bool | None = None) -> DataFrame:
+def anchor_pairs(sets: DataFrame, labels: DataFrame, broadcast: bool | None = None, tokens: bool = False) -> DataFrame:
     """Index on the two initial tokens of a label, the first two levels of the sorted trie.
 
     A set of up to ``PAIR_TOKENS`` tokens meets the labels whose initial pair it holds, and
     the labels of one token. A longer set would have too many pairs and meets the labels at
-    each of its tokens instead, as with ``anchor``.
+    each of its tokens instead, as with ``anchor``. Sets that are dealt by their id stay
+    where they are if the labels are broadcast.
     """
-    one, any_second = F.lit(-1), F.lit(-2)  # no token has a negative number
+    kind = labels.schema["toks"].dataType.elementType
+    one, any_second = F.lit(-1).cast(kind), F.lit(-2).cast(kind)  # no token is a negative number
     second = F.when(F.col("size") > 1, F.col("toks")[1]).otherwise(one)
     keyed = labels.select("label_id", "entity_id", "tier", F.col("toks").alias("_l"), F.col("first_id").alias("_a"), F.explode(F.array(second, any_second)).alias("_b"))
     t = F.col("toks")
     pair = lambda x, y: F.struct(x.alias("a"), y.alias("b"))
     pairs = F.flatten(F.transform(t, lambda x, i: F.transform(F.slice(t, i + 2, F.size(t)), lambda y: pair(x, y))))
     short = F.concat(F.transform(t, lambda x: pair(x, one)), pairs)
-    probes = sets.filter(F.size("toks") > 0).select("set_id", "toks", F.explode(F.when(F.size(t) <= PAIR_TOKENS, short).otherwise(F.transform(t, lambda x: pair(x, any_second)))).alias("_p"))
+    probes = sets.select("set_id", "toks", F.explode_outer(F.when(F.size(t) <= PAIR_TOKENS, short).otherwise(F.transform(t, lambda x: pair(x, any_second)))).alias("_p"))
     inside = (F.size("_l") <= F.size("toks")) & (F.size(F.array_except("_l", "toks")) == 0)
-    return probes.join(_small(keyed, broadcast), (F.col("_p.a") == F.col("_a")) & (F.col("_p.b") == F.col("_b")) & inside).select(*OUT)
+    return probes.join(_small(keyed, broadcast), (F.col("_p.a") == F.col("_a")) & (F.col("_p.b") == F.col("_b")) & inside).select(*OUT, *(["_l"] if tokens else []))
 
 
 def label_ranges(labels: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -208,4 +211,6 @@ def candidates(sets: DataFrame, labels: DataFrame) -> DataFrame:
     return tested.join(all_pairs)
 
 
+#: Matchers that can hand on the label sets they compared.
+WITH_TOKENS = ("anchor", "anchor_pairs")
 MATCHERS = {"scan": scan, "anchor": anchor, "anchor_pairs": anchor_pairs, "anchor_ranges": anchor_ranges, "counting": counting, "trie": trie, "trie_levels": trie_levels}

@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import text
@@ -22,12 +22,12 @@ def resolve_strings(load: workloads.Workload) -> DataFrame:
         return encode.with_anchor(rows.select("label_id", "entity_id", F.lit(tier).alias("tier"), F.array_sort(F.array_distinct("tokens")).alias("toks")))
 
     reduced = None if load.non_critical is None else sets(simplify.reduce_listed(load.labels, load.non_critical), 2)
-    return resolve.resolve_titles(load.records, load.labels, sets(load.labels, 1), reduced, encoder=lambda rows, _: encode.keep_strings(rows), matcher="anchor")
+    return resolve.resolve_titles(load.records, load.labels, sets(load.labels, 1), reduced, encoder=encode.strings)
 
 
-def uncleaned_titles(rows: DataFrame, tokens: DataFrame) -> DataFrame:
-    """Titles split at blanks as they are written, neither lower-cased nor cleaned."""
-    return encode.titles(rows.withColumn("_raw", F.array_sort(F.array_distinct(F.split("title", " ")))), tokens, "join", tokens="_raw")
+def as_written(title: str) -> Column:
+    """A title's words split at blanks, neither lower-cased nor cleaned."""
+    return F.array_distinct(F.split(title, " "))
 
 
 def ablation(spark: SparkSession, sf_dir: str, workload: str = "w1") -> DataFrame:
@@ -37,7 +37,7 @@ def ablation(spark: SparkSession, sf_dir: str, workload: str = "w1") -> DataFram
     runs: dict[str, Callable[[], DataFrame]] = {
         "full": lambda: resolve.resolve_titles(load.records, tokens, first, second),
         "all_matches_kept": lambda: resolve.resolve_titles(load.records, tokens, first, second, keep="all"),
-        "no_cleaning": lambda: resolve.resolve_titles(load.records, tokens, first, second, encoder=uncleaned_titles),
+        "no_cleaning": lambda: resolve.resolve_titles(load.records, tokens, first, second, words=as_written),
     }
     if second is not None:
         runs["one_tier"] = lambda: resolve.resolve_titles(load.records, tokens, first)
@@ -73,8 +73,8 @@ def resolution_clock(load: workloads.Workload, runs: int = 3, pairs_path: str |
 def phases(load: workloads.Workload) -> dict[str, float]:
     """Seconds of growing prefixes of the resolution step: read, clean, encode, match, decide and assign."""
     tokens, first, second = load.model()
-    titles = load.records.select("title").filter("title is not null").distinct().select(F.col("title").alias("record_id"), "title")
-    encoded = lambda: encode.distinct_sets(encode.titles(titles, tokens))[0]
+    titles = resolve.distinct_titles(load.records).select("_key", text.token_set("_key").alias("_w"))
+    encoded = lambda: encode.exact(titles, tokens).withColumnRenamed("_key", "set_id")
     return measures.phase_times({
         "read": lambda: load.records, "read_clean": lambda: load.records.select("record_id", text.token_set("title").alias("t")), "distinct_titles_encoded": encoded,
         "matched": lambda: matchers.anchor_pairs(encoded(), first), "decided": lambda: resolve.decide_sets(encoded(), first, second), "assigned": lambda: resolve.resolve_titles(load.records, tokens, first, second),

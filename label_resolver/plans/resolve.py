@@ -5,29 +5,43 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import text
 from ..operators import decide, encode, matchers, simplify, vocab
 from ..storage import stored
 
 ASSIGNED = ("record_id", "entity_id", "tier", "status", "n_match", "n_maximal")
 
 
-def decide_sets(sets: DataFrame, labels: DataFrame, reduced: DataFrame | None = None, matcher: str = "anchor_pairs", fallback_on: str = "no_match", keep: str = "maximal", **options) -> DataFrame:
+#: Which tier's answer a set takes, by fallback: the answer of the smallest rank.
+_UNIQUE_FIRST = "CASE WHEN tier = 2 THEN 1 WHEN status = 'unique' THEN 0 ELSE 2 END"
+
+
+def decide_sets(sets: DataFrame, labels: DataFrame, reduced: DataFrame | None = None, matcher: str = "anchor_pairs", fallback_on: str = "no_match", keep: str = "maximal", together: bool = True, **options) -> DataFrame:
     """One decision per set that matches in some tier.
 
-    The second tier only sees sets that the first left: those without a match, or with
-    ``fallback_on='unresolved'`` also the ambiguous ones. Tiers never mix. The first tier
-    is asked for its answers and for what it leaves; both meet the same shuffle.
+    The reduced labels answer for sets without a match among the full labels, or with
+    ``fallback_on='unresolved'`` also for the ambiguous ones. Tiers never mix. With
+    ``together`` both tiers are probed at once and a set takes the answer that counts, so
+    sets dealt by their id are not moved again; without, the second tier only meets the
+    sets that the first one left, at the price of an anti-join.
     """
     match = matchers.MATCHERS[matcher]
-    first = decide.unique_entity(match(sets, labels, **options), labels, keep)
+    if matcher in matchers.WITH_TOKENS:
+        options = options | {"tokens": True}
+    one_tier = lambda some, tier: decide.unique_entity(match(some, tier, **options), tier, keep)
     if reduced is None:
-        return first
+        return one_tier(sets, labels)
+    if together:
+        rank = F.col("tier") if fallback_on == "no_match" else F.expr(_UNIQUE_FIRST)
+        answer = F.min_by(F.struct("tier", "entity_id", "status", "n_match", "n_maximal"), rank)
+        return one_tier(sets, labels.unionByName(reduced)).groupBy("set_id").agg(answer.alias("_a")).select("set_id", "_a.*")
+    first = one_tier(sets, labels)
     settled = first if fallback_on == "no_match" else first.filter("status = 'unique'")
     left = sets.join(settled.select("set_id"), "set_id", "left_anti")
-    second = decide.unique_entity(match(left, reduced, **options), reduced, keep)
+    second = one_tier(left, reduced)
     if fallback_on == "no_match":
         return first.unionByName(second)
     # A set that stays unresolved in both tiers keeps its first answer.
@@ -51,17 +65,22 @@ def _assigned(rows: DataFrame) -> DataFrame:
     return rows.select("record_id", "entity_id", "tier", F.coalesce("status", F.lit("none")).alias("status"), F.coalesce("n_match", F.lit(0)).alias("n_match"), F.coalesce("n_maximal", F.lit(0)).alias("n_maximal"))
 
 
-def resolve_titles(records: DataFrame, vocab: DataFrame, labels: DataFrame, reduced: DataFrame | None = None, encoder: Callable[..., DataFrame] = encode.titles, **options) -> DataFrame:
+def distinct_titles(records: DataFrame) -> DataFrame:
+    """``_key``: the distinct titles, dealt by their text."""
+    return records.select(F.col("title").alias("_key")).filter("_key is not null").distinct()
+
+
+def resolve_titles(records: DataFrame, vocab: DataFrame, labels: DataFrame, reduced: DataFrame | None = None, encoder: Callable[..., DataFrame] = encode.exact, words: Callable[[str], Column] = text.token_set, **options) -> DataFrame:
     """The same from ``record_id, title``: each distinct title is cleaned, encoded and decided once.
 
-    Rows are read twice, for their distinct titles and to hand the decisions out; only
-    titles are shuffled in between, after a partial aggregation, and written once. Every input row gives one
-    row, whatever its ``record_id``; a null title is resolved to nothing.
+    Distinct titles are dealt by their text and stay there: with
+    dictionary and labels broadcast, encoding, matching and deciding add no shuffle. Rows
+    are read again to hand the decisions out. Every input row gives one row, whatever its
+    ``record_id``; a null title is resolved to nothing.
     """
-    titles = records.select("title").filter("title is not null").distinct()
-    encoded = stored(encoder(titles.select(F.col("title").alias("record_id"), "title"), vocab), "encoded-titles")
-    told = resolve(encoded, labels, reduced, **options)
-    told = told.filter("status <> 'none'").withColumnRenamed("record_id", "title")
+    titles = distinct_titles(records)
+    sets = encoder(titles.select("_key", words("_key").alias("_w")), vocab).withColumnRenamed("_key", "set_id")
+    told = decide_sets(sets, labels, reduced, **options).withColumnRenamed("set_id", "title")
     return _assigned(records.select("record_id", "title").join(told, "title", "left"))
 
 

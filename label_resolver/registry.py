@@ -180,7 +180,7 @@ def _fuzzy(spark: SparkSession, sf_dir: str) -> DataFrame:
     spoilt = load.records.withColumn("title", F.regexp_replace("title", r"\b(widget|gizmo|anvil|plate)\b", "x$1"))
     tokens, first, second = load.model()
     plain = resolve.resolve_titles(spoilt, tokens, first, second)
-    near = resolve.resolve_titles(spoilt, tokens, first, second, encoder=encode.fuzzy_titles)
+    near = resolve.resolve_titles(spoilt, tokens, first, second, encoder=encode.near)
     return measures.pair_scores(plain, load.truth).withColumn("mode", F.lit("exact")).unionByName(measures.pair_scores(near, load.truth).withColumn("mode", F.lit("fuzzy")))
 
 
