@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .support import ROW, materialise, small, with_row
+from .support import ROW, materialise, own_names_aside, small, with_row
 
 #: Code points of the normalised text that the second step hashes.
 PREFIX_CHARS = 64
@@ -76,6 +76,7 @@ def refine(docs: DataFrame, id_col: str = "doc_id", text: str = "text", digest_a
     )
 
 
+@own_names_aside
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` without the rows whose text equals that of a row that stays; same columns."""
     rows = with_row(docs)
@@ -83,6 +84,7 @@ def keep_first(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> D
     return rows.join(small(gone, gone.count()), ROW, "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
+@own_names_aside
 def report(docs: DataFrame) -> DataFrame:
     """The contract's table over every row, dropped ones too."""
     out = refine(with_row(docs), digest_all=True)

@@ -14,6 +14,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -26,7 +27,7 @@ SAMPLE, SAMPLE_TOTAL = 800, 20_000
 #: Texts whose cosine is below this quantile of their language's sample are rejected.
 REJECT_QUANTILE = 0.005
 
-_LETTER = re.compile(r"[^\W\d_]")
+_LETTER = regex.compile(r"\p{L}")  # the letter categories; number signs such as ½ or Ⅷ are none
 _NOISE = re.compile(rb"[\x00-\x1f!-@\[-`{-\x7f]+")
 
 
@@ -98,7 +99,7 @@ def fit(docs: DataFrame, allowed: Column | None = None, sample: int = SAMPLE, to
     there are so many languages that ``total`` would be passed, and one at least. A language
     with more rows is thinned by a rate that follows from its count.
     """
-    usable = docs.select("doc_id", "lang", "text").filter(F.col("lang").isNotNull() & F.col("text").rlike(r"[\p{L}\p{Nl}\p{No}]"))
+    usable = docs.select("doc_id", "lang", "text").filter(F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}"))
     usable = usable if allowed is None else usable.filter(allowed)
     usable = usable.withColumn("_u", (F.xxhash64("doc_id") / F.lit(float(1 << 64))) + 0.5)
     sizes = materialise(usable.groupBy("lang").agg(F.count("*").alias("_n"), F.min("_u").alias("_least")), "language-sizes")
@@ -143,7 +144,12 @@ def fold(doc_id: str = "doc_id") -> Column:
 
 
 def report(docs: DataFrame) -> DataFrame:
-    """The contract's table: learn from folds 0 and 2, predict every whole text."""
+    """The contract's table: learn from folds 0 and 2, predict every whole text.
+
+    Null texts and texts without a letter are ``und`` with score 0; of equally near
+    centroids the first by language name wins. An empty table gives no rows, a table
+    without a usable language gives ``und`` everywhere.
+    """
     model = fit(docs, fold() != 1)
     out = identify(docs, model)
     return out.select("doc_id", (fold() == 1).alias("held_out"), "lang_pred", "score", "rejected")

@@ -15,7 +15,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import ROW, batch_of, materialise, slices, with_row
+from .support import ROW, batch_of, materialise, own_names_aside, slices, with_row
 
 #: Distinct sites that make a line boilerplate, log2 of sketch buckets, and the relative zone counted exactly.
 SITES, LG_K, NEAR = 10, 11, 0.25
@@ -45,7 +45,8 @@ def _lines(rows: DataFrame) -> DataFrame:
 def boilerplate(lines: DataFrame, sites: int = SITES) -> DataFrame:
     """``key``: hashes of the lines found on at least ``sites`` distinct sites, exactly.
 
-    A line needs as many occurrences as sites, so rarer ones never get a sketch.
+    A line needs as many occurrences as sites, so rarer ones never get a sketch. Blank lines
+    never get here; repeated rows and ties change nothing, as sites are counted once.
     """
     often = lines.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") >= sites).select("key")
     spread = materialise(lines.join(often, "key", "left_semi").groupBy("key").agg(F.hll_sketch_estimate(F.hll_sketch_agg("site", LG_K)).alias("estimate")), "line-spread")
@@ -55,6 +56,7 @@ def boilerplate(lines: DataFrame, sites: int = SITES) -> DataFrame:
     return sure.unionByName(exact)
 
 
+@own_names_aside
 def remove(docs: DataFrame, sites: int = SITES) -> DataFrame:
     """``docs`` plus ``_n_lines, _n_removed`` with boilerplate lines cut from the text; other lines stay as they are.
 
@@ -89,6 +91,7 @@ def remove(docs: DataFrame, sites: int = SITES) -> DataFrame:
     return marked.select(*kept, F.col("_lr_cut.n_lines").alias("_n_lines"), F.col("_lr_cut.n_removed").alias("_n_removed"))
 
 
+@own_names_aside
 def report(docs: DataFrame) -> DataFrame:
     """One row per document: its lines, the removed ones, and a digest of what is left (null text: empty)."""
     out = remove(docs.select("doc_id", "text", "source"))

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import ROW, batch_of, discard, give_back, materialise, slices, small, with_row
+from .support import ROW, batch_of, discard, give_back, materialise, own_names_aside, slices, small, with_row
 
 SHINGLE, SIMILARITY = 5, 0.8
 #: 24 bands of 6 registers with equal weights: a pair at 0.8 shares a band with probability 0.9993.
@@ -365,14 +365,20 @@ def _with_keeper(found: DataFrame) -> DataFrame:
     return joined.select(ROW, "_id", F.when(one, F.col("_id")).otherwise(F.col("class_id")).alias("class_id"), F.when(one, F.col(ROW)).otherwise(F.col("keep_row")).alias("keep_row"), F.coalesce("class_size", F.lit(1).cast("long")).alias("class_size"))
 
 
+@own_names_aside
 def report(docs: DataFrame) -> DataFrame:
     """One row per document: ``doc_id, class_id`` (smallest id of the class), ``class_size, kept``."""
     out = _with_keeper(classes(with_row(docs)))
     return out.select(F.col("_id").alias("doc_id"), "class_id", "class_size", (F.col(ROW) == F.col("keep_row")).alias("kept"))
 
 
+@own_names_aside
 def keep_one(docs: DataFrame) -> DataFrame:
-    """``docs`` with one row per class, that of the smallest id; same columns."""
+    """``docs`` with one row per class, that of the smallest id; same columns.
+
+    Null ids come last, of equal ids the first row stays; null, empty and blank texts are
+    alone in their classes and stay. An empty table gives no rows.
+    """
     rows = with_row(docs)
     gone = materialise(_with_keeper(classes(rows)).filter(F.col(ROW) != F.col("keep_row")).select(ROW), "near-gone")
     return rows.join(small(gone, gone.count()), ROW, "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import BROADCAST_ROWS, ROW, batch_of, give_back, materialise, slices, small, with_row
+from .support import BROADCAST_ROWS, ROW, batch_of, give_back, materialise, own_names_aside, slices, small, with_row
 
 KINDS = ("email", "ip", "card", "phone")
 #: Words on either side of an entity that count as its context.
@@ -238,6 +238,7 @@ def _own_terms(part: pa.RecordBatch, shared) -> list[dict[str, float]]:
     return [{x["term"]: x["share"] for x in own or ()} for own in part.column(OWN).to_pylist()]
 
 
+@own_names_aside
 def report(docs: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     """The contract's table over every row; base spans stay as they are, terms come after them."""
     terms = TermSet(docs, limit)
@@ -272,6 +273,7 @@ def redact(text: str | None, terms: dict[str, float]) -> str | None:
     return "".join([*out, text[at:]])
 
 
+@own_names_aside
 def sanitise(docs: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     """``docs`` with redacted texts and, where the column exists, ``n_chars`` brought up to date; same columns, all rows."""
     terms = TermSet(docs, limit)

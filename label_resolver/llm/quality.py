@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .support import batch_of, discard, give_back, materialise, slices, small
+from .support import batch_of, discard, give_back, materialise, own_names_aside, slices, small
 
 SYMBOLS = "#*$%&|<>"
 #: Share of good documents that all rules of a stratum together may reject, and the error probability of that claim.
@@ -169,12 +169,14 @@ def judge(measured: DataFrame, cutoffs: DataFrame) -> DataFrame:
     return judged.withColumn("base_failed", base).withColumn("kept", ~base & ~over)
 
 
+@own_names_aside
 def report(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The contract's table over every row. An empty table gives no rows."""
     measured = materialise(signals(docs), "quality-signals")
     return judge(measured, fit(measured, labels)).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
+@own_names_aside
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """``docs`` without the documents that a rule rejects; same columns.
 

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .support import ROW, batch_of, materialise, with_row
+from .support import ROW, batch_of, materialise, own_names_aside, with_row
 
 #: Bytes that a row costs besides its text.
 ROW_BYTES = 16
@@ -33,6 +33,7 @@ def _running(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total, index = total + int(size.sum()), index + len(size)
 
 
+@own_names_aside
 def shard(docs: DataFrame, shards: int = 40) -> DataFrame:
     """``doc_id, size, text_crc32, shard, slot``: row order is id, then checksum, then input order.
 
@@ -50,10 +51,10 @@ def shard(docs: DataFrame, shards: int = 40) -> DataFrame:
     totals = local.groupBy("part").agg(F.sum("size").alias("bytes"), F.count("*").alias("rows"))
     before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     offsets = totals.select("part", F.coalesce(F.sum("bytes").over(before), F.lit(0)).alias("_bytes"), F.coalesce(F.sum("rows").over(before), F.lit(0)).alias("_rows"), F.sum("bytes").over(Window.partitionBy()).alias("_all"))
-    middle = F.col("_bytes") + F.col("local_start") + F.floor(F.col("size") / 2)
+    # Whole numbers throughout: doubles would round offsets beyond 2^53 bytes.
     placed = local.join(F.broadcast(offsets), "part").select(
         "doc_id", "size", "text_crc32", (F.col("_rows") + F.col("local_index")).alias("_index"),
-        F.least(F.floor(middle * F.lit(shards) / F.col("_all")), F.lit(shards - 1)).cast("int").alias("shard"),
+        F.least(F.expr(f"(cast(_bytes + local_start + (size div 2) as decimal(38, 0)) * {int(shards)}) div _all"), F.lit(shards - 1)).cast("int").alias("shard"),
     )
     firsts = placed.groupBy("shard").agg(F.min("_index").alias("_first"))
     return placed.join(F.broadcast(firsts), "shard").select("doc_id", "size", "text_crc32", "shard", (F.col("_index") - F.col("_first")).alias("slot"))

@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import wraps
 
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.errors import AnalysisException
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import dropped, stored
+
 #: Column that identifies an input row while an operator works on it.
 ROW = "_lr_row"
 
@@ -18,41 +20,64 @@ ROW = "_lr_row"
 BROADCAST_ROWS = 1_000_000
 
 
-def scratch_path(spark: SparkSession, name: str) -> str:
-    """A fresh folder below ``spark.checkpoint.dir``, which executors share.
-
-    Where that setting is absent (tests, one machine) a temporary folder stands in.
-    """
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/label_resolver"
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+def materialise(df: DataFrame, name: str) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back, which cuts its lineage; deleted at the end of the driver's process at the latest."""
+    return stored(df, name)
 
 
-def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back, which cuts its lineage."""
-    spark = df.sparkSession
-    path = scratch_path(spark, name)
-    df.write.option("compression", "zstd").parquet(path)
-    out = spark.read.schema(df.schema).parquet(path)
-    out._lr_path = path
-    return out
+def discard(*frames: DataFrame) -> None:
+    """Delete the files behind frames made by ``materialise``, once nothing reads them."""
+    dropped(*frames)
 
 
-def discard(df: DataFrame) -> None:
-    """Delete the files behind a frame made by ``materialise``."""
-    path = getattr(df, "_lr_path", None)
-    if path:
-        jvm, conf = df.sparkSession._jvm, df.sparkSession._jsparkSession.sessionState().newHadoopConf()
-        where = jvm.org.apache.hadoop.fs.Path(path)
-        where.getFileSystem(conf).delete(where, True)
+def _scan_of_files(docs: DataFrame) -> bool:
+    """Whether the frame is one Parquet scan with projections and filters that don't vary."""
+    plan = docs._jdf.queryExecution().optimizedPlan()
+    if not plan.deterministic():
+        return False
+    while plan.nodeName() in ("Project", "Filter"):
+        plan = plan.children().apply(0)
+    if plan.nodeName() != "LogicalRelation" and not plan.nodeName().startswith("Relation"):
+        return False
+    try:
+        docs.select("_metadata.file_path", "_metadata.row_index")
+    except AnalysisException:
+        return False
+    return True
 
 
 def with_row(docs: DataFrame) -> DataFrame:
-    """Give every input row an identity that repeated or null ids can't blur.
+    """Give every input row an identity that repeated or null ids can't blur: the column ``_lr_row``.
 
-    The number follows from the scan's partitions and the place within them, so a
-    recomputed partition and a second scan of the same files give the same numbers.
+    It is the number of the row's file, in the order of their names, and the row's place in
+    the file, so every later scan gives the same numbers however it is cut into partitions.
+    What isn't a plain scan of Parquet files is written as such first. Columns whose names
+    begin with ``_lr_`` are reserved; an input with such a name is refused.
     """
-    return docs.withColumn(ROW, F.monotonically_increasing_id())
+    if taken := [c for c in docs.columns if c.startswith("_lr_")]:
+        raise ValueError(f"column names beginning with _lr_ are reserved: {taken}")
+    if not _scan_of_files(docs):
+        docs = materialise(docs, "rows")
+    names = [F.col(f"`{c}`") for c in docs.columns]
+    seen = docs.select("*", F.col("_metadata.file_path").alias("_lr_file"), F.col("_metadata.row_index").alias("_lr_place"))
+    files = sorted(r[0] for r in seen.select("_lr_file").distinct().toLocalIterator())
+    if len(files) == 1:
+        return seen.select(*names, F.col("_lr_place").alias(ROW))
+    numbered = docs.sparkSession.createDataFrame(pa.table({"_lr_file": pa.array(files, pa.string()), "_lr_number": pa.array(range(len(files)), pa.int64())}))
+    return seen.join(small(numbered, len(files)), "_lr_file").select(*names, (F.shiftleft("_lr_number", 40) + F.col("_lr_place")).alias(ROW))
+
+
+def own_names_aside(operator: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
+    """For operators on ``docs``: input columns named like the operators' own (``_lr_...``) are renamed for the time of the work."""
+
+    @wraps(operator)
+    def run(docs: DataFrame, *args, **options) -> DataFrame:
+        away = {c: f"_held_{i}_{c}" for i, c in enumerate(docs.columns) if c.startswith("_lr_")}
+        if not away:
+            return operator(docs, *args, **options)
+        return operator(docs.withColumnsRenamed(away), *args, **options).withColumnsRenamed({b: a for a, b in away.items()})
+
+    return run
 
 
 def small(df: DataFrame, rows: int, limit: int = BROADCAST_ROWS) -> DataFrame:
