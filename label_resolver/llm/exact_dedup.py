@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .support import ROW, materialise, own_names_aside, small, with_row
+from .support import ROW, discard, materialise, own_names_aside, small, with_row
 
 #: Code points of the normalised text that the second step hashes.
 PREFIX_CHARS = 64
@@ -64,6 +64,7 @@ def refine(docs: DataFrame, id_col: str = "doc_id", text: str = "text", digest_a
     )
     # One row per group, written first: the join then meets two plain shuffles, so skew handling can split a hot group's members.
     groups = materialise(groups, "exact-groups")
+    discard(lengths, prefixes)
     found = keyed.join(groups, ["_length", "_prefix", "_sha"], "left")
     if not digest_all:
         found = sig.join(found.filter("_size is not null").select(ROW, "_size", "_keep_id", "_keep_row"), ROW, "left")

@@ -24,7 +24,9 @@ SHINGLE, SIMILARITY = 5, 0.8
 #: 24 bands of 6 registers with equal weights: a pair at 0.8 shares a band with probability 0.9993.
 BANDS, PER_BAND = 24, 6
 #: Candidate components with more shingles than this are verified in blocks instead of one task.
-TASK_SHINGLES = 2_000_000
+TASK_SHINGLES = 200_000
+#: Shingles of one component that meet its hub in one task.
+HUB_SHINGLES = 50_000
 
 _U = np.uint64
 _ODD = _U(0x9E3779B97F4A7C15)
@@ -301,24 +303,33 @@ def _shingle_rows(rows: DataFrame, members: DataFrame, n_members: int) -> DataFr
     return near.select("root", "rep", "copies", "total", "text").mapInArrow(run, "root long, rep long, copies long, total long, h array<long>")
 
 
-def _links_in_blocks(big: DataFrame, task_shingles: int) -> DataFrame:
-    """Links of components too large for one task.
+def _against_hubs(shingled: DataFrame, hubs: DataFrame) -> DataFrame:
+    """``root, rep, hub, n, linked``: every candidate against its component's hub.
 
-    The text with most copies is compared with all; what it doesn't link to leads against
-    every member, block by block. Links among texts that the hub links join nothing new, so
-    classes come out as if all pairs had been compared.
+    The hub is sent to as many places as the component has ``HUB_SHINGLES``, so a large
+    group of copies is spread over many tasks.
     """
-    big = materialise(big, "near-big")
-    hub = big.groupBy("root").agg(F.max(F.struct("copies", -F.col("rep"))).alias("_h")).select(F.col("root"), (-F.col("_h.col2")).alias("hub"))
-    hub_sets = hub.join(big.select(F.col("rep").alias("hub"), F.col("h").alias("hub_h")), "hub")
+    places = F.greatest(F.lit(1), F.ceil(F.col("total") / HUB_SHINGLES)).cast("int")
+    sent = shingled.join(hubs.select(F.col("hub").alias("rep")), "rep", "left_semi")
+    sent = sent.select("root", F.col("rep").alias("hub"), F.col("h").alias("hub_h"), F.explode(F.sequence(F.lit(0), places - 1)).alias("place"))
+    dealt = shingled.withColumn("place", F.pmod(F.xxhash64("rep"), places).cast("int"))
     common = F.size(F.array_intersect("h", "hub_h"))
-    against = materialise(big.join(hub_sets, "root").select("root", "rep", "hub", "h", (common >= SIMILARITY * (F.size("h") + F.size("hub_h") - common) - 1e-9).alias("linked")), "near-hub")
-    blocks = against.groupBy("root").agg(*[F.greatest(F.lit(1), F.ceil(F.sum(F.size("h") * c.cast("long")) / (task_shingles // 2))).cast("int").alias(n) for n, c in (("n_m", F.lit(True)), ("n_u", ~F.col("linked")))])
-    sided = against.join(blocks, "root").withColumn("_r", F.abs(F.xxhash64("rep") % 1_000_003).cast("int"))
+    return dealt.join(sent, ["root", "place"]).select("root", "rep", "hub", F.size("h").cast("long").alias("n"), (common >= SIMILARITY * (F.size("h") + F.size("hub_h") - common) - 1e-9).alias("linked"))
+
+
+def _links_in_blocks(big: DataFrame, task_shingles: int) -> DataFrame:
+    """Links of components too large for one task; ``big`` has ``root, rep, hub, h, linked``.
+
+    What isn't linked to the hub leads against every member, block by block. Links among
+    texts that the hub links join nothing new, so classes come out as if all pairs had been
+    compared.
+    """
+    blocks = big.groupBy("root").agg(*[F.greatest(F.lit(1), F.ceil(F.sum(F.size("h") * c.cast("long")) / max(1, task_shingles // 2))).cast("int").alias(n) for n, c in (("n_m", F.lit(True)), ("n_u", ~F.col("linked")))])
+    sided = big.join(blocks, "root").withColumn("_r", F.abs(F.xxhash64("rep") % 1_000_003).cast("int"))
     leading = sided.filter("not linked").select("root", "rep", "h", F.lit(True).alias("leads"), (F.col("_r") % F.col("n_u")).alias("ub"), F.explode(F.sequence(F.lit(0), F.col("n_m") - 1)).alias("mb"))
     others = sided.select("root", "rep", "h", F.lit(False).alias("leads"), F.explode(F.sequence(F.lit(0), F.col("n_u") - 1)).alias("ub"), (F.col("_r") % F.col("n_m")).alias("mb"))
     dealt = leading.unionByName(others).repartition("root", "ub", "mb").sortWithinPartitions("root", "ub", "mb")
-    return against.filter("linked and rep <> hub").select(F.col("rep").alias("a"), F.col("hub").alias("b")).unionByName(dealt.mapInArrow(_verify_blocks, "a long, b long"))
+    return big.filter("linked and rep <> hub").select(F.col("rep").alias("a"), F.col("hub").alias("b")).unionByName(dealt.mapInArrow(_verify_blocks, "a long, b long"))
 
 
 def classes(docs: DataFrame, id_col: str = "doc_id", text: str = "text", task_shingles: int = TASK_SHINGLES) -> DataFrame:
@@ -339,16 +350,26 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text: str = "text", task_sh
     members = members.join(keyed.select("rep", "n", "copies"), "rep")
     total = materialise(members.groupBy("root").agg(F.sum("n").alias("total")), "near-totals")
     members = materialise(members.join(total, "root").select("rep", "root", "copies", "total"), "near-members")
-    n_members = members.count()
-    whole = _shingle_rows(rows, members.filter(F.col("total") <= task_shingles), n_members)
-    links = whole.repartition("root").sortWithinPartitions("root").mapInArrow(_verify_whole, "a long, b long")
-    labels = links.select(F.col("a").alias("rep"), F.col("b").alias("class"))
-    if members.filter(F.col("total") > task_shingles).limit(1).count():
-        blocks = _links_in_blocks(_shingle_rows(rows, members.filter(F.col("total") > task_shingles), n_members), task_shingles)
-        labels = labels.unionByName(components(blocks).select(F.col("node").alias("rep"), F.col("root").alias("class")))
+    shingled = materialise(_shingle_rows(rows, members, members.count()), "near-shingles")
+    # The text with most copies stands in the middle of its component. Where all others are linked to it, that settles the class.
+    best = F.max(F.struct("copies", (-F.col("rep")).alias("r")))
+    hubs = members.groupBy("root").agg(best.alias("_h")).select("root", (-F.col("_h.r")).alias("hub"))
+    against = materialise(_against_hubs(shingled, hubs), "near-hubs")
+    loose = materialise(against.groupBy("root").agg(F.sum("n").alias("n"), F.count_if(~F.col("linked")).alias("k")).filter("k > 0").select("root", "n"), "near-loose")
+    few = small(loose, loose.count())
+    labels = against.filter("linked and rep <> hub").join(few, "root", "left_anti").select("rep", F.col("hub").alias("class"))
+    rest = shingled.join(few, "root")
+    links = rest.filter(F.col("n") <= task_shingles).select(shingled.columns).repartition("root").sortWithinPartitions("root").mapInArrow(_verify_whole, "a long, b long")
+    labels = labels.unionByName(links.select(F.col("a").alias("rep"), F.col("b").alias("class")))
+    if loose.filter(F.col("n") > task_shingles).limit(1).count():
+        big = rest.filter(F.col("n") > task_shingles).join(against.select("rep", "hub", "linked"), "rep").select("root", "rep", "hub", "h", "linked")
+        linked = components(_links_in_blocks(materialise(big, "near-big"), task_shingles))
+        labels = labels.unionByName(linked.select(F.col("node").alias("rep"), F.col("root").alias("class")))
     labels = materialise(labels, "near-labels")
+    discard(shingled, against, loose, members, shared, candidate)
     labelled = texts.select("key", "rep").join(labels, "rep", "left").select("key", F.coalesce("class", "rep").alias("class"))
     labelled = materialise(labelled, "near-labelled")
+    discard(labels, texts)
     own = sig.select(ROW, "_id", F.when(F.col("n") > 0, F.col("key")).alias("key")).join(labelled, "key", "left")
     return own.select(ROW, "_id", F.coalesce("class", F.col(ROW)).alias("class"))
 

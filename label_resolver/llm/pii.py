@@ -1,9 +1,11 @@
 """Personal data: patterns for protected entities, and terms that disclose them.
 
-Four kinds of entities are found by pattern. Over the corpus, the words of texts with an entity
-are counted, whatever their length or script; a word discloses the entity if their pointwise mutual information reaches a share
-of the entity's own information content. Disclosing terms are removed wherever they occur
-(share above ``REMOVE``) or generalised to a placeholder (above ``GENERALISE``).
+Four kinds of entities are found by pattern, and the host of a mail address stands for an
+organisation, a fifth. Over the corpus, the words of texts with an entity are counted,
+whatever their length or script; a word discloses the entity if their pointwise mutual
+information reaches a share of the entity's own information content. Disclosing terms are
+removed wherever they occur (share above ``REMOVE``) or generalised to the broader word for
+what they disclose (above ``GENERALISE``).
 """
 
 from __future__ import annotations
@@ -11,19 +13,24 @@ from __future__ import annotations
 import hashlib
 import re
 from collections.abc import Iterator
+from itertools import islice
 
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import BROADCAST_ROWS, ROW, batch_of, give_back, materialise, own_names_aside, slices, small, with_row
+from .support import BROADCAST_ROWS, ROW, batch_of, discard, give_back, materialise, own_names_aside, slices, small, with_row
 
 KINDS = ("email", "ip", "card", "phone")
+#: What entities can be, and the broader word that a generalised term gives way to.
+BROADER = {"email": "person", "ip": "machine", "card": "account", "phone": "person", "organisation": "organisation"}
+_CLASSES = tuple(BROADER)
 #: Words on either side of an entity that count as its context.
 CONTEXT_WORDS = 8
-#: Different contexts in which a term must meet an entity before it can disclose it.
-MIN_CONTEXTS = 3
+#: Different contexts in which a term must meet an entity before it can disclose it. An organisation is met in many texts
+#: by chance, so it takes more.
+MIN_CONTEXTS, MIN_ORGANISATION = 3, 6
 #: Shares of the entity's information content from which a term is generalised or removed.
 GENERALISE, REMOVE = 0.8, 0.95
 
@@ -89,15 +96,39 @@ def _outside(text: str, spans: list) -> str:
     return "".join([*out, text[at:]])
 
 
-def _contexts(text: str, spans: list) -> dict[tuple[int, int], set[str]]:
-    """The terms around each entity, by entity and context, both as hashes."""
-    out: dict[tuple[int, int], set[str]] = {}
+def _words_before(text: str, at: int) -> list[str]:
+    """The last ``CONTEXT_WORDS`` whole words before a place, however long they are."""
+    width = 64
+    while True:
+        start = max(0, at - width)
+        words = _WORD.findall(text, start, at)
+        if start and _WORD.match(text, start - 1) and _WORD.match(text, start):
+            words = words[1:]  # this one begins further left
+        if start == 0 or len(words) >= CONTEXT_WORDS:
+            return words[-CONTEXT_WORDS:]
+        width *= 4
+
+
+def _words_after(text: str, at: int) -> list[str]:
+    return [m.group() for m in islice(_WORD.finditer(text, at), CONTEXT_WORDS)]
+
+
+def _hashed(text: str) -> int:
+    return xxhash.xxh64_intdigest(text.encode("utf-8", "surrogatepass")) - (1 << 63)
+
+
+def _contexts(text: str, spans: list) -> dict[tuple[int, int, int], set[str]]:
+    """The terms around each entity, by entity, its class and the context, all as numbers."""
+    out: dict[tuple[int, int, int], set[str]] = {}
     for kind, a, b in spans:
-        before = _WORD.findall(text[max(0, a - 40 * CONTEXT_WORDS) : a])[-CONTEXT_WORDS:]
-        after = _WORD.findall(text[b : b + 40 * CONTEXT_WORDS])[:CONTEXT_WORDS]
-        entity = xxhash.xxh64_intdigest(f"{kind}:{text[a:b]}".encode()) - (1 << 63)
-        here = xxhash.xxh64_intdigest(" ".join([*before, "", *after]).encode()) - (1 << 63)
-        out.setdefault((entity, here), set()).update(_terms(" ".join(w for w in (*before, *after) if "@" not in w)))
+        before, after = _words_before(text, a), _words_after(text, b)
+        here = _hashed(" ".join([*before, "", *after]))
+        near = _terms(" ".join(w for w in (*before, *after) if "@" not in w))
+        named = [(kind, text[a:b])]
+        if kind == "email":
+            named.append(("organisation", text[a:b].rpartition("@")[2].lower()))
+        for what, name in named:
+            out.setdefault((_hashed(f"{what}:{name}"), _CLASSES.index(what), here), set()).update(near)
     return out
 
 
@@ -112,7 +143,7 @@ def _distinct_texts(docs: DataFrame) -> DataFrame:
 
 def _entity_texts(texts: DataFrame) -> DataFrame:
     """``_lr_row, met, terms`` of the texts with an entity: entities with context and terms beside them, and all rated terms."""
-    beside = pa.struct([("entity", pa.int64()), ("context", pa.int64()), ("near", pa.list_(pa.string()))])
+    beside = pa.struct([("entity", pa.int64()), ("class", pa.int32()), ("context", pa.int64()), ("near", pa.list_(pa.string()))])
     schema = pa.schema([(ROW, pa.int64()), ("met", pa.list_(beside)), ("terms", pa.list_(pa.string()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -122,12 +153,12 @@ def _entity_texts(texts: DataFrame) -> DataFrame:
                 if t and (spans := base_spans(t)):
                     met = _contexts(t, spans)
                     out[ROW].append(row)
-                    out["met"].append([{"entity": e, "context": c, "near": sorted(near)} for (e, c), near in met.items()])
+                    out["met"].append([{"entity": e, "class": k, "context": c, "near": sorted(near)} for (e, k, c), near in met.items()])
                     out["terms"].append(sorted(_terms(_outside(t, spans))))
             if out[ROW]:
                 yield batch_of(out, schema)
 
-    return texts.mapInArrow(run, f"{ROW} long, met array<struct<entity: long, context: long, near: array<string>>>, terms array<string>")
+    return texts.mapInArrow(run, f"{ROW} long, met array<struct<entity: long, class: int, context: long, near: array<string>>>, terms array<string>")
 
 
 def _term_counts(texts: DataFrame, terms: DataFrame, n_terms: int) -> DataFrame:
@@ -157,42 +188,49 @@ def _term_counts(texts: DataFrame, terms: DataFrame, n_terms: int) -> DataFrame:
 
 
 def disclosing_terms(docs: DataFrame) -> DataFrame:
-    """``term, share``: terms with the largest share of an entity's information that they give away.
+    """``term, share, class``: terms with the largest share of an entity's information that they give away, and what it is.
 
     Everything is counted in distinct texts, and the texts with an entity in its distinct
     contexts, so copies neither prove nor hide anything: a term's count for an entity is its
     contexts with that entity plus its texts without, and so is the number of all texts. A
     term meets an entity in any place of its texts. It needs ``MIN_CONTEXTS`` different
-    contexts, beside the entity or in as many texts.
+    contexts, beside the entity or in as many texts, and ``MIN_ORGANISATION`` for an
+    organisation. Of entities that a term discloses alike the first class counts.
     """
     texts = _distinct_texts(docs)
     holders = materialise(_entity_texts(texts), "pii-contexts")
     met = holders.select(ROW, F.explode("met").alias("_m")).select(ROW, "_m.*")
-    entities = met.groupBy("entity").agg(F.countDistinct("context").alias("n_entity"), F.countDistinct(ROW).alias("e_texts"))
-    entities = materialise(entities.filter(F.col("n_entity") >= MIN_CONTEXTS), "pii-entities")  # the others can't meet a term often enough
+    entities = met.groupBy("entity").agg(F.countDistinct("context").alias("n_entity"), F.countDistinct(ROW).alias("e_texts"), F.min("class").alias("class"))
+    least = F.when(F.col("class") == _CLASSES.index("organisation"), MIN_ORGANISATION).otherwise(MIN_CONTEXTS)
+    entities = materialise(entities.withColumn("least", least).filter("n_entity >= least"), "pii-entities")  # the others can't meet a term often enough
     met = met.join(entities.select("entity"), "entity", "left_semi")
     near = met.select("entity", "context", F.explode("near").alias("term")).groupBy("entity", "term").agg(F.countDistinct("context").alias("n_near"))
     both = met.select(ROW, "entity", "context").join(holders.select(ROW, F.explode("terms").alias("term")), ROW)
     pairs = both.groupBy("entity", "term").agg(F.countDistinct("context").alias("n_both"), F.countDistinct(ROW).alias("b_texts"))
-    often = (F.col("n_near") >= MIN_CONTEXTS) | (F.least("n_both", "b_texts") >= MIN_CONTEXTS)
-    pairs = pairs.join(near, ["entity", "term"], "left").filter(often)
-    pairs = materialise(pairs.join(entities, "entity"), "pii-pairs")
+    often = (F.col("n_near") >= F.col("least")) | (F.least("n_both", "b_texts") >= F.col("least"))
+    pairs = pairs.join(near, ["entity", "term"], "left").join(small(entities, entities.count()), "entity").filter(often)
+    pairs = materialise(pairs, "pii-pairs")
+    discard(holders)
     candidates = pairs.select("term").distinct()
     n = candidates.count()
     if n == 0:
-        return pairs.select("term", F.lit(0.0).alias("share")).limit(0)
+        return pairs.select("term", F.lit(0.0).alias("share"), "class").limit(0)
     counts = _term_counts(texts, candidates, n)
     rated = pairs.join(counts, "term").crossJoin(F.broadcast(texts.agg(F.count("*").alias("n_texts"))))
     n_all, n_term = F.col("n_entity") + F.col("n_texts") - F.col("e_texts"), F.col("n_both") + F.col("n_term") - F.col("b_texts")
     information = F.log2(n_all / F.col("n_entity"))
     mutual = F.log2(F.col("n_both") * n_all / (F.col("n_entity") * n_term))
-    return rated.filter(n_all > F.col("n_entity")).groupBy("term").agg(F.max(mutual / information).alias("share")).filter(F.col("share") >= GENERALISE)
+    return rated.filter(n_all > F.col("n_entity")).groupBy("term").agg(F.max(F.struct((mutual / information).alias("share"), -F.col("class"))).alias("_x")).select("term", F.col("_x.share").alias("share"), (-F.col("_x.col2")).alias("class")).filter(F.col("share") >= GENERALISE)
 
 
-def _all_spans(text: str, terms: dict[str, float]) -> list[tuple[str, int, int]]:
+def _all_spans(text: str, terms: dict[str, tuple[float, int]]) -> list[tuple[str, int, int]]:
+    """Base spans, then those of the terms: ``remove``, or ``generalise-`` and the broader word."""
     spans = base_spans(text)
     if terms:
-        spans += [("generalise" if terms[m.group().lower()] < REMOVE else "remove", *m.span()) for m in _TERM.finditer(_outside(text, spans)) if m.group().lower() in terms]
+        for m in _TERM.finditer(_outside(text, spans)):
+            if (rated := terms.get(m.group().lower())) is not None:
+                share, what = rated
+                spans.append(("remove" if share >= REMOVE else f"generalise-{BROADER[_CLASSES[what]]}", *m.span()))
     return spans
 
 
@@ -224,18 +262,18 @@ class TermSet:
         terms = materialise(disclosing_terms(docs), "pii-terms")
         self.docs, self.shared = docs, None
         if terms.count() <= limit:
-            self.shared = docs.sparkSession.sparkContext.broadcast({r[0]: r[1] for r in terms.toLocalIterator()})
+            self.shared = docs.sparkSession.sparkContext.broadcast({r[0]: (r[1], r[2]) for r in terms.select("term", "share", "class").toLocalIterator()})
         else:
             rows = with_row(docs)
-            held = _held_terms(rows).join(terms, "term").groupBy(ROW).agg(F.collect_list(F.struct("term", "share")).alias(OWN))
+            held = _held_terms(rows).join(terms, "term").groupBy(ROW).agg(F.collect_list(F.struct("term", "share", "class")).alias(OWN))
             self.docs = rows.join(materialise(held, "pii-held"), ROW, "left").drop(ROW)
 
 
-def _own_terms(part: pa.RecordBatch, shared) -> list[dict[str, float]]:
+def _own_terms(part: pa.RecordBatch, shared) -> list[dict[str, tuple[float, int]]]:
     """The disclosing terms for each row of a batch."""
     if shared is not None:
         return [shared.value] * part.num_rows
-    return [{x["term"]: x["share"] for x in own or ()} for own in part.column(OWN).to_pylist()]
+    return [{x["term"]: (x["share"], x["class"]) for x in own or ()} for own in part.column(OWN).to_pylist()]
 
 
 @own_names_aside
@@ -260,15 +298,15 @@ def report(docs: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     return rows.mapInArrow(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
 
 
-def redact(text: str | None, terms: dict[str, float]) -> str | None:
-    """The text with each span replaced by its kind in brackets; removed terms leave nothing. Overlapping spans merge."""
+def redact(text: str | None, terms: dict[str, tuple[float, int]]) -> str | None:
+    """The text with each entity replaced by its kind in brackets and each generalised term by the broader word; removed terms leave nothing. Overlapping spans merge."""
     spans = sorted((a, b, k) for k, a, b in _all_spans(text, terms)) if text else []
     if not spans:
         return text
     out, at = [], 0
     for a, b, kind in spans:
         if a >= at:
-            out += [text[at:a], "" if kind == "remove" else f"[{kind}]"]
+            out += [text[at:a], "" if kind == "remove" else f"[{kind.removeprefix('generalise-')}]"]
         at = max(at, b)
     return "".join([*out, text[at:]])
 
