@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from label_resolver.llm import exact_dedup, near_dedup, packing, pii, quality
 from label_resolver.llm.queries import table, tokenizer_path
-from label_resolver.llm.support import materialise
+from label_resolver.llm.support import discard, materialise
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -26,7 +26,8 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack(docs, tokenizer_path())
+    """Pieces with their token ids: what a training run reads."""
+    return packing.pack(docs, tokenizer_path(), with_ids=True)
 
 
 STAGES = [("quality_rules", quality_rules), ("exact_duplicates", exact_duplicates), ("near_duplicates", near_duplicates), ("personal_data", personal_data), ("packing", packed)]
@@ -36,10 +37,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The stages in order; what each returns is written and read again for the next."""
+    """The stages in order; what each returns is written and read again for the next, and deleted once that is written."""
     docs = table(spark, sf_dir, "documents")
     for i, (name, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
+        made = stage(spark, docs, sf_dir)
         if i + 1 < len(STAGES):
-            docs = materialise(docs, f"stage-{name}")
+            made = materialise(made, f"stage-{name}")
+            discard(docs)
+        docs = made
     return docs
