@@ -15,7 +15,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import ROW, batch_of, materialise, own_names_aside, slices, with_row
+from .support import ROW, batch_of, materialise, own_names_aside, slices, small, with_row
 
 #: Distinct sites that make a line boilerplate, log2 of sketch buckets, and the relative zone counted exactly.
 SITES, LG_K, NEAR = 10, 11, 0.25
@@ -48,11 +48,12 @@ def boilerplate(lines: DataFrame, sites: int = SITES) -> DataFrame:
     A line needs as many occurrences as sites, so rarer ones never get a sketch. Blank lines
     never get here; repeated rows and ties change nothing, as sites are counted once.
     """
-    often = lines.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") >= sites).select("key")
-    spread = materialise(lines.join(often, "key", "left_semi").groupBy("key").agg(F.hll_sketch_estimate(F.hll_sketch_agg("site", LG_K)).alias("estimate")), "line-spread")
+    often = materialise(lines.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") >= sites).select("key"), "line-often")
+    # Beside a counted, small table the lines needn't move before sketches and sites are aggregated, so a hot line is no hot key.
+    spread = materialise(lines.join(small(often, often.count()), "key", "left_semi").groupBy("key").agg(F.hll_sketch_estimate(F.hll_sketch_agg("site", LG_K)).alias("estimate")), "line-spread")
     sure = spread.filter(F.col("estimate") > sites * (1 + NEAR)).select("key")
     near = spread.filter(F.col("estimate").between(sites * (1 - NEAR), sites * (1 + NEAR))).select("key")
-    exact = lines.join(near, "key", "left_semi").select("key", "site").distinct().groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") >= sites).select("key")
+    exact = lines.join(small(near, near.count()), "key", "left_semi").select("key", "site").distinct().groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") >= sites).select("key")
     return sure.unionByName(exact)
 
 

@@ -170,19 +170,75 @@ def test_binomial_bounds():
     for k, n, d in ((0, 50, 0.05), (3, 40, 0.01), (10, 30, 0.001)):
         p = quality.upper_bound(k, n, d)
         assert abs(sum(comb(n, i) * p**i * (1 - p) ** (n - i) for i in range(k + 1)) - d) < 1e-6
-    assert quality.upper_bound(5, 5, 0.1) == 1 and quality.upper_bound(0, 0, 0.1) == 1 and quality.lower_bound(0, 9, 0.1) == 0
+    assert quality.upper_bound(5, 5, 0.1) == 1 and quality.upper_bound(0, 0, 0.1) == 1
+
+
+def brute_cutoffs(rows, truth, chooses):
+    """Cutoffs per stratum by going over labelled rows one by one."""
+    strata = collections.defaultdict(list)
+    for i, t, lang in rows:
+        m = quality.measure(t)
+        if i in truth and m[0] >= 50 and 100 * m[4] <= 50 * m[0]:
+            level = {s: sum(m[5 + k] > c for c in g) for k, (s, g) in enumerate(quality.GRIDS.items())}
+            for name in (lang or "", None):
+                strata[name].append((truth[i], i in chooses, level))
+    n = len({k for k, v in strata.items() if any(c for _, c, _ in v)})
+    out, able = {}, {}
+    for name, found in strata.items():
+        bins = {s: [tuple(sum(g == want and c and v[s] == k for g, c, v in found) for want in (True, False)) for k in range(len(grid) + 1)] for s, grid in quality.GRIDS.items()}
+        steps = quality.path_of(bins)
+        good = [v for g, c, v in found if g and not c]
+        passed = 0
+        for k in range(1, len(steps) + 1):
+            if quality.upper_bound(sum(any(v[s] >= at for s, at in steps[:k]) for v in good), len(good), quality.DELTA / n) > quality.ALPHA:
+                break
+            passed = k
+        out[name] = {s: quality.GRIDS[s][min(at for t, at in steps[:passed] if t == s) - 1] for s in {t for t, _ in steps[:passed]}}
+        able[name] = quality.upper_bound(0, len(good), quality.DELTA / n) <= quality.ALPHA
+    return {k: v if able[k] else out[None] if able[None] else {} for k, v in out.items()}
+
+
+def test_quality_verdicts_against_brute_force(spark):
+    """Cutoffs and ``kept`` of every document on a given table, with a stratum that is too small to stand alone."""
+    sf = "/root/testdata/sf0.01"
+    df, lab = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    rows = [(r.doc_id, r.text, r.lang) for r in df.collect()]
+    truth = {r.doc_id: bool(r.quality) for r in lab.collect()}
+    chooses = {r.doc_id for r in lab.filter(F.pmod(F.xxhash64("doc_id"), F.lit(10)) < quality.CHOOSING).collect()}
+    want = brute_cutoffs(rows, truth, chooses)
+    assert any(want.values())  # something is certified here
+    measured = quality.signals(df)
+    got = collections.defaultdict(dict)
+    for r in quality.fit(measured, lab).collect():
+        if r.cutoff is not None:
+            got[r.stratum][r.signal] = r.cutoff
+    assert dict(got) == {k: v for k, v in want.items() if v}
+    kept = {}
+    for i, t, lang in rows:
+        m = quality.measure(t)
+        over = any(m[5 + k] > want.get(lang or "", want[None]).get(s, float("inf")) for k, s in enumerate(quality.GRIDS))
+        kept[i] = not (m[0] < 50 or 100 * m[4] > 50 * m[0] or over)
+    assert {r.doc_id: r.kept for r in quality.report(df, lab).collect()} == kept and not all(kept[i] for i in truth if not truth[i])
+
+
+def test_quality_error_of_the_certificate():
+    """Rules that reject more good documents than allowed pass no more often than the error probability says."""
+    rnd = random.Random(6)
+    false = sum(quality.certified([sum(rnd.random() < 0.031 for _ in range(400))], 400, 0.03, 0.05) for _ in range(2000))
+    assert false / 2000 < 0.06
+    assert quality.path_of({"a": [(9, 0), (1, 9), (0, 5)], "b": [(9, 0), (5, 1)]}) == [("a", 2), ("a", 1)]
 
 
 def test_quality_thresholds_hold(spark):
-    """Bad documents full of symbols are cut, good ones pass, within the limit per stratum."""
+    """Bad documents full of symbols are cut, good ones pass; strata without labels take the pooled rules."""
     rnd = random.Random(2)
     words = lambda n, s: " ".join(f"w{rnd.randint(0, 10**6)}{s if rnd.random() < 0.7 else ''}" for _ in range(n))
-    rows = [(i, words(60, "%%%" if i % 5 == 0 else ""), "aa") for i in range(4000)]
+    rows = [(i, words(60, "%%%" if i % 5 == 0 else ""), "aa" if i < 3900 else "zz" if i % 2 else None) for i in range(4000)]
     df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
-    lab = spark.createDataFrame([(i, int(i % 5 != 0)) for i in range(4000)], "doc_id long, quality int")
+    lab = spark.createDataFrame([(i, int(i % 5 != 0)) for i in range(3900)], "doc_id long, quality int")
     got = {r.doc_id: r.kept for r in quality.report(df, lab).collect()}
     assert not any(got[i] for i in range(0, 4000, 5)) and all(got[i] for i in range(4000) if i % 5)
-    few = quality.report(df, lab.filter("doc_id < 100"))
+    few = quality.report(df, lab.filter("doc_id < 50"))
     assert few.filter("kept").count() == 4000  # too few labels certify nothing
 
 
@@ -231,6 +287,27 @@ def brute_classes(rows, thr=0.8):
     return {frozenset(v) for v in out.values()}
 
 
+def test_reserved_names_pass_through(spark):
+    rows = [(1, "one two three four five six", "en", 7, "a"), (2, "one two three four five six", "en", 8, "b")]
+    df = spark.createDataFrame(rows, f"doc_id long, text string, lang string, {ROW} long, _lr_stratum string")
+    for out in (exact_dedup.keep_first(df), near_dedup.keep_one(df), pii.sanitise(df)):
+        assert out.columns == df.columns and (1, 7, "a") in [(r.doc_id, r[ROW], r._lr_stratum) for r in out.collect()]
+
+
+def test_rows_are_numbered_alike_by_every_scan(spark, docs, tmp_path):
+    """However the files are cut into partitions, and where a shuffle comes before."""
+    docs.repartition(3).write.parquet(str(tmp_path / "d"))
+    old = spark.conf.get("spark.sql.files.maxPartitionBytes")
+    seen = []
+    for size in ("128m", "16k"):
+        spark.conf.set("spark.sql.files.maxPartitionBytes", size)
+        seen.append({(r[ROW], r.doc_id, r.text) for r in with_row(spark.read.parquet(str(tmp_path / "d"))).collect()})
+    spark.conf.set("spark.sql.files.maxPartitionBytes", old)
+    assert seen[0] == seen[1] and len({r for r, *_ in seen[0]}) == docs.count()
+    moved = with_row(docs.repartition(5))
+    assert {(r[ROW], r.doc_id) for r in moved.collect()} == {(r[ROW], r.doc_id) for r in moved.collect()}
+
+
 def spark_classes(df, **options):
     out = collections.defaultdict(set)
     for r in near_dedup.classes(with_row(df.coalesce(1)), **options).collect():
@@ -292,6 +369,31 @@ def test_language(spark, odd, none):
     assert {r.lang_pred for r in language.report(odd.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
 
 
+def test_language_against_plain_cosines(docs, odd):
+    """The nearest centroid of every text by dictionaries and loops, and what counts as a letter."""
+    import math
+
+    model = language.fit(docs, language.fold() != 1)
+    for df in (docs.limit(40), odd):
+        got = {(r.doc_id, r.text or ""): (r.lang_pred, r.score) for r in language.identify(df, model).join(df.select("doc_id", "text"), "doc_id").collect()}
+        for i, t in texts_of(df):
+            if i is None or t is None:
+                continue
+            if not any(c.isalpha() for c in t):
+                assert got[i, t] == ("und", 0.0)
+                continue
+            raw = re.sub(rb"[\x00-\x1f!-@\[-`{-\x7f]+", b" ", b" " + t.lower().encode("utf-8", "surrogatepass") + b" ")
+            counts = collections.Counter((int.from_bytes(raw[k : k + 3], "big") * 2654435761 % 2**32) >> 20 for k in range(len(raw) - 2))
+            v = {k: math.log1p(n) * float(model.idf[k]) for k, n in counts.items()}
+            norm = math.sqrt(sum(x * x for x in v.values()))
+            cosines = [sum(x * float(c[k]) for k, x in v.items()) / norm for c in model.centroids]
+            assert abs(got[i, t][1] - max(0, min(1, max(cosines)))) < 1e-4
+            best = sorted({model.names[o] for o, c in zip(model.owner, cosines) if c > max(cosines) - 1e-4})
+            assert got[i, t][0] in best
+    signs = language.identify(odd.sparkSession.createDataFrame([(1, "½ ² Ⅷ ① 3"), (2, "ª")], "doc_id long, text string"), model)
+    assert {r.doc_id: r.lang_pred == "und" for r in signs.collect()} == {1: True, 2: False}
+
+
 def test_bpe(odd, docs, none):
     from tokenizers import Tokenizer
 
@@ -358,6 +460,30 @@ def test_packing_balances_cost():
     assert sum(p[2] for p in pieces) == sum(lengths)
 
 
+def test_packing_takes_the_cheapest_sequence():
+    """Whole pieces one by one, longest first, each into the cheapest sequence with room, by plain search."""
+    rnd = random.Random(8)
+    for _ in range(30):
+        lengths = [rnd.choice([1, 30, 200, 900, 3000, 4096, 9000]) + rnd.randint(0, 50) for _ in range(rnd.randint(1, 60))]
+        rooms = packing.room_plan(sum(lengths))
+        pieces = packing.assign(lengths, rooms)
+        cap, left, cost, at = max(rooms), list(rooms), [0.0] * len(rooms), 0
+        full = iter(s for s, r in enumerate(rooms) if r == cap)
+        want, rest = [], list(lengths)
+        for d, n in enumerate(lengths):
+            while rest[d] >= cap and (s := next(full, None)) is not None:
+                want.append((d, n - rest[d], cap, s, 0))
+                left[s], rest[d] = 0, rest[d] - cap
+        for d in sorted((d for d in range(len(lengths)) if rest[d]), key=lambda d: (-rest[d], d)):
+            fit = [s for s in range(len(rooms)) if left[s] >= rest[d]]
+            if fit:
+                s = min(fit, key=lambda s: (cost[s], s))
+                want.append((d, lengths[d] - rest[d], rest[d], s, rooms[s] - left[s]))
+                left[s] -= rest[d]
+                cost[s] += rest[d] + packing.QUADRATIC * rest[d] ** 2
+        assert pieces[: len(want)] == want, at
+
+
 def test_html(spark, sf):
     import html
 
@@ -372,6 +498,58 @@ def test_html(spark, sf):
     assert html_extract.report(odd.limit(0)).count() == 0
 
 
+def test_html_broken_markup():
+    text = html_extract.main_text
+    assert text("<article><p title=don't>one two three four five</p><p>six seven</p><p>eight nine</p></article>") == "one two three four five\n\nsix seven\n\neight nine"
+    assert text('<article><p><a href="x"">link</a> text words here and there</p></article>') == "link text words here and there"
+    assert text("<article><p>a <noscript>b</noscript> <math><mi>x</mi></math> <span hidden>c</span> <audio>d</audio></p></article>") == "a b x c d"
+    assert text("<article><p class=a id = \"b c\" x='>'>ok < 3 and a < b</p><!-- > --!>tail</article>") == "ok < 3 and a < b\n\ntail"
+    assert text("<article><script>'<p>no'</script><style>p{}</style><p>yes</p><textarea><p>no</textarea></article>") == "yes"
+
+
+def test_html_takes_linear_time():
+    import time
+
+    for page in ("<b>" * 20000 + "</i>" * 20000, "<i><b>" * 10000 + "</i>" * 10000, "<div>" * 20000 + "x", "<p><b>" * 10000 + "t", "<td><i>" * 10000 + "</td>" * 10000, "<a href='" * 20000, "<script>" * 20000, "<!--" * 20000, "<p a=" * 20000, "<b>x" * 20000):
+        began = time.perf_counter()
+        html_extract.main_text(page)
+        assert time.perf_counter() - began < 10, page[:12]
+
+
+def test_html_flow_against_a_parser():
+    """All text of random tag soup without raw elements, in order, as the standard parser gives it."""
+    from html.parser import HTMLParser
+
+    class Words(HTMLParser):
+        def __init__(self):
+            super().__init__(convert_charrefs=True)
+            self.out = []
+
+        def handle_data(self, data):
+            self.out.append(data)
+
+    rnd = random.Random(17)
+    pieces = ["<p>", "</p>", "<b>", "</b>", "<div class='a b'>", "</div>", '<a href="x y">', "</a>", "<br>", "<li id=q>", "<td>", "</i>", " words ", "x", "&amp;", "&eacute;", "<!-- no -->", "<span title=\"it's\">", "<ul>", "</ul>", "<img alt='>'>", "<em/>"]
+    for _ in range(3000):
+        page = "".join(rnd.choice(pieces) for _ in range(rnd.randint(1, 25)))
+        parser = Words()
+        parser.feed(page)
+        parser.close()
+        _, flow = html_extract.parse(page)
+        assert "".join(t for i, t in flow if i >= 0) == "".join(parser.out), page
+
+
+def test_html_layouts_that_training_does_not_make():
+    line = "Some plain sentence with a number of ordinary words that go on for a while, as articles do."
+    pages = [
+        f'<body><div id=top><a href=/>Home</a> <a href=/a>About</a></div><div class="story"><h1>A headline</h1><p>{line}</p><p>{line}</p><ul><li>first point made</li></ul></div><div class="rail"><h3>More</h3><ul><li><a href=/1>One thing</a></li><li><a href=/2>Other</a></li></ul></div><footer>copyright</footer></body>',
+        f"<body><header><h2>Site</h2></header><main><article><h1>Title words</h1><p>{line}</p><div class=advert>Buy now cheap</div><p>{line}</p></article><section id=comments><h2>Comments</h2><p>I think so too</p></section></main></body>",
+        f'<body><div class=wrap><div class="cookie-notice">We use cookies <button>ok</button></div><div class=inner><h1>Head</h1><p>{line}</p><table><tr><td>a cell</td></tr></table><p>{line}</p></div></div></body>',
+    ]
+    want = [f"A headline\n\n{line}\n\n{line}\n\nfirst point made", f"Title words\n\n{line}\n\n{line}", f"Head\n\n{line}\n\na cell\n\n{line}"]
+    assert [html_extract.main_text(p) for p in pages] == want
+
+
 def test_html_marginals_are_exact():
     """Sum-product equals enumeration of all states on small trees; unseen labelled pages are told apart."""
     import itertools
@@ -409,4 +587,14 @@ def test_pipeline(spark, sf, docs):
     ids = [{r[0] for r in f.select("doc_id").collect()} for f in frames]
     assert ids[0] == {r.doc_id for r in docs.collect()} - bad and ids[1] <= ids[0] and ids[2] <= ids[1] and ids[3] == ids[2] == ids[4]
     assert len(brute_classes(texts_of(frames[2].coalesce(1)))) == len(ids[2])
-    assert {r.doc_id for r in pipeline.run(spark, sf).collect()} == ids[4]
+    out = pipeline.run(spark, sf).collect()
+    assert {r.doc_id for r in out} == ids[4]
+    # The tokens themselves come out, so that the texts of the stage before can be read from them.
+    from tokenizers import Tokenizer
+
+    t, pieces = Tokenizer.from_file(tokenizer_path()), collections.defaultdict(dict)
+    for r in out:
+        assert len(r.ids) == r.length
+        pieces[r.doc_id][r.start] = r.ids
+    for i, text in texts_of(frames[3]):
+        assert [x for k in sorted(pieces[i]) for x in pieces[i][k]] == [*t.encode(text or "", add_special_tokens=False).ids, 2]
