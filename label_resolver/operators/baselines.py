@@ -27,7 +27,9 @@ def pairwise(records: DataFrame, measure: str = "jaccard", threshold: float = 0.
     """``left_id, right_id, score`` of pairs within a block at or above the threshold.
 
     ``jaccard`` and ``overlap`` compare token sets, ``levenshtein`` the joined tokens with
-    one minus distance over length. Without a block every shared token is one.
+    one minus distance over length. Without a block every shared token is one. This is the
+    plain baseline: equal titles make all their pairs, and a block is compared with itself
+    as a whole; ``similarity_pairs`` and ``edit_pairs`` are the forms for large inputs.
     """
     d = _described(records, tokens)
     keyed = d.withColumn("_k", F.explode("toks")) if block is None else records.select("record_id", block.alias("_k")).join(d, "record_id")

@@ -22,13 +22,13 @@ def pair_count(assigned: DataFrame) -> DataFrame:
     return sizes(assigned).agg(F.coalesce(F.sum(F.expr("n * (n - 1) div 2")), F.lit(0)).cast("long").alias("pairs"))
 
 
-def pairs(assigned: DataFrame, block_rows: int | None = None) -> DataFrame:
+def pairs(assigned: DataFrame, block_rows: int | None = 10_000) -> DataFrame:
     """``left_id < right_id`` of each pair within a cluster.
 
     With ``block_rows`` a cluster is cut into blocks by a hash of the record and each
     record goes to the block pairs that hold it, so the pairs of a large cluster are made
     by many tasks. The number of pairs stays quadratic: for huge clusters keep
-    ``members`` and make pairs on demand.
+    ``members`` and make pairs on demand. ``None`` leaves clusters whole.
     """
     m = members(assigned)
     if block_rows is None:

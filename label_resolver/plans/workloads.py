@@ -149,7 +149,8 @@ def w6(spark: SparkSession, sf_dir: str) -> Workload:
 
 
 def head() -> Column:
-    return F.substring(F.split_part(F.coalesce("text", F.lit("")), F.lit("\n"), F.lit(1)), 1, 60)
+    """A document's first line, which stands for its title."""
+    return F.split_part(F.coalesce("text", F.lit("")), F.lit("\n"), F.lit(1))
 
 
 def w7(spark: SparkSession, sf_dir: str) -> Workload:

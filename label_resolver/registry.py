@@ -53,7 +53,7 @@ _SQL_W = {
 _PAGES = f"pg AS (SELECT CAST(page_id AS VARCHAR) AS record_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS site, trim(replace(replace(replace(replace(replace(regexp_extract(html, '(?is)<title[^>]*>(.*?)</title>', 1), '&lt;', '<'), '&gt;', '>'), '&quot;', '\"'), '&#39;', ''''), '&amp;', '&')) AS title FROM pages), pt AS (SELECT record_id, site, title, {toks('title')} AS tt FROM pg)"
 _STOP = "stop AS (SELECT w, count(*) AS df FROM (SELECT unnest(tt) AS w FROM pt) GROUP BY w HAVING count(*) >= 10)"
 _SQL_W["w2"] = (f"{_PAGES}, {_STOP}, " + _lab("list_sort(list_filter(tt, lambda x: NOT list_contains(sl, x)))", "FROM pt, (SELECT coalesce(list(w), []) AS sl FROM stop) WHERE site LIKE 'blog.%' AND len(list_filter(tt, lambda x: NOT list_contains(sl, x))) > 0"), f"rec AS (SELECT record_id, tt, {key('tt')} AS true_id FROM pt WHERE NOT site LIKE 'blog.%')", False)
-_HEAD = "substr(split_part(coalesce(text, ''), chr(10), 1), 1, 60)"
+_HEAD = "split_part(coalesce(text, ''), chr(10), 1)"
 _SQL_W["w7"] = (f"hd AS (SELECT doc_id, {toks(_HEAD)} AS tt FROM documents), good AS (SELECT DISTINCT doc_id FROM labels WHERE quality = 1), " + _lab("tt", "FROM hd WHERE doc_id IN (SELECT doc_id FROM good) AND len(tt) > 0"), f"rec AS (SELECT CAST(doc_id AS VARCHAR) AS record_id, tt, {key('tt')} AS true_id FROM hd WHERE doc_id NOT IN (SELECT doc_id FROM good))", False)
 _EV = "ev AS (SELECT event_id, ts, user_id, event_type, CAST(json_extract_string(props, '$.k') AS VARCHAR) AS k FROM events)"
 _SQL_W["w9"] = (f"{_EV}, " + _lab(toks("concat_ws(' ', event_type, 'k' || k)"), "FROM ev WHERE CAST(k AS INTEGER) % 2 = 0"), f"rec AS (SELECT CAST(event_id AS VARCHAR) AS record_id, {toks('concat_ws({q} {q}, event_type, {q}k{q} || k)'.format(q=chr(39)))} AS tt, {key(toks('concat_ws({q} {q}, event_type, {q}k{q} || k)'.format(q=chr(39))))} AS true_id FROM ev)", False)

@@ -173,8 +173,11 @@ def test_baselines(spark, sf):
     rows = [(r.record_id, set(r.title.lower().split())) for r in rec.collect()]
     want = sorted((min(a, b), max(a, b)) for (a, x), (b, y) in itertools.combinations(rows, 2) if len(x & y) / len(x | y) >= 0.6)
     key = lambda p: sorted((r.left_id, r.right_id) for r in p.collect())
-    assert key(baselines.similarity_pairs(rec, 0.6)) == want == key(baselines.pairwise(rec, "jaccard", 0.6))
-    assert set(key(baselines.minhash_pairs(rec, 16, 1, 0.6))) <= set(want)
+    members = {r.record_id: r.set_id for r in baselines.set_members(rec).collect()}
+    assert want == key(baselines.pairwise(rec, "jaccard", 0.6))
+    reps = sorted({tuple(sorted((members[a], members[b]))) for a, b in want if members[a] != members[b]})
+    assert key(baselines.similarity_pairs(rec, 0.6)) == reps
+    assert set(key(baselines.minhash_pairs(rec, 16, 1, 0.6))) <= set(reps)
     v = spark.read.parquet(f"{sf}/embeddings.parquet")
     assert baselines.kmeans(v, 5).select("cluster").distinct().count() == 5
     assert baselines.rules(rec, [("widget", "w")]).filter("entity_key = 'w'").count() == rec.filter("title like '%widget%'").count()
