@@ -176,12 +176,12 @@ def trie(sets: DataFrame, labels: DataFrame, mode: str = "complete", limit: int
 
 
 def trie_edges(labels: DataFrame) -> DataFrame:
-    """``parent, token, node, depth, label_ids``: a node is named by its path."""
-    steps = labels.select("label_id", "toks", F.explode(F.sequence(F.lit(1), F.size("toks"))).alias("depth"))
+    """``parent, token, node, depth, ends``: a node is named by its path; ``ends`` are the labels, by id and tier, that end there."""
+    steps = labels.select("label_id", "tier", "toks", F.explode(F.sequence(F.lit(1), F.size("toks"))).alias("depth"))
     path = F.concat_ws(",", F.slice("toks", 1, F.col("depth")).cast("array<string>"))
     above = F.concat_ws(",", F.slice("toks", 1, F.col("depth") - 1).cast("array<string>"))
-    ends = F.when(F.col("depth") == F.size("toks"), F.col("label_id"))
-    return steps.select(above.alias("parent"), F.element_at("toks", F.col("depth")).alias("token"), path.alias("node"), "depth", ends.alias("_end")).groupBy("parent", "token", "node", "depth").agg(F.array_sort(F.collect_list("_end")).alias("label_ids"))
+    ends = F.when(F.col("depth") == F.size("toks"), F.struct("label_id", "tier"))
+    return steps.select(above.alias("parent"), F.element_at("toks", F.col("depth")).alias("token"), path.alias("node"), "depth", ends.alias("_end")).groupBy("parent", "token", "node", "depth").agg(F.collect_set("_end").alias("ends"))
 
 
 def trie_levels(sets: DataFrame, labels: DataFrame, max_depth: int | None = None) -> DataFrame:
@@ -194,13 +194,13 @@ def trie_levels(sets: DataFrame, labels: DataFrame, max_depth: int | None = None
         later = F.col("toks") if level == 1 else F.filter("toks", lambda t: t > F.col("_last"))
         steps = frontier.select("set_id", "toks", F.col("node").alias("parent"), F.explode(later).alias("token"))
         reached = steps.join(edges.filter(F.col("depth") == level).drop("depth"), ["parent", "token"])
-        ended = reached.filter(F.size("label_ids") > 0).select("set_id", F.explode("label_ids").alias("label_id"))
+        ended = reached.filter(F.size("ends") > 0).select("set_id", F.explode("ends").alias("_e")).select("set_id", "_e.label_id", "_e.tier")
         found = ended if found is None else found.unionByName(ended)
         frontier = reached.select("set_id", "toks", "node", F.col("token").alias("_last"))
     owner = labels.select("label_id", "entity_id", "tier")
     if found is None:
-        found = sets.select("set_id", F.lit(0).cast("long").alias("label_id")).limit(0)
-    return found.join(owner, "label_id").select(*OUT)
+        found = sets.select("set_id", F.lit(0).cast("long").alias("label_id"), F.lit(0).alias("tier")).limit(0)
+    return found.join(owner, ["label_id", "tier"]).select(*OUT)
 
 
 def candidates(sets: DataFrame, labels: DataFrame) -> DataFrame:

@@ -88,7 +88,7 @@ def test_both_tiers_at_once_decide_like_one_after_the_other(spark, fallback):
     lab, st, _, _ = _case(spark, 5)
     first, second = lab.filter("tier = 1"), lab.filter("tier = 2")
     key = lambda d: sorted((r.set_id, r.tier, r.entity_id or 0, r.status, r.n_match, r.n_maximal) for r in d.collect())
-    forms = [resolve.decide_sets(st, first, second, fallback_on=fallback, together=t, matcher=m) for t in (True, False) for m in ("anchor_pairs", "counting")]
+    forms = [resolve.decide_sets(st, first, second, fallback_on=fallback, together=t, matcher=m) for t in (True, False) for m in ("anchor_pairs", "counting", "trie_levels")]
     assert all(key(f) == key(forms[0]) for f in forms[1:]) and {r[1] for r in key(forms[0])} == {1, 2}
 
 
