@@ -27,12 +27,23 @@ def mini(spark):
     return tagged, names, records
 
 
-@pytest.mark.parametrize("matcher", ["scan", "anchor", "anchor_ranges", "counting", "trie", "trie_levels"])
+@pytest.fixture(scope="module")
+def prepared(mini):
+    """The encoded miniature catalogue by order of its dictionary."""
+    tagged, _, records = mini
+    out = {}
+    for order in ("rare_first", "lexical"):
+        p = resolve.prepare(tagged, NON_CRITICAL, order)
+        out[order] = p, encode.titles(records, p.vocab).persist()
+    return out
+
+
+@pytest.mark.parametrize("matcher", ["scan", "anchor", "anchor_pairs", "anchor_ranges", "counting", "trie", "trie_levels"])
 @pytest.mark.parametrize("order", ["rare_first", "lexical"])
-def test_miniature_example(mini, matcher, order):
-    tagged, names, records = mini
-    p = resolve.prepare(tagged, NON_CRITICAL, order)
-    got = {r.record_id: r for r in resolve.resolve(encode.titles(records, p.vocab), p.encoded, p.reduced, matcher=matcher).collect()}
+def test_miniature_example(mini, prepared, matcher, order):
+    _, names, _ = mini
+    p, described = prepared[order]
+    got = {r.record_id: r for r in resolve.resolve(described, p.encoded, p.reduced, matcher=matcher).collect()}
     for i, (title, (entity, tier)) in enumerate(TITLES.items()):
         r = got[str(i)]
         assert (names.get(r.entity_id), r.tier) == (entity, tier), title
