@@ -42,6 +42,18 @@ def pairs(assigned: DataFrame, block_rows: int | None = 10_000) -> DataFrame:
     return left.join(right, ["entity_id", "_i", "_j"]).filter("left_id < right_id").select("left_id", "right_id")
 
 
+def weighted_pairs(kinds: DataFrame) -> DataFrame:
+    """``left_id, right_id, n`` from ``record_id, entity_id, n``, where a row stands for ``n`` records of one cluster.
+
+    ``n`` is the number of record pairs that a pair of rows stands for; a row beside itself
+    stands for the pairs among its own records.
+    """
+    size = kinds.select("record_id", "n")
+    apart = pairs(kinds).join(size.toDF("left_id", "_x"), "left_id").join(size.toDF("right_id", "_y"), "right_id").select("left_id", "right_id", (F.col("_x") * F.col("_y")).alias("n"))
+    within = kinds.filter("entity_id IS NOT NULL AND n > 1").select(F.col("record_id").alias("left_id"), F.col("record_id").alias("right_id"), F.expr("n * (n - 1) div 2").alias("n"))
+    return apart.unionByName(within)
+
+
 def components(pair_rows: DataFrame) -> DataFrame:
     """``record_id, component`` (smallest id in reach) by transitive closure of pairs.
 

@@ -36,9 +36,10 @@ def pair_scores(assigned: DataFrame, truth: DataFrame) -> DataFrame:
 
 
 def pair_scores_explicit(pairs: DataFrame, true_pairs: DataFrame) -> DataFrame:
-    """The same from the pairs themselves."""
-    a, b = pairs.select("left_id", "right_id").distinct(), true_pairs.select("left_id", "right_id").distinct()
-    one = lambda d, n: d.agg(F.count("*").alias(n))
+    """The same from the pairs themselves; with a column ``n`` a pair counts ``n`` times."""
+    cols = ["left_id", "right_id", *(["n"] if "n" in pairs.columns else [])]
+    a, b = pairs.select(*cols).distinct(), true_pairs.select(*cols).distinct()
+    one = lambda d, n: d.agg((F.coalesce(F.sum("n"), F.lit(0)).cast("long") if "n" in cols else F.count("*")).alias(n))
     return _scored(one(a.intersect(b), "tp").join(one(a, "n_out")).join(one(b, "n_true")))
 
 
