@@ -7,6 +7,9 @@ from pyspark.sql import functions as F
 
 from ..storage import dropped, stored
 
+#: Blocks of one cluster: a record is sent to as many places, and their pairs to half the square of it in tasks.
+MAX_BLOCKS = 32
+
 
 def members(assigned: DataFrame) -> DataFrame:
     """``entity_id, record_id`` of resolved records; the others belong to no cluster."""
@@ -22,24 +25,31 @@ def pair_count(assigned: DataFrame) -> DataFrame:
     return sizes(assigned).agg(F.coalesce(F.sum(F.expr("n * (n - 1) div 2")), F.lit(0)).cast("long").alias("pairs"))
 
 
+def _sides(m: DataFrame, block_rows: int) -> tuple[DataFrame, DataFrame]:
+    """Members as ``_x`` and as ``_y``, each at the pairs of blocks ``_i <= _j`` that hold its own: ``MAX_BLOCKS + 1`` places at most."""
+    blocks = sizes(m).select("entity_id", F.least(F.ceil(F.col("n") / block_rows), F.lit(MAX_BLOCKS)).cast("int").alias("_k"))
+    placed = m.join(blocks, "entity_id").withColumn("_b", F.pmod(F.xxhash64("record_id"), F.col("_k")).cast("int"))
+    left = placed.select("entity_id", F.col("record_id").alias("_x"), F.col("_b").alias("_i"), F.explode(F.sequence(F.col("_b"), F.col("_k") - 1)).alias("_j"))
+    right = placed.select("entity_id", F.col("record_id").alias("_y"), F.explode(F.sequence(F.lit(0), F.col("_b"))).alias("_i"), F.col("_b").alias("_j"))
+    return left, right
+
+
 def pairs(assigned: DataFrame, block_rows: int | None = 10_000) -> DataFrame:
     """``left_id < right_id`` of each pair within a cluster.
 
-    With ``block_rows`` a cluster is cut into blocks by a hash of the record and each
-    record goes to the block pairs that hold it, so the pairs of a large cluster are made
-    by many tasks. The number of pairs stays quadratic: for huge clusters keep
-    ``members`` and make pairs on demand. ``None`` leaves clusters whole.
+    With ``block_rows`` a cluster is cut into blocks by a hash of the record, ``MAX_BLOCKS`` at
+    most, and each record goes once to every pair of blocks that holds its own, so the pairs
+    of a large cluster are made by many tasks. The number of pairs stays quadratic: for huge
+    clusters keep ``members`` and make pairs on demand. ``None`` leaves clusters whole.
     """
     m = members(assigned)
     if block_rows is None:
         left, right = m.withColumnRenamed("record_id", "left_id"), m.withColumnRenamed("record_id", "right_id")
         return left.join(right, "entity_id").filter("left_id < right_id").select("left_id", "right_id")
-    blocks = sizes(assigned).select("entity_id", F.ceil(F.col("n") / block_rows).cast("int").alias("_k"))
-    placed = m.join(blocks, "entity_id").withColumn("_b", F.pmod(F.xxhash64("record_id"), F.col("_k")).cast("int"))
-    span = F.explode(F.sequence(F.lit(0), F.col("_k") - 1)).alias("_o")
-    left = placed.select("entity_id", F.col("record_id").alias("left_id"), F.col("_b").alias("_i"), span).withColumnRenamed("_o", "_j")
-    right = placed.select("entity_id", F.col("record_id").alias("right_id"), F.col("_b").alias("_j"), span).withColumnRenamed("_o", "_i")
-    return left.join(right, ["entity_id", "_i", "_j"]).filter("left_id < right_id").select("left_id", "right_id")
+    left, right = _sides(m, block_rows)
+    # Two blocks meet once, so their records pair in either order; a block meets itself in both.
+    met = left.join(right, ["entity_id", "_i", "_j"]).filter("_x < _y OR (_i < _j AND _x > _y)")
+    return met.select(F.least("_x", "_y").alias("left_id"), F.greatest("_x", "_y").alias("right_id"))
 
 
 def weighted_pairs(kinds: DataFrame) -> DataFrame:
