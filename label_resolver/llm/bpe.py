@@ -11,12 +11,14 @@ from __future__ import annotations
 
 import hashlib
 import heapq
+import itertools
 import json
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
 from .support import batch_of, give_back, slices
@@ -94,6 +96,8 @@ class WordBpe:
         for t, i in (*vocab.items(), *self.specials.items()):
             self.names[i] = t
         self.split_special = re.compile("(" + "|".join(re.escape(s) for s in sorted(self.specials, key=len, reverse=True)) + ")") if self.specials else None
+        # What a text must hold to be cut otherwise than at white space.
+        self.odd = "|".join(["[\\x1c-\\x1f]", *["".join(f"\\x{{{ord(c):x}}}" for c in t) for t in self.specials]])
         library = Tokenizer.from_file(path)
         self.normalizer, self.pre_tokenizer = library.normalizer, library.pre_tokenizer
         alphabet = byte_alphabet()
@@ -374,10 +378,10 @@ class WordBpe:
         n[wrong] = m
         return all_token[np.argsort(all_word, kind="stable")], n
 
-    def encode_chunks(self, chunks: list) -> tuple[np.ndarray, np.ndarray]:
-        """Tokens of all chunks in a row, and tokens per chunk."""
+    def encode_chunks(self, chunks: list, encode: Callable | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Tokens of all chunks in a row, and tokens per chunk; ``encode`` may stand for ``encode_words``."""
         words, per_chunk = self._words(chunks)
-        tokens, n = self.encode_words(words) if words else (np.empty(0, np.int64), np.empty(0, np.int64))
+        tokens, n = (encode or self.encode_words)(words) if words else (np.empty(0, np.int64), np.empty(0, np.int64))
         word_end = np.concatenate([[0], np.cumsum(n)])
         size = np.diff(word_end[np.concatenate([[0], np.cumsum(per_chunk)])])
         special = [i for i, c in enumerate(chunks) if isinstance(c, tuple) and c[0] == "special"]
@@ -449,6 +453,101 @@ class ChunkTable:
         return self.young.__getitem__
 
 
+class Runs:
+    """Runs of ids by key in one array, made in batches while they are remembered.
+
+    Memory is bounded: a table that would hold more than ``limit`` keys goes on with those
+    of the last batch.
+    """
+
+    def __init__(self, make: Callable[[list], tuple[np.ndarray, np.ndarray]], limit: int):
+        self.make, self.limit = make, limit
+        self.forget()
+
+    def forget(self) -> None:
+        """Called when a task ends, so that an idle worker holds no memory for it."""
+        self.place: dict = {}
+        self.tokens, self.size = np.empty(0, np.int32), np.empty(0, np.int64)
+
+    def places(self, keys: list) -> np.ndarray:
+        """Where the table has each of these distinct keys, which it learns if need be."""
+        at = np.fromiter(map(self.place.get, keys, itertools.repeat(-1)), np.int64, len(keys))
+        new = np.flatnonzero(at < 0)
+        if len(new) and len(self.place) + len(new) > self.limit:
+            held = np.flatnonzero(at >= 0)
+            self.tokens, self.size = self.taken(at[held]), self.size[at[held]]
+            self.place = dict(zip((keys[i] for i in held.tolist()), range(len(held)), strict=True))
+            at[held] = np.arange(len(held))
+        if len(new):
+            mine = [keys[i] for i in new.tolist()]
+            tokens, size = self.make(mine)
+            at[new] = np.arange(len(self.size), len(self.size) + len(new))
+            self.place.update(zip(mine, at[new].tolist(), strict=True))
+            self.tokens, self.size = np.concatenate([self.tokens, tokens.astype(np.int32)]), np.concatenate([self.size, size])
+        return at
+
+    def taken(self, at: np.ndarray) -> np.ndarray:
+        """The runs at these places, one behind the other."""
+        n = self.size[at]
+        start = (np.cumsum(self.size) - self.size)[at]
+        return self.tokens[np.repeat(start - (np.cumsum(n) - n), n) + np.arange(n.sum())]
+
+
+class IdTable:
+    """The ids of whole texts as arrays; distinct chunks, and distinct words of new chunks, are encoded once while they are remembered.
+
+    Texts are split and their chunks numbered column by column, so work per occurrence of a
+    chunk is one look-up in an array.
+    """
+
+    def __init__(self, bpe: WordBpe):
+        self.bpe = bpe
+        self.words = Runs(bpe.encode_words, CACHED_CHUNKS)
+        self.chunks = Runs(lambda chunks: bpe.encode_chunks(chunks, self._encoded), 3 * CACHED_CHUNKS)
+
+    def forget(self) -> None:
+        self.words.forget()
+        self.chunks.forget()
+
+    def _encoded(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        number = {w: i for i, w in enumerate(dict.fromkeys(words))}
+        at = self.words.places(list(number))[np.fromiter(map(number.__getitem__, words), np.int64, len(words))]
+        return self.words.taken(at), self.words.size[at]
+
+    def ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts in a row, and ids per text; null is empty."""
+        texts = pc.fill_null(texts.cast(pa.string()), "")
+        odd = pc.match_substring_regex(texts, self.bpe.odd)
+        if pc.any(odd).as_py():
+            # Such texts are cut by the library's rules, one by one.
+            own = [self.bpe.chunks(t) if o else None for t, o in zip(texts.to_pylist(), odd.to_pylist(), strict=True)]
+            texts = pc.if_else(odd, "", texts)
+        else:
+            own = []
+        split = pc.utf8_split_whitespace(texts)
+        named = split.flatten().dictionary_encode()
+        chunks, at, per_text = named.dictionary.to_pylist(), named.indices.to_numpy(zero_copy_only=False), pc.list_value_length(split).to_numpy(zero_copy_only=False).astype(np.int64)
+        if any(own):
+            more = list({c for cs in own if cs for c in cs} - set(chunks))
+            number = {c: i for i, c in enumerate(chunks + more)}
+            starts = np.cumsum(per_text) - per_text
+            parts = [np.array([number[c] for c in cs], np.int64) if cs else at[a : a + n] for cs, a, n in zip(own, starts.tolist(), per_text.tolist(), strict=True)]
+            chunks, at, per_text = chunks + more, np.concatenate(parts), np.array([len(x) for x in parts], np.int64)
+        occurs = self.chunks.places(chunks)[at]
+        ends = np.concatenate([[0], np.cumsum(self.chunks.size[occurs])])
+        return self.chunks.taken(occurs), np.diff(ends[np.concatenate([[0], np.cumsum(per_text)])])
+
+
+_IDS: dict[str, IdTable] = {}
+
+
+def ids_of(path: str) -> IdTable:
+    """One table of ids per worker process and file."""
+    if path not in _IDS:
+        _IDS[path] = IdTable(loaded(path))
+    return _IDS[path]
+
+
 def table_of(path: str, kind: str) -> ChunkTable:
     """One table per worker process, file and use: ids and names as text, bytes, or a tuple of ids."""
     if (path, kind) not in _TABLES:

@@ -18,7 +18,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .bpe import loaded, table_of
+from .bpe import ids_of
 from .support import batch_of, give_back, slices
 
 CAPACITY = 4096
@@ -95,13 +95,11 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, with_ids: bool =
     """
     ddl = _DDL + (", ids array<int>" if with_ids else "")
     schema = _PIECE.append(pa.field("ids", pa.list_(pa.int32()))) if with_ids else _PIECE
-    end = np.array([END], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        bpe = loaded(path)
-        table = table_of(path, "bytes")
+        table = ids_of(path)
         base = TaskContext.get().partitionId() << 36
         ids: list[int | None] = []
         held: list[bytes] = []
@@ -126,11 +124,12 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, with_ids: bool =
 
         for batch in batches:
             for part in slices(batch, "text", 2_000_000):
-                documents = [bpe.chunks(t or "") for t in part.column("text").to_pylist()]
-                made = table.learn(documents)
-                for doc_id, chunks in zip(part.column("doc_id").to_pylist(), documents, strict=True):
+                tokens, size = table.ids(part.column("text"))
+                raw = np.insert(tokens, np.cumsum(size), END).astype("<u4").tobytes()
+                stop = np.cumsum(4 * (size + 1))
+                for doc_id, a, b in zip(part.column("doc_id").to_pylist(), (stop - 4 * (size + 1)).tolist(), stop.tolist(), strict=True):
                     ids.append(doc_id)
-                    held.append(b"".join(map(made, chunks)) + end)
+                    held.append(raw[a:b])
                     state["tokens"] += len(held[-1]) // 4
                     if state["tokens"] >= BLOCK_TOKENS:
                         yield from flush()
