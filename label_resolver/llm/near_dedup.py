@@ -27,6 +27,8 @@ BANDS, PER_BAND = 24, 6
 TASK_SHINGLES = 200_000
 #: Shingles of one component that meet its hub in one task.
 HUB_SHINGLES = 50_000
+#: Edges (two numbers each) up to this number are closed in one task.
+LOCAL_EDGES = 1_000_000
 
 _U = np.uint64
 _ODD = _U(0x9E3779B97F4A7C15)
@@ -161,13 +163,41 @@ def _signatures(rows: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, f"{ROW} long, _id long, key binary, n long, bands array<long>")
 
 
-def components(edges: DataFrame) -> DataFrame:
+def _closed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Components of all edges of the task: labels move along edges and jump over themselves until none changes."""
+    held = [(b.column("node").to_numpy(), b.column("root").to_numpy()) for b in batches if b.num_rows]
+    if not held:
+        return
+    ends = np.concatenate([np.concatenate(x) for x in zip(*held, strict=True)])
+    nodes, place = np.unique(ends, return_inverse=True)
+    a, b = place[: len(ends) // 2], place[len(ends) // 2 :]
+    label = np.arange(len(nodes))
+    while True:
+        la, lb = label[a], label[b]
+        least = np.minimum(la, lb)
+        if (la == lb).all():
+            break
+        np.minimum.at(label, np.maximum(la, lb), least)
+        while (further := label[label]).tobytes() != label.tobytes():
+            label = further
+    moved = np.flatnonzero(label != np.arange(len(nodes)))
+    for i in range(0, len(moved), 100_000):
+        part = moved[i : i + 100_000]
+        yield pa.RecordBatch.from_arrays([pa.array(nodes[part], pa.int64()), pa.array(nodes[label[part]], pa.int64())], names=["node", "root"])
+
+
+def components(edges: DataFrame, local_edges: int = LOCAL_EDGES) -> DataFrame:
     """``node, root`` with the smallest node of each component as root, for all nodes with an edge but the roots.
 
-    Rounds of two steps: larger neighbours move to a node's smallest neighbour, then
+    Up to ``local_edges`` distinct edges are closed in one task, as rounds over so few rows
+    cost nothing but the start of their stages. More go in rounds over many tasks. Rounds of two steps: larger neighbours move to a node's smallest neighbour, then
     smaller ones do, until nothing changes. No node's edges are ever gathered into a list.
     """
     now = materialise(edges.select(F.greatest("a", "b").alias("node"), F.least("a", "b").alias("root")).filter("node > root").distinct(), "cc-edges")
+    if now.count() <= local_edges:
+        out = materialise(now.coalesce(1).mapInArrow(_closed, "node long, root long"), "cc-closed")
+        discard(now)
+        return out
     state = None
     while True:
         both = now.unionByName(now.select(F.col("root").alias("node"), F.col("node").alias("root")))
