@@ -27,8 +27,9 @@ def pair_count(assigned: DataFrame) -> DataFrame:
 
 def _sides(m: DataFrame, block_rows: int) -> tuple[DataFrame, DataFrame]:
     """Members as ``_x`` and as ``_y``, each at the pairs of blocks ``_i <= _j`` that hold its own: ``MAX_BLOCKS + 1`` places at most."""
-    blocks = sizes(m).select("entity_id", F.least(F.ceil(F.col("n") / block_rows), F.lit(MAX_BLOCKS)).cast("int").alias("_k"))
-    placed = m.join(blocks, "entity_id").withColumn("_b", F.pmod(F.xxhash64("record_id"), F.col("_k")).cast("int"))
+    # Clusters of one block are most of them in many tables and need no row here.
+    blocks = sizes(m).filter(F.col("n") > block_rows).select("entity_id", F.least(F.ceil(F.col("n") / block_rows), F.lit(MAX_BLOCKS)).cast("int").alias("_k"))
+    placed = m.join(blocks, "entity_id", "left").withColumn("_k", F.coalesce("_k", F.lit(1))).withColumn("_b", F.pmod(F.xxhash64("record_id"), F.col("_k")).cast("int"))
     left = placed.select("entity_id", F.col("record_id").alias("_x"), F.col("_b").alias("_i"), F.explode(F.sequence(F.col("_b"), F.col("_k") - 1)).alias("_j"))
     right = placed.select("entity_id", F.col("record_id").alias("_y"), F.explode(F.sequence(F.lit(0), F.col("_b"))).alias("_i"), F.col("_b").alias("_j"))
     return left, right
@@ -47,8 +48,10 @@ def pairs(assigned: DataFrame, block_rows: int | None = 10_000) -> DataFrame:
         left, right = m.withColumnRenamed("record_id", "left_id"), m.withColumnRenamed("record_id", "right_id")
         return left.join(right, "entity_id").filter("left_id < right_id").select("left_id", "right_id")
     left, right = _sides(m, block_rows)
+    # Sizes are estimated from the compressed members, without the places each is sent to, so a
+    # side that looks small enough to broadcast may not fit in the driver: both are shuffled.
     # Two blocks meet once, so their records pair in either order; a block meets itself in both.
-    met = left.join(right, ["entity_id", "_i", "_j"]).filter("_x < _y OR (_i < _j AND _x > _y)")
+    met = left.join(right.hint("merge"), ["entity_id", "_i", "_j"]).filter("_x < _y OR (_i < _j AND _x > _y)")
     return met.select(F.least("_x", "_y").alias("left_id"), F.greatest("_x", "_y").alias("right_id"))
 
 
